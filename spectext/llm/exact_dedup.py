@@ -24,7 +24,11 @@ from spectext.llm.common import fresh_path, staged, text_or_empty
 #: The only way in which \s-like classes differ between engines is here: fixed by the contract.
 WHITE_SPACE = "[\\x20\\x09-\\x0D]"
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
-PROVIDER = "spark.sql.streaming.stateStore.providerClass"
+STATE_STORE = {
+    "spark.sql.streaming.stateStore.providerClass": ROCKSDB,
+    # Without it each of many small stores would reserve megabytes ahead of need.
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
+}
 #: Hits' locators (some 100 bytes each) are broadcast up to so many, joined by shuffle beyond.
 BROADCAST_HITS = 100_000
 
@@ -71,15 +75,17 @@ class StreamingExactDedup:
             # A batch that runs again after a failure writes the same rows to the same place.
             batch.write.mode("overwrite").option("compression", "zstd").parquet(f"{home}/state/batch={number}")
 
-        before = spark.conf.get(PROVIDER)
-        spark.conf.set(PROVIDER, ROCKSDB)
+        before = {key: spark.conf.get(key, None) for key in STATE_STORE}
+        for key, value in STATE_STORE.items():
+            spark.conf.set(key, value)
         try:
             source = spark.readStream.schema(KEYED_SCHEMA).parquet(f"{home}/inbox")
             state = source.groupBy("digest").agg(F.max(_rank()).alias("best"), F.count("*").alias("group_size"))
             query = state.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{home}/checkpoint").trigger(availableNow=True).start()
             query.awaitTermination()
         finally:
-            spark.conf.set(PROVIDER, before)
+            for key, value in before.items():
+                spark.conf.unset(key) if value is None else spark.conf.set(key, value)
         schema = "digest string, best struct<n_chars:long,order:long,back:long,file:string,doc_id:long>, group_size long, batch int"
         if spark.read.schema(KEYED_SCHEMA).parquet(f"{home}/inbox").isEmpty():
             return spark.createDataFrame([], schema).drop("batch")
