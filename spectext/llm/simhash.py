@@ -95,3 +95,92 @@ def simhash_components(documents: DataFrame, words: int = 3, radius: int = 2) ->
     classes = nodes.join(found.withColumnRenamed("node", "rep"), "rep", "left")
     classes = classes.select("fp", F.coalesce("component", "rep").alias("component_id"))
     return docs.join(classes, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+#: Fingerprints of one text under different seeds, for near duplicates by similarity.
+SEEDS = 4
+#: Mixers of the seeds beyond the first: odd 64-bit constants, fixed values.
+MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)
+#: Identifiers of candidates are broadcast up to so many (8 bytes each), joined by shuffle beyond.
+BROADCAST_IDS = 1_000_000
+
+
+def word_fingerprints(text: str, seeds: int = SEEDS) -> list[int]:
+    """A fingerprint per seed over the words that have a letter or digit, repeats included."""
+    from collections import Counter
+
+    from xxhash import xxh64_intdigest
+
+    tally = Counter(w for w in text.lower().split() if any(map(str.isalnum, w)))
+    if not tally:
+        return []
+    hashes = np.array([xxh64_intdigest(w, SEED) for w in tally], dtype=np.uint64)
+    weights = np.fromiter(tally.values(), dtype=np.float64)
+    out = []
+    for mixer in MIXERS[:seeds]:
+        h = hashes * np.uint64(mixer)
+        h ^= h >> np.uint64(32)
+        h *= np.uint64(0xD6E8FEB86659FD93)
+        h ^= h >> np.uint64(29)
+        ones = np.zeros(64)
+        for at in range(0, len(h), SLICE):
+            ones += weights[at : at + SLICE] @ np.unpackbits(h[at : at + SLICE].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        out.append(int(np.packbits(2 * ones > weights.sum(), bitorder="little").view("<i8")[0]))
+    return out
+
+
+def similarity(a: str, b: str, words: int = 5) -> float:
+    """Jaccard similarity of the sets of word shingles."""
+
+    def shingles(text: str) -> set[bytes]:
+        parts = text.encode("utf-8", "surrogatepass").lower().split()
+        return {b" ".join(parts[i : i + words]) for i in range(max(1, len(parts) - words + 1))} if parts else set()
+
+    x, y = shingles(a), shingles(b)
+    return len(x & y) / len(x | y) if x | y else 1.0
+
+
+def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, seeds: int = SEEDS, radius: int = 2) -> DataFrame:
+    """(doc_id, component) of documents with a partner of at least that similarity.
+
+    Candidates meet in the balls of any of several fingerprints, and are tied to the least
+    member of their point and to the one before them; each tie counts only if the whole
+    texts' shingles are as similar as is wanted. documents: doc_id unique, text.
+    """
+    from pyspark.sql import Window
+
+    given = documents.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = [(d, k, fp) for d, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True) for k, fp in enumerate(word_fingerprints(t.as_py(), seeds))]
+            kinds = [pa.int64(), pa.int8(), pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=["doc_id", "seed", "fp"])
+
+    prints = staged(given.mapInArrow(run, "doc_id long, seed byte, fp long"), "word-fingerprints")
+    nodes = staged(prints.groupBy("seed", "fp").agg(F.min("doc_id").alias("rep")), "word-nodes")
+    emitted = nodes.select("seed", "rep", F.explode(ball("fp", radius // 2)).alias("point"))
+    at = Window.partitionBy("seed", "point").orderBy("rep")
+    met = emitted.select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
+    ties = met.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
+    same = prints.join(nodes, ["seed", "fp"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    pairs = staged(ties.unionByName(same).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
+
+    ids = staged(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "candidate-ids")
+    few = ids.count() <= BROADCAST_IDS
+    texts = given.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
+    both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            alike = [similarity(x.as_py(), y.as_py(), words) >= least for x, y in zip(batch.column(2), batch.column(3), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(alike, pa.bool_()))
+
+    found = components(both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long"))
+    return found.withColumnRenamed("node", "doc_id")
+
+
+def without_near_duplicates(documents: DataFrame) -> DataFrame:
+    """documents with one row of each group of near duplicates, the least doc_id's; same columns."""
+    gone = near_duplicates(documents).where("doc_id <> component").select(F.col("doc_id").alias("_gone"))
+    return documents.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
