@@ -147,10 +147,10 @@ def resolve(spark: SparkSession, files: DataFrame, attempts: DataFrame, rules: R
     """(attempts with repairs, choices): walk, parse misaligned chunks again from the cursor, and so on."""
     for round_no in range(max_repair_rounds + 1):
         choices = written(stitch.choose(attempts), "choices")
-        again = choices.where("source = 'misaligned'")
-        failed = choices.where("err_code is not null and outcome_failed") if "outcome_failed" in choices.columns else choices.where("err_code is not null")
-        skipping = rules.on_error == "skip_at_stitch" and not failed.isEmpty()
-        if again.isEmpty() and not skipping:
+        again, failed = choices.where("source = 'misaligned'"), choices.where("err_code is not null")
+        n_again, n_failed = choices.agg(F.count_if(F.col("source") == "misaligned"), F.count("err_code")).first()
+        skipping = rules.on_error == "skip_at_stitch" and n_failed > 0
+        if not n_again and not skipping:
             return attempts, choices
         if round_no == max_repair_rounds:
             row = choices.where("source = 'misaligned' or err_code is not null").first()
@@ -174,7 +174,7 @@ def speculative_fold(
     files = written(planning.list_files(spark, paths), "files")
     chunks = planning.plan_chunks(files, chunk_bytes)
     cores = spark.sparkContext.defaultParallelism
-    tasks = planning.tasks_for(chunks.count(), cores, max_parallel)
+    tasks = planning.tasks_for(*planning.job_size(chunks), cores, max_parallel)
     attempts = written(attempts_of(planning.assign(chunks, tasks), rules, fold, oracle), "attempts")
     attempts, choices = resolve(spark, files, attempts, rules, fold, oracle, max_repair_rounds)
     if on_error == "fail":

@@ -98,7 +98,8 @@ def emit(spark: SparkSession, index: DataFrame, dialect: Dialect, schema: Struct
                     arrays = [pc.filter(a, mask) for a in arrays]
                 yield from batches_of(arrays, out_schema.names, kinds)
 
-    wanted = tasks or spark.sparkContext.defaultParallelism * 3
+    size = index.agg(F.count("*"), F.sum(F.col("end_pos") - F.col("first_pos"))).first()
+    wanted = tasks or planning.tasks_for(size[0], size[1] or 0, spark.sparkContext.defaultParallelism)
     dealt = index.select("path", "chunk_no", "first_pos", "end_pos", "first_row").repartition(wanted, "path", "chunk_no")
     return dealt.mapInArrow(run, out_schema)
 
@@ -137,7 +138,7 @@ def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType,
 
     files = written(planning.list_files(spark, paths), "files")
     chunks = planning.plan_chunks(files, chunk_bytes)
-    tasks = planning.tasks_for(chunks.count(), spark.sparkContext.defaultParallelism)
+    tasks = planning.tasks_for(*planning.job_size(chunks), spark.sparkContext.defaultParallelism)
     staged = written(planning.assign(chunks, tasks).mapInArrow(run, staged_schema), "staged-rows")
     attempts = staged.where("_outcome is not null").select(*(F.col(f"_{n}").alias(n) for n, _ in slim)).withColumn("state", F.lit(None).cast("binary"))
     attempts, choices = resolve(spark, files, attempts, rules, None, oracles.typed(dict(enumerate(arrow_types(schema)))), max_repair_rounds)

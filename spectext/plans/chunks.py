@@ -42,5 +42,17 @@ def assign(chunks: DataFrame, tasks: int) -> DataFrame:
     return chunks.repartition(max(1, tasks), "file_id", "chunk_no")
 
 
-def tasks_for(chunks: int, cores: int, limit: int | None = None, waves: int = 3) -> int:
-    return max(1, min(chunks, cores * waves, limit or chunks))
+#: A task gets so many bytes or chunks before another one is worth its start.
+TASK_BYTES, TASK_CHUNKS = 4 << 20, 256
+
+
+def tasks_for(chunks: int, n_bytes: int, cores: int, limit: int | None = None, waves: int = 3) -> int:
+    """Tasks for a job: as much work in each as pays, and some waves of them where there is enough."""
+    worth = max(-(-n_bytes // TASK_BYTES), -(-chunks // TASK_CHUNKS))
+    return max(1, min(x for x in (worth, chunks, cores * waves if worth <= 64 * cores * waves else worth // 64, limit) if x is not None))
+
+
+def job_size(chunks: DataFrame) -> tuple[int, int]:
+    """(chunks, bytes) of a plan."""
+    row = chunks.agg(F.count("*"), F.sum(F.col("hi") - F.col("lo"))).first()
+    return row[0], row[1] or 0
