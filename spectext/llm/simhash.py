@@ -98,7 +98,7 @@ def simhash_components(documents: DataFrame, words: int = 3, radius: int = 2) ->
 
 
 #: Fingerprints of one text under different seeds, for near duplicates by similarity.
-SEEDS = 4
+SEEDS = 3
 #: Mixers of the seeds beyond the first: odd 64-bit constants, fixed values.
 MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)
 #: Identifiers of candidates are broadcast up to so many (8 bytes each), joined by shuffle beyond.
@@ -159,8 +159,9 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
 
     prints = staged(given.mapInArrow(run, "doc_id long, seed byte, fp long"), "word-fingerprints")
     nodes = staged(prints.groupBy("seed", "fp").agg(F.min("doc_id").alias("rep")), "word-nodes")
-    emitted = nodes.select("seed", "rep", F.explode(ball("fp", radius // 2)).alias("point"))
-    at = Window.partitionBy("seed", "point").orderBy("rep")
+    # Points of different seeds that are equal by chance make candidates that the texts refute.
+    emitted = nodes.select("rep", F.explode(ball("fp", radius // 2)).alias("point"))
+    at = Window.partitionBy("point").orderBy("rep")
     met = emitted.select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
     ties = met.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
     same = prints.join(nodes, ["seed", "fp"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))

@@ -94,7 +94,7 @@ def template_verdicts(urls: DataFrame) -> DataFrame:
     base = (all_b or 0) / all_k if all_k else 0.0
     host_rate = (F.col("host_b") + PRIOR_LABELS * base) / (F.col("host_k") + PRIOR_LABELS)
     purity = (F.col("n_bad") + PRIOR_LABELS * host_rate) / (F.col("n_labelled") + PRIOR_LABELS)
-    rated = by_template.join(hosts, "host").select("host", "template", "n_labelled", purity.alias("purity"))
+    rated = by_template.join(hosts, "host").select("host", "template", "n_labelled", "n_bad", purity.alias("purity"))
     return pools.select("host", "lex", "template").join(rated, ["host", "template"])
 
 
@@ -109,6 +109,7 @@ def url_filter(pages: DataFrame, labels: DataFrame, key: Column, rules: tuple[tu
     once = labels.where("label_id is not null").groupBy("label_id").agg(F.max("bad").alias("bad"))
     verdicts = template_verdicts(given.join(once, "label_id", "left").select("host", "lex", "bad"))
     rule, says = rule_for(F.col("host"), F.col("path"), rules)
-    method = F.when(F.col("purity") >= REJECT_PURITY, "block").otherwise("allow")
+    # A prior alone rejects nothing: some label of the template's own must speak against it.
+    method = F.when((F.col("purity") >= REJECT_PURITY) & (F.col("n_bad") > 0), "block").otherwise("allow")
     out = given.join(verdicts, ["host", "lex"], "left")
     return out.select("page_id", "host", "path", rule.alias("rule"), F.coalesce(says, method).alias("verdict"), "template", F.coalesce("n_labelled", F.lit(0)).alias("n_labelled"), "purity")
