@@ -55,12 +55,12 @@ def compile_kernel(dialect: Dialect) -> Callable[[np.ndarray, bool, bool], Scan]
     quote = ord(dialect.quote) if dialect.quoting else None
     escape = ord(dialect.escape) if dialect.escape and dialect.quoting else None
 
-    def ends(block: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        delims = np.flatnonzero(block == delimiter)
-        lines = np.flatnonzero(block == line)
-        marks = np.concatenate([delims, lines])
-        order = np.argsort(marks, kind="stable")
-        return marks[order], (np.arange(len(marks)) >= len(delims))[order]
+    def special(block: np.ndarray) -> np.ndarray:
+        found = block == delimiter
+        found |= block == line
+        if quote is not None:
+            found |= block == quote
+        return np.flatnonzero(found)
 
     def bare(block: np.ndarray, marks: np.ndarray, is_end: np.ndarray) -> np.ndarray:
         """Line feeds without a carriage return before them; the first byte's is the caller's to know."""
@@ -70,32 +70,37 @@ def compile_kernel(dialect: Dialect) -> Callable[[np.ndarray, bool, bool], Scan]
         return at[(at > 0) & (block[np.maximum(at - 1, 0)] != 13)]
 
     def unquoted(block: np.ndarray, inside: bool = False, first_escaped: bool = False) -> Scan:
-        marks, is_end = ends(block)
+        marks = special(block)
+        is_end = block[marks] == line
         return Scan(marks, is_end, NONE, NONE, NONE, bare(block, marks, is_end), False)
 
     def quoted(block: np.ndarray, inside: bool = False, first_escaped: bool = False) -> Scan:
-        quotes, acting = np.flatnonzero(block == quote), NONE
+        places, acting = special(block), NONE
+        kinds = block[places]
+        is_quote = kinds == quote
         if escape is not None:
             acting, escaped = escape_runs(np.flatnonzero(block == escape), first_escaped)
-            quotes = np.setdiff1d(quotes, escaped, assume_unique=True)
-        marks, is_end = ends(block)
-        outside = ((np.searchsorted(quotes, marks) & 1) ^ int(inside)) == 0
-        marks, is_end = marks[outside], is_end[outside]
-        opens = int(inside)
-        return Scan(marks, is_end, quotes[opens::2], quotes[1 - opens :: 2], acting, bare(block, marks, is_end), bool((len(quotes) & 1) ^ int(inside)))
+            if len(escaped):
+                hidden = _marked(len(block), escaped)[places] & is_quote
+                places, kinds, is_quote = places[~hidden], kinds[~hidden], is_quote[~hidden]
+        # In quotes after each place: how many quotes there were, and the state to begin with.
+        rank = np.cumsum(is_quote, dtype=np.int32)
+        within = ((rank & 1) ^ int(inside)).astype(bool)
+        mark = ~(is_quote | within)
+        marks, is_end = places[mark], kinds[mark] == line
+        return Scan(marks, is_end, places[is_quote & within], places[is_quote & ~within], acting, bare(block, marks, is_end), bool(within[-1]) if len(within) else inside)
 
     return unquoted if quote is None else quoted
 
 
-def _member(places: np.ndarray, among: np.ndarray) -> np.ndarray:
-    """Which of places are in among; both ascending."""
-    if not len(among):
-        return np.zeros(len(places), dtype=bool)
-    at = np.minimum(np.searchsorted(among, places), len(among) - 1)
-    return among[at] == places
+def _marked(size: int, places: np.ndarray) -> np.ndarray:
+    """Flags by place, with two to spare behind the block, so that -1 is unset too."""
+    out = np.zeros(size + 2, dtype=bool)
+    out[places] = True
+    return out
 
 
-def field_masks(scan: Scan, dialect: Dialect, start: int, stop_marks: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def field_masks(scan: Scan, dialect: Dialect, start: int, stop_marks: int, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(open, close, quoted, drop) of the fields that begin at start and end at the first stop_marks marks.
 
     open is a field's first byte, behind an opening quote; close the byte after its last,
@@ -107,15 +112,18 @@ def field_masks(scan: Scan, dialect: Dialect, start: int, stop_marks: int) -> tu
     marks_from = np.searchsorted(marks, start)
     marks, is_end = marks[marks_from:], is_end[marks_from:]
     begins = np.concatenate([[start], marks[:-1] + 1]) if len(marks) else NONE
-    at_start = _member(begins, scan.opening)
-    opens = begins + at_start
     last = marks - (is_end & dialect.crlf)
-    at_end = _member(last - 1, scan.closing) & (last - 1 >= opens)
+    if not (len(scan.opening) or len(scan.closing)):
+        return begins, last, np.zeros(len(begins), bool), scan.escapes
+    opening = _marked(size, scan.opening)
+    at_start = opening[begins]
+    opens = begins + at_start
+    at_end = _marked(size, scan.closing)[last - 1] & (last - 1 >= opens)
     closes = last - at_end
-    spare_open = scan.opening[~_member(scan.opening, begins)]
-    kept_close = _member(scan.closing, last - 1)
+    spare_open = scan.opening[~_marked(size, begins[begins <= size])[scan.opening]]
+    kept_close = _marked(size, last)[scan.closing + 1]
     if dialect.escape is None:
-        kept_close |= _member(scan.closing + 1, scan.opening)
+        kept_close |= opening[scan.closing + 1]
     drop = np.concatenate([spare_open, scan.closing[~kept_close], scan.escapes])
     drop.sort()
     return opens, closes, at_start, drop
@@ -130,12 +138,11 @@ def strict_faults(block: np.ndarray, scan: Scan, dialect: Dialect, before: int,
     """
     if not dialect.quoting:
         return NONE
-    symbols = np.zeros(257, dtype=bool)
+    symbols = np.zeros(256, dtype=bool)
     symbols[[ord(dialect.delimiter), ord(dialect.terminator[0]), dialect.line_byte, ord(dialect.quote)]] = True
-    symbols[256] = True
-    ahead = np.concatenate([[before if before >= 0 else 256], block[:-1]]).astype(np.int64) if len(block) else np.zeros(0, np.int64)
-    bad_open = scan.opening[~symbols[ahead[scan.opening]]]
-    behind = np.append(block[1:].astype(np.int64), 256)
-    closing = scan.closing if at_eof else scan.closing[scan.closing < len(block) - 1]
-    bad_close = closing[~symbols[behind[closing]]]
-    return np.sort(np.concatenate([bad_open, bad_close]))
+    fine = symbols[block[scan.opening - 1]]
+    if len(scan.opening) and scan.opening[0] == 0:
+        fine[0] = before < 0 or symbols[before]
+    closing = scan.closing[scan.closing < len(block) - 1]  # the byte behind the last one isn't known, or is the end
+    bad_close = closing[~symbols[block[closing + 1]]]
+    return np.sort(np.concatenate([scan.opening[~fine], bad_close]))

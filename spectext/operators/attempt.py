@@ -11,6 +11,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -21,7 +22,7 @@ from spectext.functions.utf8 import first_bad_byte
 from spectext.sources.dialect import Dialect, RejectRecord
 from spectext.sources.ranges import RangeReader
 
-MARGIN = 64 << 10
+MARGIN = 16 << 10
 #: A guess is tried on so many bytes before the whole chunk.
 PROBE = 16 << 10
 
@@ -47,19 +48,26 @@ class Parsed:
     n_cols: int | None
     n_records: int
     starts: np.ndarray
-    opens: np.ndarray
-    closes: np.ndarray
-    quoted: np.ndarray
-    drop: np.ndarray
+    widths: np.ndarray
+    stop_marks: int
+    bad: np.ndarray | None = None
     rejects: list[tuple[int, str]] = field(default_factory=list)
-    widths: np.ndarray | None = None
+
+    @cached_property
+    def fields(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(open, close, quoted, drop): found when a field is first asked for, so that counting never does."""
+        opens, closes, quoted, drop = field_masks(self.scan, self.dialect, self.first, self.stop_marks, len(self.block))
+        if self.bad is not None:
+            keep = np.repeat(~self.bad, self.widths)
+            opens, closes, quoted = opens[keep], closes[keep], quoted[keep]
+        return opens, closes, quoted, drop
 
     def _null(self, opens: np.ndarray, closes: np.ndarray, quoted: np.ndarray) -> np.ndarray:
         empty = opens >= closes
         return empty & (~quoted | self.dialect.empty_quoted_is_null) if self.dialect.null_value == "" else np.zeros(len(opens), bool)
 
     def _built(self, opens: np.ndarray, closes: np.ndarray, quoted: np.ndarray) -> pa.Array:
-        column = build_column(self.block, opens, closes, self.drop, self._null(opens, closes, quoted))
+        column = build_column(self.block, opens, closes, self.fields[3], self._null(opens, closes, quoted))
         if self.dialect.null_value:
             import pyarrow.compute as pc
 
@@ -69,15 +77,17 @@ class Parsed:
 
     def column(self, number: int) -> pa.Array:
         at = slice(number, None, self.n_cols)
-        return self._built(self.opens[at], self.closes[at], self.quoted[at])
+        opens, closes, quoted, _ = self.fields
+        return self._built(opens[at], closes[at], quoted[at])
 
     def columns(self, wanted: list[int] | None = None) -> list[pa.Array]:
         return [self.column(i) for i in (range(self.n_cols) if wanted is None else wanted)]
 
     def lists(self) -> pa.Array:
         """Records of any width, as lists."""
-        flat = self._built(self.opens, self.closes, self.quoted)
-        offsets = np.concatenate([[0], np.cumsum(self.widths)]).astype(np.int32)
+        flat = self._built(*self.fields[:3])
+        widths = self.widths if self.bad is None else self.widths[~self.bad]
+        offsets = np.concatenate([[0], np.cumsum(widths)]).astype(np.int32)
         return pa.ListArray.from_arrays(pa.array(offsets), flat.cast(pa.string()))
 
 
@@ -161,16 +171,24 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
     strict = grammar == "strict" and cursor is None and rules.strict_scope != "none"
     line = dialect.line_byte
 
-    if strict and hi - begin > 4 * PROBE:  # most wrong guesses fail here
+    if strict and hi - begin >= 4 * PROBE:  # most wrong guesses fail here
         block = np.frombuffer(reader.read(begin, begin + PROBE), np.uint8)
         scan = rules.kernel(block, inside, first_escaped)
         faults = strict_faults(block, scan, dialect, before, False)
         start = _first(scan, inside, before, line)
-        scope = faults if rules.strict_scope == "attempt" else faults[faults < start] if start is not None else faults[:0]
-        if len(scope):
-            return _refuted(out, "strict_quote", begin + int(scope[0]), begin, start, PROBE, began)
-
-    stop = min(file_len, hi + MARGIN)
+        if rules.strict_scope == "prologue":
+            faults = faults[faults < (start or 0)]
+        whole = scan.marks[scan.is_end]
+        wrong = None
+        if start is not None and len(whole) and whole[-1] >= start:
+            _, wrong = _records(block, scan, rules, begin, start, int(whole[-1]) + 1, False)
+        early = [(int(faults[0]), "strict_quote")] if len(faults) else []
+        if early or wrong:
+            at, code = min([*early, *([wrong] if wrong else [])])
+            return _refuted(out, code, begin + at, begin, start, PROBE, began)
+
+    margin = MARGIN
+    stop = min(file_len, hi + margin)
     while True:
         block = np.frombuffer(reader.read(begin, stop), np.uint8)
         at_eof, scan = stop >= file_len, None
@@ -212,7 +230,8 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
             return _refuted(out, "unterminated_quote", begin + last_start, begin, first, len(block), began)
         if stop - begin - last_start > dialect.max_record_bytes:
             return _refuted(out, "record_too_large", begin + last_start, begin, first, len(block), began)
-        stop = min(file_len, begin + 2 * (stop - begin))
+        margin *= 4
+        stop = min(file_len, hi + margin)
 
     parsed, fault = _records(block, scan, rules, begin, first, end, skip)
     if skip and out.err_code:
@@ -281,11 +300,9 @@ def _records(block: np.ndarray, scan: Scan, rules: Rules, begin: int, first: int
             at = int(stops[row]) + 1
     if faults and not skip:
         return None, min(faults)
-    opens, closes, quoted, drop = field_masks(scan, dialect, first, b)
-    if skip and bad.any():
-        keep = np.repeat(~bad, widths)
-        opens, closes, quoted, starts, widths = opens[keep], closes[keep], quoted[keep], starts[~bad], widths[~bad]
-    return Parsed(block, scan, dialect, begin, first, end, n, len(starts), starts, opens, closes, quoted, drop, sorted(faults), widths), None
+    dropped = bad if skip and bad.any() else None
+    kept = starts if dropped is None else starts[~bad]
+    return Parsed(block, scan, dialect, begin, first, end, n, len(kept), kept, widths, int(b), dropped, sorted(faults)), None
 
 
 def run_chunk(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[Attempt], None]) -> list[Attempt]:

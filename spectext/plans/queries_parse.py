@@ -378,7 +378,7 @@ def places(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
                 lo = c["first_pos"]
                 block = np.frombuffer(RangeReader(c["path"]).read(lo, c["end_pos"]), np.uint8)
                 scan = kernel(block, False, False)
-                _, _, _, drop = field_masks(scan, Dialect(), 0, len(scan.marks))
+                _, _, _, drop = field_masks(scan, Dialect(), 0, len(scan.marks), len(block))
                 ends = scan.marks[scan.is_end]
                 for kind, at in (("delimiter", scan.marks[~scan.is_end]), ("terminator", ends), ("open_quote", scan.opening), ("close_quote", scan.closing), ("drop", drop)):
                     yield pa.RecordBatch.from_pydict({"kind": [kind] * len(at), "place": pa.array(at + lo, pa.int64()), "record_no": pa.array(np.searchsorted(ends, at) + c["first_row"], pa.int64())}, pa.schema([("kind", pa.string()), ("place", pa.int64()), ("record_no", pa.int64())]))

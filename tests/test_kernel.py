@@ -20,7 +20,7 @@ GOLDEN = '7,"a,b\nc",x\n8,"say ""hi""",y\n9,pl"ai"n,z\n10,"long, long\ntext\nove
 def masks(data: bytes, dialect: Dialect) -> dict[str, list[int]]:
     block = np.frombuffer(data, np.uint8)
     scan = compile_kernel(dialect)(block, False, False)
-    opens, closes, _, drop = field_masks(scan, dialect, 0, len(scan.marks))
+    opens, closes, _, drop = field_masks(scan, dialect, 0, len(scan.marks), len(block))
     return {"structural": scan.marks.tolist(), "open": opens.tolist(), "close": closes.tolist(), "drop": drop.tolist(), "quotes": sorted([*scan.opening.tolist(), *scan.closing.tolist()])}
 
 
@@ -77,7 +77,7 @@ def test_stitched_fields(raw, value):
     data = f"{raw},1\n".encode()
     block = np.frombuffer(data, np.uint8)
     scan = compile_kernel(Dialect())(block, False, False)
-    opens, closes, _, drop = field_masks(scan, Dialect(), 0, len(scan.marks))
+    opens, closes, _, drop = field_masks(scan, Dialect(), 0, len(scan.marks), len(block))
     assert bytes(b for i, b in enumerate(data[opens[0] : closes[0]], int(opens[0])) if i not in drop).decode() == value
 
 
