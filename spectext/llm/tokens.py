@@ -16,7 +16,7 @@ from struct import pack
 import numpy as np
 
 #: Words that one Python worker remembers; it starts anew beyond, with equal results.
-CACHE_WORDS = 1_500_000
+CACHE_WORDS = 2_000_000
 
 _TRAILING = ".,;:!?"
 
@@ -64,7 +64,9 @@ class WordEncoder(dict):
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u2").tobytes()
 
     def _model_ids(self, word: str) -> bytes:
-        ids = [t.id for t in self.model.tokenize(word.encode().decode("latin-1").translate(_BYTE_LETTERS))]
+        if not word.isascii() or word[0] == " ":
+            word = word.encode().decode("latin-1").translate(_BYTE_LETTERS)
+        ids = [t.id for t in self.model.tokenize(word)]
         return pack(f"<{len(ids)}H", *ids)
 
     def __missing__(self, word: str) -> bytes:
@@ -91,6 +93,12 @@ class WordEncoder(dict):
             self[key] = self.whole(mark)
         return self[key]
 
+    def _opening(self, word: str) -> bytes:
+        """Ids of a text's first word, that no space stands before."""
+        if not self.spaced:
+            return self[word]
+        return self._model_ids(word) if _simple(word) else self.whole(word)
+
     def encode(self, text: str) -> bytes:
         first, *words = text.split(" ")
         if not words or not first or first[-1].isspace():
@@ -98,7 +106,7 @@ class WordEncoder(dict):
         if len(self) > CACHE_WORDS:
             self.clear()
         try:
-            return self.whole(first) + b"".join(map(self.__getitem__, words))
+            return self._opening(first) + b"".join(map(self.__getitem__, words))
         except _OddSpace:
             return self.whole(text)
 
