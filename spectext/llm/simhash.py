@@ -129,6 +129,19 @@ def word_fingerprints(text: str, seeds: int = SEEDS) -> list[int]:
     return out
 
 
+#: Least hashes of a text's shingle set that are kept as its sketch.
+SKETCH = 16
+
+
+def shingle_sketch(text: str, words: int) -> tuple[int, list[int]]:
+    """(number of different shingles, the least SKETCH of their hashes)."""
+    least, seen = np.zeros(0, np.uint64), set()
+    for hashes in shingle_hashes(text, words):
+        seen.update(hashes.tolist())
+        least = np.unique(np.concatenate([least, hashes]))[:SKETCH]
+    return len(seen), least.view(np.int64).tolist()
+
+
 def similarity(a: str, b: str, words: int = 5) -> float:
     """Jaccard similarity of the sets of word shingles."""
 
@@ -144,8 +157,8 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
     """(doc_id, component) of documents with a partner of at least that similarity.
 
     Candidates meet in the balls of any of several fingerprints, and are tied to the least
-    member of their point and to the one before them; each tie counts only if the whole
-    texts' shingles are as similar as is wanted. documents: doc_id unique, text.
+    member of their point and to the one before them. Ties whose sketches speak against them
+    go; each other one counts only if the whole texts' shingles are as similar as is wanted. documents: doc_id unique, text.
     """
     from pyspark.sql import Window
 
@@ -153,11 +166,14 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = [(d, k, fp) for d, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True) for k, fp in enumerate(word_fingerprints(t.as_py(), seeds))]
-            kinds = [pa.int64(), pa.int8(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=["doc_id", "seed", "fp"])
-
-    prints = staged(given.mapInArrow(run, "doc_id long, seed byte, fp long"), "word-fingerprints")
+            texts = [t.as_py() for t in batch.column(1)]
+            sketches = [shingle_sketch(t, words) for t in texts]
+            kinds = [pa.list_(pa.int64()), pa.int64(), pa.list_(pa.int64())]
+            values = [[word_fingerprints(t, seeds) for t in texts], [n for n, _ in sketches], [s for _, s in sketches]]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(v, k) for v, k in zip(values, kinds, strict=True))], names=["doc_id", "fps", "n", "sketch"])
+
+    marks = staged(given.mapInArrow(run, "doc_id long, fps array<long>, n long, sketch array<long>"), "word-fingerprints")
+    prints = marks.select("doc_id", F.posexplode("fps").alias("seed", "fp"))
     nodes = staged(prints.groupBy("seed", "fp").agg(F.min("doc_id").alias("rep")), "word-nodes")
     # Points of different seeds that are equal by chance make candidates that the texts refute.
     emitted = nodes.select("rep", F.explode(ball("fp", radius // 2)).alias("point"))
@@ -165,7 +181,8 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
     met = emitted.select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
     ties = met.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
     same = prints.join(nodes, ["seed", "fp"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    pairs = staged(ties.unionByName(same).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
+    raw = staged(ties.unionByName(same).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
+    pairs = staged(_promising(raw, marks, least), "candidates")
 
     ids = staged(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "candidate-ids")
     few = ids.count() <= BROADCAST_IDS
@@ -181,6 +198,21 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
     return found.withColumnRenamed("node", "doc_id")
 
 
+def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:
+    """Pairs that can be as similar as is wanted: their shingle counts allow it, and their sketches overlap by half of what it takes.
+
+    The counts rule out only what is certain. At the wanted similarity a sketch of 16 overlaps by
+    some 14; that it should be under 40 % of the smaller one is a chance of some 1 in 100,000.
+    """
+    for side in "ab":
+        pairs = pairs.join(marks.select(F.col("doc_id").alias(side), F.col("n").alias(f"n_{side}")), side)
+    pairs = pairs.where(F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")).drop("n_a", "n_b")
+    for side in "ab":
+        pairs = pairs.join(marks.select(F.col("doc_id").alias(side), F.col("sketch").alias(f"sketch_{side}")), side)
+    overlap = F.size(F.array_intersect("sketch_a", "sketch_b"))
+    return pairs.where(overlap >= 0.4 * F.least(F.size("sketch_a"), F.size("sketch_b"))).select("a", "b")
+
+
 def without_near_duplicates(documents: DataFrame) -> DataFrame:
     """documents with one row of each group of near duplicates, the least doc_id's; same columns."""
     gone = near_duplicates(documents).where("doc_id <> component").select(F.col("doc_id").alias("_gone"))
