@@ -1 +1 @@
-"""See the package README section for what lives here."""
+"""The block kernel, its reference in 64-bit words, UTF-8, field building and SQL functions."""

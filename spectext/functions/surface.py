@@ -5,18 +5,19 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
 from spectext.functions.fields import unescape_field
 from spectext.sources.dialect import Dialect
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(StringType())
 def unescape(raw: pd.Series) -> pd.Series:
     """A raw field's value by the stitched-field rule."""
     return raw.map(unescape_field, na_action="ignore")
 
 
-@F.pandas_udf("array<string>")
+@F.pandas_udf(ArrayType(StringType()))
 def split_record(raw: pd.Series) -> pd.Series:
     """A raw record's values."""
 
@@ -34,7 +35,7 @@ def split_record(raw: pd.Series) -> pd.Series:
     return raw.map(split, na_action="ignore")
 
 
-@F.udtf(returnType="record_no int, fields array<string>")
+@F.udtf(returnType=StructType([StructField("record_no", IntegerType()), StructField("fields", ArrayType(StringType()))]))
 class SplitText:
     """Rows of a text that holds whole records of one width."""
 

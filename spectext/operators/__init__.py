@@ -1 +1 @@
-"""See the package README section for what lives here."""
+"""Oracles, attempts, folds, the stitch, record readers, baselines and other line formats."""

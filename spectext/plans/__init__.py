@@ -1 +1 @@
-"""See the package README section for what lives here."""
+"""Chunk planning, measures, and the registered queries with their SQL."""

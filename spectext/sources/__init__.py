@@ -1 +1 @@
-"""See the package README section for what lives here."""
+"""Dialects, byte ranges, rendered corpora, sniffing, the shared folder and the data source."""

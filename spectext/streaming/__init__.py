@@ -1 +1 @@
-"""See the package README section for what lives here."""
+"""Streams over growing files."""

@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor
-from pyspark.sql.types import StructType
+from pyspark.sql.types import StringType, StructField, StructType
 
 from spectext.sources.datasource import register
 from spectext.sources.dialect import Dialect
@@ -57,7 +57,7 @@ class CarryRecord(StatefulProcessor):
         self.quote, self.terminator = quote, terminator
 
     def init(self, handle) -> None:
-        self.rest = handle.getValueState("rest", StructType.fromDDL("text string"))
+        self.rest = handle.getValueState("rest", StructType([StructField("text", StringType())]))
 
     def handleInputRows(self, key, rows, timer_values):
         held = (self.rest.get() or ("",))[0] if self.rest.exists() else ""
