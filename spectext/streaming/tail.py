@@ -70,7 +70,7 @@ class CarryRecord(StatefulProcessor):
                 parts.append(text[start:i])
                 start = i + 1
         self.rest.update((text[start:],))
-        yield pd.DataFrame({"file": [key[0]] * len(parts), "record": parts})
+        yield pd.DataFrame({"file": pd.Series([key[0]] * len(parts), dtype=object), "record": pd.Series(parts, dtype=object)})
 
     def close(self) -> None:
         pass
