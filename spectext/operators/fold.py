@@ -16,7 +16,7 @@ from spectext.operators import stitch
 from spectext.operators.attempt import Attempt, Rules, run_attempt, run_chunk
 from spectext.operators.oracle import Oracle
 from spectext.plans import chunks as planning
-from spectext.sources.dialect import ATTEMPT_SCHEMA, CHUNK_SCHEMA, Dialect, ParseError
+from spectext.sources.dialect import ATTEMPT_SCHEMA, CHOICE_SCHEMA, CHUNK_SCHEMA, Dialect, ParseError
 from spectext.sources.ranges import RangeReader
 from spectext.sources.shared import written
 
@@ -143,12 +143,21 @@ def attempts_of(chunks: DataFrame, rules: Rules, fold: Fold | None, oracle: Orac
     return chunks.mapInArrow(run, ATTEMPT_SCHEMA)
 
 
-def resolve(spark: SparkSession, files: DataFrame, attempts: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None, max_repair_rounds: int) -> tuple[DataFrame, DataFrame]:
+#: Chunks up to which attempts, without their states, are walked on the driver: some 8 MB of rows.
+HERE = 20_000
+
+
+def resolve(spark: SparkSession, files: DataFrame, attempts: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None, max_repair_rounds: int, here: bool = False) -> tuple[DataFrame, DataFrame]:
     """(attempts with repairs, choices): walk, parse misaligned chunks again from the cursor, and so on."""
     for round_no in range(max_repair_rounds + 1):
-        choices = written(stitch.choose(attempts), "choices")
+        if here:
+            rows = stitch.choose_here([r.asDict() for r in attempts.drop("state").collect()])
+            choices = spark.createDataFrame([tuple(r.values()) for r in rows], CHOICE_SCHEMA)
+            n_again, n_failed = (sum(map(test, rows)) for test in (lambda r: r["source"] == "misaligned", lambda r: r["err_code"] is not None))
+        else:
+            choices = written(stitch.choose(attempts), "choices")
+            n_again, n_failed = choices.agg(F.count_if(F.col("source") == "misaligned"), F.count("err_code")).first()
         again, failed = choices.where("source = 'misaligned'"), choices.where("err_code is not null")
-        n_again, n_failed = choices.agg(F.count_if(F.col("source") == "misaligned"), F.count("err_code")).first()
         skipping = rules.on_error == "skip_at_stitch" and n_failed > 0
         if not n_again and not skipping:
             return attempts, choices
@@ -174,9 +183,10 @@ def speculative_fold(
     files = written(planning.list_files(spark, paths), "files")
     chunks = planning.plan_chunks(files, chunk_bytes)
     cores = spark.sparkContext.defaultParallelism
-    tasks = planning.tasks_for(*planning.job_size(chunks), cores, max_parallel)
+    n_chunks, n_bytes = planning.job_size(chunks)
+    tasks = planning.tasks_for(n_chunks, n_bytes, cores, max_parallel)
     attempts = written(attempts_of(planning.assign(chunks, tasks), rules, fold, oracle), "attempts")
-    attempts, choices = resolve(spark, files, attempts, rules, fold, oracle, max_repair_rounds)
+    attempts, choices = resolve(spark, files, attempts, rules, fold, oracle, max_repair_rounds, n_chunks <= HERE)
     if on_error == "fail":
         error = stitch.first_error(choices)
         if error:
@@ -184,7 +194,7 @@ def speculative_fold(
     starts = attempts.where("chunk_no = 0").groupBy("file_id").agg(F.min("first_pos").alias("data_start"))
     for row in stitch.check_eof(choices, files, starts) if on_error == "fail" else []:
         raise ParseError(row["path"], -1, row["end_pos"], "unterminated_quote", "the file goes on")
-    return FoldResult(combine_ordered(spark, attempts, choices, fold), attempts, choices, rejects_of(attempts, choices))
+    return FoldResult(combine_ordered(spark, attempts, choices, fold, many=n_chunks > HERE), attempts, choices, rejects_of(attempts, choices))
 
 
 def kept_attempts(attempts: DataFrame, choices: DataFrame) -> DataFrame:
@@ -200,7 +210,7 @@ def rejects_of(attempts: DataFrame, choices: DataFrame) -> DataFrame:
     return dropped.unionByName(failed)
 
 
-def combine_ordered(spark: SparkSession, attempts: DataFrame, choices: DataFrame, fold: Fold, fan_in: int = 64) -> Any:
+def combine_ordered(spark: SparkSession, attempts: DataFrame, choices: DataFrame, fold: Fold, fan_in: int = 64, many: bool = True) -> Any:
     """Kept states to the result, in file and chunk order.
 
     With pairwise, neighbours are merged in a tree on executors until few are left, so
@@ -208,8 +218,8 @@ def combine_ordered(spark: SparkSession, attempts: DataFrame, choices: DataFrame
     spark.driver.maxResultSize bounds.
     """
     kept = kept_attempts(attempts, choices).where("outcome = 'ok'").select("file_id", "chunk_no", "state")
-    n = kept.count()
     merge = fold.pairwise
+    n = kept.count() if merge is not None and many else 0
     while merge is not None and n > 4096:
         def merged(key, frame, merge=merge):
             import pandas as pd
@@ -225,5 +235,6 @@ def combine_ordered(spark: SparkSession, attempts: DataFrame, choices: DataFrame
         if smaller == n:
             break
         n = smaller
-    states = [cloudpickle.loads(r["state"]) for r in kept.orderBy("file_id", "chunk_no").toLocalIterator()]
+    rows = kept.orderBy("file_id", "chunk_no").toLocalIterator() if many else sorted(kept.collect(), key=lambda r: (r["file_id"], r["chunk_no"]))
+    states = [cloudpickle.loads(r["state"]) for r in rows]
     return fold.combine(states) if fold.combine else states

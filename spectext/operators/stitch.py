@@ -82,6 +82,21 @@ def choose(attempts: DataFrame) -> DataFrame:
     return easy.unionByName(hard)
 
 
+def choose_here(rows: list[dict]) -> list[dict]:
+    """CHOICE rows of few attempts, walked on the driver; what choose gives by joins and windows."""
+    files: dict[int, list[dict]] = {}
+    for row in rows:
+        files.setdefault(row["file_id"], []).append(row)
+    out = []
+    for number in sorted(files):
+        taken, again = walk(files[number])
+        out += taken
+        if again:
+            out.append(dict(again, source="misaligned", first_pos=again["cursor"], end_pos=None, n_records=0, err_code=None, err_pos=None, err_msg=None))
+    names = [c.split()[0] for c in CHOICE_SCHEMA.split(", ")]
+    return [{n: r[n] for n in names} for r in out]
+
+
 def check_eof(choices: DataFrame, files: DataFrame, starts: DataFrame) -> list:
     """Files whose last record doesn't end where the file does. starts: file_id, data start."""
     ends = choices.groupBy("file_id").agg(F.max("end_pos").alias("end_pos"))
