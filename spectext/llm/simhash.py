@@ -98,9 +98,9 @@ def simhash_components(documents: DataFrame, words: int = 3, radius: int = 2) ->
 
 
 #: Fingerprints of one text under different seeds, for near duplicates by similarity.
-SEEDS = 3
+SEEDS = 8
 #: Mixers of the seeds beyond the first: odd 64-bit constants, fixed values.
-MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)
+MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD1B54A32D192ED03, 0x8CB92BA72F3D8DD7, 0xABC98388FB8FAC03, 0x8A5CD789635D2DFF)
 #: Identifiers of candidates are broadcast up to so many (8 bytes each), joined by shuffle beyond.
 BROADCAST_IDS = 1_000_000
 

@@ -101,3 +101,20 @@ def test_planted_links(spark):
     assert {r["doc_id"]: r["component_id"] for r in simhash_components(df).collect()} == {10: 10, 11: 10, 12: 12, 13: 13}
     assert similarity(texts[0][1], texts[1][1]) >= 0.8 > similarity(texts[0][1], texts[3][1])
     assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == {(10, 10), (11, 10)}
+
+
+def test_near_duplicate_recall_just_above_the_bound(spark):
+    """Word swaps that leave a similarity of 0.8 to 0.85, in texts of 80 to 150 words."""
+    draw = random.Random(11)
+    vocabulary = [f"{a}{b}{c}" for a in "bdfgklmn" for b in "aeiou" for c in "rstvxz"]
+    rows, pairs = [], 0
+    while pairs < 150:
+        words = draw.choices(vocabulary, k=draw.randint(80, 150))
+        edited = list(words)
+        for at in draw.sample(range(len(words)), draw.randint(1, 4)):
+            edited[at] = draw.choice(vocabulary)
+        if 0.8 <= similarity(" ".join(words), " ".join(edited)) < 0.85:
+            rows += [(2 * pairs, " ".join(words)), (2 * pairs + 1, " ".join(edited))]
+            pairs += 1
+    got = {(r["doc_id"], r["component"]) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert sum((2 * k + 1, 2 * k) in got for k in range(pairs)) >= 0.92 * pairs
