@@ -65,11 +65,15 @@ def fingerprints(documents: DataFrame, words: int = 3) -> DataFrame:
     return documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).mapInArrow(run, "doc_id long, fp long")
 
 
+def masks(half: int) -> Column:
+    """All longs of at most half bits."""
+    found = [sum(1 << b for b in bits) for k in range(half + 1) for bits in combinations(range(64), k)]
+    return F.array(*(F.lit(m - (1 << 64) if m >= 1 << 63 else m).cast("long") for m in found))
+
+
 def ball(fp: str, half: int) -> Column:
     """All values within half bits of fp."""
-    masks = [sum(1 << b for b in bits) for k in range(half + 1) for bits in combinations(range(64), k)]
-    signed = [m - (1 << 64) if m >= 1 << 63 else m for m in masks]
-    return F.transform(F.array(*map(F.lit, signed)), lambda m: F.col(fp).bitwiseXOR(m.cast("long")))
+    return F.transform(masks(half), lambda m: F.col(fp).bitwiseXOR(m))
 
 
 def links(nodes: DataFrame, radius: int = 2) -> DataFrame:
@@ -156,9 +160,11 @@ def similarity(a: str, b: str, words: int = 5) -> float:
 def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, seeds: int = SEEDS, radius: int = 2) -> DataFrame:
     """(doc_id, component) of documents with a partner of at least that similarity.
 
-    Candidates meet in the balls of any of several fingerprints, and are tied to the least
-    member of their point and to the one before them. Ties whose sketches speak against them
-    go; each other one counts only if the whole texts' shingles are as similar as is wanted. documents: doc_id unique, text.
+    Candidates meet in the balls of any of several fingerprints. First they are tied to the least
+    member of their point and to the one before them; where that leaves a point's documents in
+    different components, all pairs across these are compared. Pairs whose sketches speak against
+    them go; each other one counts only if the whole texts' shingles are as similar as is wanted.
+    documents: doc_id unique, text.
     """
     from pyspark.sql import Window
 
@@ -173,17 +179,71 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(v, k) for v, k in zip(values, kinds, strict=True))], names=["doc_id", "fps", "n", "sketch"])
 
     marks = staged(given.mapInArrow(run, "doc_id long, fps array<long>, n long, sketch array<long>"), "word-fingerprints")
-    prints = marks.select("doc_id", F.posexplode("fps").alias("seed", "fp"))
-    nodes = staged(prints.groupBy("seed", "fp").agg(F.min("doc_id").alias("rep")), "word-nodes")
-    # Points of different seeds that are equal by chance make candidates that the texts refute.
-    emitted = nodes.select("rep", F.explode(ball("fp", radius // 2)).alias("point"))
+    # Fingerprints of different seeds that are equal by chance make candidates that the texts refute.
+    prints = marks.select("doc_id", F.explode(F.array_distinct("fps")).alias("fp"))
+    nodes = staged(prints.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("docs")), "word-nodes")
+    met = staged(_meetings(nodes, radius // 2), "meetings")
     at = Window.partitionBy("point").orderBy("rep")
-    met = emitted.select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
-    ties = met.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
-    same = prints.join(nodes, ["seed", "fp"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    raw = staged(ties.unionByName(same).where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
-    pairs = staged(_promising(raw, marks, least), "candidates")
+    named = met.join(nodes, "fp").select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
+    ties = named.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
+    same = prints.join(nodes.where("docs > 1"), "fp").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    raw = staged(_tidy(ties.unionByName(same)), "candidates")
+    found = staged(components(_alike(raw, marks, given, least, words)), "components")
+
+    rest = staged(_across(prints, nodes, met, found, marks).join(raw, ["a", "b"], "left_anti"), "candidates")
+    more = _alike(rest, marks, given, least, words)
+    return components(found.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more)).withColumnRenamed("node", "doc_id")
+
+
+def _tidy(pairs: DataFrame) -> DataFrame:
+    return pairs.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+
+
+def _meetings(nodes: DataFrame, half: int) -> DataFrame:
+    """(point, fp) of all points that lie in the balls of two or more fingerprints.
 
+    A place in the ball is shuffled for its fingerprint: a byte or two, not eight.
+    """
+    from pyspark.sql import Window
+
+    emitted = nodes.select(F.posexplode(ball("fp", half)).alias("place", "point")).select("point", F.col("place").cast("short").alias("place"))
+    counted = emitted.withColumn("n", F.count("*").over(Window.partitionBy("point"))).where("n > 1")
+    return counted.select("point", F.col("point").bitwiseXOR(F.get(masks(half), F.col("place").cast("int"))).alias("fp"))
+
+
+def _across(prints: DataFrame, nodes: DataFrame, met: DataFrame, found: DataFrame, marks: DataFrame) -> DataFrame:
+    """Pairs of documents that share a point, but no component: all that have a value of their sketches in common.
+
+    Points whose documents are in one component need nothing. Of the others, fingerprints are paired
+    (a point has as many as a ball has points at most), and then their documents. Documents of one
+    fingerprint's main component meet only those of others, so that a large group of copies isn't paired with itself.
+    """
+    classes = found.select(F.col("node").alias("doc_id"), F.col("component"))
+    labels = staged(prints.join(classes, "doc_id", "left").select("doc_id", "fp", F.coalesce("component", "doc_id").alias("label")), "labels")
+    main = labels.groupBy("fp", "label").agg(F.count("*").alias("n")).groupBy("fp").agg(F.max_by("label", F.struct("n", "label")).alias("main"), F.min("label").alias("lo"), F.max("label").alias("hi"))
+    kinds = staged(nodes.join(main, "fp"), "word-nodes")
+    groups = met.unionByName(nodes.where("docs > 1").select(F.col("fp").alias("point"), "fp")).distinct()
+    members = staged(groups.join(kinds, "fp"), "members")
+    open_points = members.groupBy("point").agg(F.min("lo").alias("l"), F.max("hi").alias("h")).where("l <> h").select("point")
+    left = staged(members.join(open_points, "point", "left_semi"), "members")
+    x, y = ([F.col(c).alias(f"{c}_{side}") for c in ("fp", "rep", "docs", "main", "lo", "hi")] for side in "xy")
+    pairs = left.select("point", *x).join(left.select("point", *y), "point").where("fp_x <= fp_y and least(lo_x, lo_y) <> greatest(hi_x, hi_y)").drop("point").distinct()
+    pairs = staged(pairs, "node-pairs")
+    single = pairs.where("docs_x = 1 and docs_y = 1").select(F.col("rep_x").alias("a"), F.col("rep_y").alias("b"))
+
+    several = pairs.where("docs_x > 1 or docs_y > 1").select("fp_x", "fp_y", "main_x", "main_y")
+    # Each pair both ways: what isn't of x's main component meets all of y; what is meets y where the main ones differ.
+    ways = several.unionByName(several.select(F.col("fp_y").alias("fp_x"), F.col("fp_x").alias("fp_y"), F.col("main_y").alias("main_x"), F.col("main_x").alias("main_y"))).distinct()
+    wanted = ways.select(F.col("fp_x").alias("fp")).distinct()
+    texts = staged(labels.join(wanted, "fp", "left_semi").join(marks.select("doc_id", F.explode("sketch").alias("value")), "doc_id"), "sketches")
+    a = ways.join(texts.withColumnRenamed("fp", "fp_x"), "fp_x").where("label <> main_x or main_x <> main_y").select("fp_y", "value", F.col("doc_id").alias("a"), F.col("label").alias("label_a"))
+    b = texts.select(F.col("fp").alias("fp_y"), "value", F.col("doc_id").alias("b"), F.col("label").alias("label_b"))
+    return _tidy(single.unionByName(a.join(b, ["fp_y", "value"]).where("label_a <> label_b").select("a", "b")))
+
+
+def _alike(raw: DataFrame, marks: DataFrame, given: DataFrame, least: float, words: int) -> DataFrame:
+    """The pairs (a, b) whose whole texts are as similar as is wanted."""
+    pairs = staged(_promising(raw, marks, least), "candidates")
     ids = staged(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "candidate-ids")
     few = ids.count() <= BROADCAST_IDS
     texts = given.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
@@ -194,8 +254,7 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, se
             alike = [similarity(x.as_py(), y.as_py(), words) >= least for x, y in zip(batch.column(2), batch.column(3), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(alike, pa.bool_()))
 
-    found = components(both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long"))
-    return found.withColumnRenamed("node", "doc_id")
+    return both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long")
 
 
 def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:

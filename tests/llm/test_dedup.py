@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from spectext.llm.components import components
 from spectext.llm.exact_dedup import StreamingExactDedup, exact_dedup
-from spectext.llm.simhash import fingerprint, near_duplicates, similarity, simhash_components
+from spectext.llm.simhash import fingerprint, near_duplicates, similarity, simhash_components, word_fingerprints
 
 
 def test_exact_dedup_by_brute_force(spark, docs, odd, none):
@@ -103,6 +103,19 @@ def test_planted_links(spark):
     assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == {(10, 10), (11, 10)}
 
 
+def test_near_duplicates_that_fail_their_representative(spark):
+    """The least document of a fingerprint has the words of the others in another order, so only the others are alike."""
+    draw = random.Random(9)
+    words = [f"w{i}" for i in range(300)]
+    shuffled = draw.sample(words, len(words))
+    copy = [*words[:150], words[151], words[150], *words[152:]]
+    rows = [(1, " ".join(shuffled)), (2, " ".join(words)), (3, " ".join(copy)), (4, " ".join(draw.sample(words, len(words))))]
+    assert len({tuple(word_fingerprints(t)) for _, t in rows}) == 1
+    assert similarity(rows[1][1], rows[2][1]) >= 0.8 > max(similarity(rows[0][1], rows[k][1]) for k in (1, 2, 3))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == {(2, 2), (3, 2)}
+
+
 def test_near_duplicate_recall_just_above_the_bound(spark):
     """Word swaps that leave a similarity of 0.8 to 0.85, in texts of 80 to 150 words."""
     draw = random.Random(11)
