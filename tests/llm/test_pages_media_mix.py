@@ -1,6 +1,7 @@
 from __future__ import annotations
 
 import hashlib
+import random
 import zlib
 
 import numpy as np
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 from spectext.llm import html_text, media
 from spectext.llm.html_tree import Page
-from spectext.llm.language_id import UNKNOWN, confident_documents, fit_dictionaries, language_id
+from spectext.llm.language_id import UNKNOWN, CompressionClassifier, confident_documents, fit, fit_dictionaries, language_id
 from spectext.llm.mixing import DIMENSIONS, calibrate, document_rows, mix, mixed_documents, rake, with_targets
 from spectext.llm.url_filter import RULES, url_filter
 
@@ -132,6 +133,25 @@ def test_language_id(spark, odd, none):
     assert kept.columns == docs.columns and kept.count() >= 0.98 * docs.count()
 
 
+def test_language_margin(spark):
+    """Text of no learned language and long mixed text are rejected, however long; clean short texts stay."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    dictionaries, share = fit(docs)
+    classifier = CompressionClassifier(dictionaries, share)
+    draw = random.Random(4)
+    for n in (300, 2000):
+        unknown = [" ".join("".join(draw.choices("abcdefghijklmnopqrstuvwxyz", k=draw.randint(2, 9))) for _ in range(n)) for _ in range(40)]
+        assert all(classifier.predict(t)[3] for t in unknown)
+    held = [(r["lang"], r["text"]) for r in docs.where("lang is not null and text is not null").orderBy("doc_id").collect() if zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1]
+    by_lang: dict = {}
+    for lang, text in held:
+        by_lang.setdefault(lang, []).append(text)
+    mixed = [" ".join(draw.choice(texts)[:200] for _ in range(15) for texts in by_lang.values()) for _ in range(40)]
+    assert sum(classifier.predict(t)[3] for t in mixed) >= 0.8 * len(mixed)
+    short = [classifier.predict(text[:60]) for _, text in held if len(text) >= 60]
+    assert sum(not s[3] for s in short) >= 0.98 * len(short)
+
+
 def brute_rake(cells, rounds=200):
     w = {k: float(t) for k, t, _ in cells}
     targets = {k: g for k, _, g in cells}
