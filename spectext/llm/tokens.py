@@ -3,22 +3,28 @@
 A text is cut before single spaces between two characters that are not white
 space. No token of the two vocabularies crosses such a cut, so the ids of a text
 are those of its pieces, and a piece that was met before needs no work. A text
-with other white space around a space goes to the tokenizer whole.
+with other white space around a space goes to the tokenizer whole, and so does one
+that spells an added token: the library takes that out before it looks at words.
 """
 
 from __future__ import annotations
 
 import os
+import re
 import zlib
+from array import array
 from functools import lru_cache
-from struct import pack
 
 import numpy as np
 
 #: Words that one Python worker remembers; it starts anew beyond, with equal results.
 CACHE_WORDS = 2_000_000
 
-_TRAILING = ".,;:!?"
+#: Runs of Latin letters, of ASCII punctuation but the apostrophe, and single line feeds between such.
+_LETTERS = "[A-Za-z\u00aa\u00b5\u00ba\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u023f]"
+_PUNCTUATION = "[!-&(-/:-@\\[-`{-~]"
+_RUNS = re.compile(f"{_LETTERS}+|{_PUNCTUATION}+|\n")
+_COMPOSED = re.compile(f"(?:{_LETTERS}|{_PUNCTUATION}|(?<!\n)\n)+")
 
 
 def _byte_letters() -> dict[int, str]:
@@ -54,57 +60,64 @@ class WordEncoder(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         if self.tokenizer.get_vocab_size() > 1 << 16:
             raise ValueError("ids don't fit 16 bits")
         self.model = self.tokenizer.model
         self.spaced = spaced
+        self.runs: dict[tuple[str, bool], bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u2").tobytes()
 
-    def _model_ids(self, word: str) -> bytes:
-        if not word.isascii() or word[0] == " ":
+    def _model_ids(self, word: str, space: bool = False) -> bytes:
+        if not word.isascii():
             word = word.encode().decode("latin-1").translate(_BYTE_LETTERS)
-        ids = [t.id for t in self.model.tokenize(word)]
-        return pack(f"<{len(ids)}H", *ids)
+        return array("H", [t.id for t in self.model.tokenize(_BYTE_LETTERS[32] + word if space else word)]).tobytes()
 
     def __missing__(self, word: str) -> bytes:
-        if not word or word[0].isspace() or word[-1].isspace():
-            raise _OddSpace
         if _simple(word):
             if self.spaced:
-                found = self._model_ids(" " + word)
+                found = self._model_ids(word, True)
             else:
                 low = word.lower()
                 found = self.get(low) if low != word else None
                 found = self[low] = self._model_ids(low) if found is None else found
-        elif len(word) > 1 and word[-1] in _TRAILING and _simple(word[:-1]):
-            # Letters and punctuation are never in one pre-token.
-            found = self[word[:-1]] + self._mark(word[-1])
+        elif not word or word[0].isspace() or word[-1].isspace():
+            raise _OddSpace
+        elif _COMPOSED.fullmatch(word):
+            # Letters, punctuation and line feeds are never in one pre-token.
+            first, *rest = _RUNS.findall(word)
+            found = self._run(first, True)
+            for run in rest:
+                found += self.runs.get((run, False)) or self._run(run, False)
         else:
             found = self.whole(" " + word if self.spaced else word)
         self[word] = found
         return found
 
-    def _mark(self, mark: str) -> bytes:
-        key = "\0" + mark
-        if key not in self:
-            self[key] = self.whole(mark)
-        return self[key]
+    def _run(self, run: str, after_space: bool) -> bytes:
+        """Ids of a run of letters or of punctuation, or of a line feed, inside a word or at its beginning."""
+        if after_space and run[0].isalpha():
+            return self[run]
+        found = self.runs.get((run, after_space))
+        if found is None:
+            found = self.runs[run, after_space] = self._opening(run) if run[0].isalpha() else self.whole(" " + run if after_space and self.spaced else run)
+        return found
 
     def _opening(self, word: str) -> bytes:
-        """Ids of a text's first word, that no space stands before."""
+        """Ids of a text's first word, or of letters that no space stands before."""
         if not self.spaced:
             return self[word]
         return self._model_ids(word) if _simple(word) else self.whole(word)
 
     def encode(self, text: str) -> bytes:
         first, *words = text.split(" ")
-        if not words or not first or first[-1].isspace():
+        if not words or not first or first[-1].isspace() or any(map(text.__contains__, self.added)):
             return self.whole(text)
-        if len(self) > CACHE_WORDS:
+        if len(self) + len(self.runs) > CACHE_WORDS:
             self.clear()
+            self.runs.clear()
         try:
             return self._opening(first) + b"".join(map(self.__getitem__, words))
         except _OddSpace:

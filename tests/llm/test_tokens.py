@@ -2,9 +2,13 @@ from __future__ import annotations
 
 import random
 import zlib
+from functools import lru_cache
 
 import numpy as np
+from spectext import _tokenizer_assets
 import pytest
+from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
 from spectext.llm import rans
 from spectext.llm.packing import best_fit_decreasing, pack_documents
@@ -13,13 +17,40 @@ from spectext.llm.token_output import read_segments, token_output, write_segment
 from spectext.llm.tokens import encoder
 
 
+@lru_cache
+def library(name):
+    """The library itself, as a reader of the contract would call it."""
+    return Tokenizer.from_file(_tokenizer_assets.path(name))
+
+
+def library_ids(name, text):
+    return np.array(library(name).encode(text, add_special_tokens=False).ids, "<u4")
+
+
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
 def test_word_cache_is_exact(name, docs):
     e, draw = encoder(name), random.Random(1)
     texts = [r[0] for r in docs.select("text").collect()]
-    texts += ["".join(draw.choice(["a", "É", " ", "  ", "\n", ".", "'s", "9", "İ", "ß", "́", " ", "<|endoftext|>", "word "]) for _ in range(30)) for _ in range(300)]
-    for text in [*texts, "", " ", "a ", " a", "a  b c"]:
-        assert e.encode(text) == e.whole(text), repr(text)
+    parts = ["a", "É", " ", "  ", "\n", "\n\n", ".", "$$$", "'s", "9", "İ", "ß", "ª", "́", " ", "\x01", "\x02!", "<|endoftext|>", "<|", "w.\nWord", "word "]
+    texts += ["".join(draw.choice(parts) for _ in range(draw.randint(1, 40))) for _ in range(1500)]
+    for text in [*texts, "", " ", "a ", " a", "a  b c", "a <|endoftext|> b", "a<|startoftext|>b <|endoftext|>", "<|ENDOFTEXT|> a"]:
+        assert np.array_equal(np.frombuffer(e.encode(text), "<u2"), library_ids(name, text)), repr(text)
+    assert {50256, 49407} & set(library_ids(name, "a <|endoftext|> b").tolist())
+
+
+def test_added_tokens_in_documents_and_at_cuts(spark):
+    """Added tokens count as one id in both contracts, also where a window ends."""
+    texts = ["one <|endoftext|> two", "x " * 4095 + "<|endoftext|> y", "x " * 4096 + "<|endoftext|>", "<|endoftext|>" * 5000]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    written = {r["doc_id"]: (r["n_tokens"], r["ids_crc32"]) for r in token_output(spark, df).collect()}
+    packed: dict[int, list] = {}
+    for r in pack_documents(df).collect():
+        packed.setdefault(r["doc_id"], []).append((r["start"], r["length"], r["ids_crc32"]))
+    for doc, text in enumerate(texts):
+        ids = np.append(library_ids("byte_bpe_50k.json", text), 0).astype("<u4")
+        assert written[doc] == (len(ids), zlib.crc32(ids.tobytes()))
+        ids = np.append(library_ids("word_bpe_49k.json", text), 2).astype("<u4")
+        assert sorted(packed[doc]) == [(a, len(ids[a : a + 4096]), zlib.crc32(ids[a : a + 4096].tobytes())) for a in range(0, len(ids), 4096)]
 
 
 @pytest.mark.parametrize("n", [0, 1, 2, 127, 128, 3000, 70_001])
@@ -50,8 +81,7 @@ def test_rans_checkpoints_decode_alone():
 
 
 def truth(rows, name, end):
-    e = encoder(name)
-    return [(d, np.frombuffer(e.whole(t or "") + np.array([end], "<u2").tobytes(), "<u2").astype("<u4")) for d, t in rows]
+    return [(d, np.append(library_ids(name, t or ""), end).astype("<u4")) for d, t in rows]
 
 
 def test_token_output(spark, docs, odd, none):
@@ -109,6 +139,16 @@ def test_packing(docs, odd, none):
     assert pack_documents(none).collect() == []
 
 
+def test_fill_does_not_fall_with_the_number_of_blocks(spark):
+    """Blocks of a hundredth of a task's pieces are as full as one block: none holds a band of lengths."""
+    draw = random.Random(8)
+    df = spark.createDataFrame([(i, "x " * draw.randint(0, 500)) for i in range(20_000)], "doc_id long, text string").coalesce(2)
+    for block in (1_000_000, 200):
+        pieces = pack_documents(df, window=512, block=block)
+        tokens, windows = pieces.agg(F.sum("length"), F.countDistinct("sequence_id")).first()
+        assert tokens / (512 * windows) >= 0.98, block
+
+
 def test_token_counts_by_brute_force(docs, odd, none):
     pieces = unigram_pieces()
     byte = min(pieces.values()) - 2.0
