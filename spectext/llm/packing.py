@@ -2,9 +2,10 @@
 
 Tokenising tasks cut overlong documents into full windows, which are sequences of
 their own and move no further. What is left of each document, shorter than a
-window, is dealt at random over packing tasks. Each packs blocks of pieces, long
-ones first, into the open window with the least room that still fits, found in a
-segment tree indexed by the room left.
+window, is dealt over packing tasks and ordered there by a hash, so that every
+block of a task is a fair sample of all lengths. Each block is packed for itself,
+long pieces first, into the open window with the least room that still fits, found
+in a segment tree indexed by the room left.
 
 Nulls: a null text is empty (its end id alone); a null doc_id stays null. Repeated
 rows are packed each on its own. An empty table gives no row. Other columns are
@@ -24,7 +25,7 @@ from spectext.llm.common import staged, text_or_empty
 from spectext.llm.tokens import encoder, ids_crc32
 
 WINDOW = 4096
-#: Pieces packed at once: bounds a task's memory, and is far past where padding still falls.
+#: Pieces packed at once: bounds a task's memory. Blocks are samples of one another, so more of them don't mean more padding.
 BLOCK = 200_000
 
 PIECE_SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, own_sequence long"
@@ -136,7 +137,8 @@ def pack_documents(documents: DataFrame, vocabulary: str = "word_bpe_49k.json",
             yield packed()
 
     whole = pieces.where("own_sequence is not null").select(*NAMES[:5], F.col("own_sequence").alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
-    # A piece's place among the tasks hangs on its values alone, so a task that runs again gets the same pieces.
+    # A piece's task and place hang on its values alone, so a task that runs again gets the same pieces in the same order.
+    # The order is by another hash than the dealing, and not by length: a block of like lengths would have nothing to fill its windows with.
     rest = pieces.where("own_sequence is null")
-    dealt = rest.repartition(F.xxhash64("doc_id", "start", "ids_crc32")).sortWithinPartitions("length", "doc_id", "start", "ids_crc32")
+    dealt = rest.repartition(F.xxhash64("doc_id", "start", "ids_crc32")).sortWithinPartitions(F.xxhash64(F.lit(7), "ids_crc32", "doc_id"), "doc_id", "start", "ids_crc32", "length")
     return whole.unionByName(dealt.mapInArrow(pack, RESULT_SCHEMA))
