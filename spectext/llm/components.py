@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spectext.llm.common import staged
+from spectext.llm.common import forget, staged
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -40,7 +40,8 @@ def components(edges: DataFrame, max_steps: int = 60) -> DataFrame:
     for _ in range(max_steps):
         if not mark[0]:
             break
-        now = staged(_star(_star(now, large=True), large=False), "edges")
+        before, now = now, staged(_star(_star(now, large=True), large=False), "edges")
+        forget(now.sparkSession, before.staged_at)
         last, mark = mark, _mark(now)
         if mark == last:
             break

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spectext.llm.common import staged, text_or_empty
+from spectext.llm.common import fresh_names, staged, text_or_empty
 from spectext.llm.components import components
 
 SEED = 42
@@ -101,178 +101,247 @@ def simhash_components(documents: DataFrame, words: int = 3, radius: int = 2) ->
     return docs.join(classes, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-#: Fingerprints of one text under different seeds, for near duplicates by similarity.
-SEEDS = 8
-#: Mixers of the seeds beyond the first: odd 64-bit constants, fixed values.
-MIXERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD1B54A32D192ED03, 0x8CB92BA72F3D8DD7, 0xABC98388FB8FAC03, 0x8A5CD789635D2DFF)
-#: Identifiers of candidates are broadcast up to so many (8 bytes each), joined by shuffle beyond.
-BROADCAST_IDS = 1_000_000
-
-
-def word_fingerprints(text: str, seeds: int = SEEDS) -> list[int]:
-    """A fingerprint per seed over the words that have a letter or digit, repeats included."""
+#: Blocks that a text is put in, each with a least shingle hash and a fingerprint of its own.
+BLOCKS = 6
+#: Bits of a block's fingerprint: its ball of radius 1 has 33 points.
+BLOCK_BITS = 32
+#: Least hashes of a text's shingles, each under another mixing: the blocks' keys and the sketch.
+SKETCH = 16
+#: Pairs whose sketches agree in fewer places are given up: at a similarity of 0.8 that is a chance of some 2 in a million.
+AGREE = 5
+#: Documents of one fingerprint that stand at its points themselves; beyond, its least one does, and they meet in parts of so many.
+NODE_DOCS = 4096
+#: Pairs that are compared with one copy of a document's text.
+PAIRS_A_COPY = 64
+
+
+def mixed(hashes: np.ndarray, number: int) -> np.ndarray:
+    """Another 64-bit hash of 64-bit hashes, for each number. Multipliers and shifts are fixed values of a public finaliser."""
+    h = hashes + np.uint64((number + 1) * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF)
+    h ^= h >> np.uint64(30)
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    h ^= h >> np.uint64(27)
+    h *= np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
+
+
+def word_fingerprints(text: str, blocks: int = BLOCKS) -> list[int]:
+    """A signed 32-bit fingerprint per block over the words that have a letter or digit, repeats included."""
     from collections import Counter
 
     from xxhash import xxh64_intdigest
 
-    tally = Counter(w for w in text.lower().split() if any(map(str.isalnum, w)))
+    tally = Counter(w for w in text.encode("utf-8", "surrogatepass").lower().split() if any(map(str.isalnum, w.decode("utf-8", "surrogatepass"))))
     if not tally:
-        return []
+        return [0] * blocks
     hashes = np.array([xxh64_intdigest(w, SEED) for w in tally], dtype=np.uint64)
-    weights = np.fromiter(tally.values(), dtype=np.float64)
-    out = []
-    for mixer in MIXERS[:seeds]:
-        h = hashes * np.uint64(mixer)
-        h ^= h >> np.uint64(32)
-        h *= np.uint64(0xD6E8FEB86659FD93)
-        h ^= h >> np.uint64(29)
+    weights = np.fromiter(tally.values(), dtype=np.float32)
+    out: list[int] = []
+    for number in range(-(-blocks // 2)):
         ones = np.zeros(64)
-        for at in range(0, len(h), SLICE):
-            ones += weights[at : at + SLICE] @ np.unpackbits(h[at : at + SLICE].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        out.append(int(np.packbits(2 * ones > weights.sum(), bitorder="little").view("<i8")[0]))
-    return out
+        for at in range(0, len(hashes), SLICE):
+            ones += weights[at : at + SLICE] @ np.unpackbits(mixed(hashes[at : at + SLICE], number).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        out += np.packbits(2 * ones > weights.sum(dtype=np.float64), bitorder="little").view("<i4").tolist()
+    return out[:blocks]
 
 
-#: Least hashes of a text's shingle set that are kept as its sketch.
-SKETCH = 16
+def shingle_sketch(text: str, words: int) -> tuple[int, list[int]]:
+    """(number of different shingles, the least of their hashes under each of SKETCH mixings)."""
+    held = [np.unique(h) for h in shingle_hashes(text, words)]
+    if not held:
+        return 0, []
+    hashes = held[0] if len(held) == 1 else np.unique(np.concatenate(held))
+    least = np.array([mixed(hashes, 100 + k).min() for k in range(SKETCH)], dtype=np.uint64)
+    return len(hashes), least.view(np.int64).tolist()
 
 
-def shingle_sketch(text: str, words: int) -> tuple[int, list[int]]:
-    """(number of different shingles, the least SKETCH of their hashes)."""
-    least, seen = np.zeros(0, np.uint64), set()
-    for hashes in shingle_hashes(text, words):
-        seen.update(hashes.tolist())
-        least = np.unique(np.concatenate([least, hashes]))[:SKETCH]
-    return len(seen), least.view(np.int64).tolist()
+def shingle_set(text: str, words: int) -> set[bytes]:
+    parts = text.encode("utf-8", "surrogatepass").lower().split()
+    return {b" ".join(parts[i : i + words]) for i in range(max(1, len(parts) - words + 1))} if parts else set()
+
+
+def jaccard(x: set, y: set) -> float:
+    both = len(x & y)
+    return both / (len(x) + len(y) - both) if x or y else 1.0
 
 
 def similarity(a: str, b: str, words: int = 5) -> float:
     """Jaccard similarity of the sets of word shingles."""
+    return jaccard(shingle_set(a, words), shingle_set(b, words))
+
+
+def _keyed(documents: DataFrame) -> DataFrame:
+    """key, text: the key is the doc_id where it is one document's alone.
+
+    A null or repeated doc_id gives way to a hash of it and the text, of at least 2^62, so that
+    different texts stay apart, and rows that are equal in both count as one document.
+    """
+    given = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    unclear = staged(given.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 or doc_id is null").select(F.col("doc_id").alias("unclear"), F.lit(True).alias("stand_in")), "unclear-ids")
+    if unclear.isEmpty():
+        return given.select(F.col("doc_id").alias("key"), "text")
+    joined = given.join(unclear, F.col("doc_id").eqNullSafe(F.col("unclear")), "left")
+    return joined.select(F.when(F.col("stand_in"), stand_in(F.col("doc_id"), F.col("text"))).otherwise(F.col("doc_id")).alias("key"), "text")
+
+
+def stand_in(doc_id: Column, text: Column) -> Column:
+    return F.xxhash64(doc_id, text).bitwiseAND(F.lit((1 << 63) - 1)).bitwiseOR(F.lit(1 << 62))
+
+
+#: Identifiers of candidates are broadcast up to so many (8 bytes each), joined by shuffle beyond.
+BROADCAST_IDS = 1_000_000
 
-    def shingles(text: str) -> set[bytes]:
-        parts = text.encode("utf-8", "surrogatepass").lower().split()
-        return {b" ".join(parts[i : i + words]) for i in range(max(1, len(parts) - words + 1))} if parts else set()
 
-    x, y = shingles(a), shingles(b)
-    return len(x & y) / len(x | y) if x | y else 1.0
+def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, exact: bool = False) -> DataFrame:
+    """(doc_id, component) of documents with a partner of at least that similarity; component: the least doc_id that they reach.
 
+    A text is put in several blocks, each named by the least of its shingles' hashes under another
+    mixing. Within a block every distinct fingerprint of words emits its ball of radius 1; what meets
+    at a point, or has one fingerprint, is ordered by other least hashes, and each document is tied to
+    the one before it and to the least. Ties whose counts or sketches speak against them go; each other
+    one counts only if the whole texts' shingles are as similar as is wanted.
 
-def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, seeds: int = SEEDS, radius: int = 2) -> DataFrame:
-    """(doc_id, component) of documents with a partner of at least that similarity.
+    exact: candidates are all pairs that share one of the shingle hashes that two such texts must share,
+    so that none is missed; the work grows with the square of the documents that share a shingle.
 
-    Candidates meet in the balls of any of several fingerprints. First they are tied to the least
-    member of their point and to the one before them; where that leaves a point's documents in
-    different components, all pairs across these are compared. Pairs whose sketches speak against
-    them go; each other one counts only if the whole texts' shingles are as similar as is wanted.
-    documents: doc_id unique, text.
+    Documents without words are near no others. A null or repeated doc_id is replaced, as _keyed says.
     """
-    from pyspark.sql import Window
+    given = _keyed(documents)
+    marks = staged(_marks(given, words), "marks")
+    raw = staged(_prefix_pairs(given, least, words) if exact else _ties(marks), "candidates")
+    pairs = raw if exact else staged(_promising(raw, marks, least), "candidates")
+    return components(_alike(pairs, given, least, words)).withColumnRenamed("node", "doc_id")
+
 
-    given = documents.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+def _marks(given: DataFrame, words: int) -> DataFrame:
+    """key, n (different shingles), mins (the sketch), fps (a fingerprint a block) of texts with words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [t.as_py() for t in batch.column(1)]
-            sketches = [shingle_sketch(t, words) for t in texts]
-            kinds = [pa.list_(pa.int64()), pa.int64(), pa.list_(pa.int64())]
-            values = [[word_fingerprints(t, seeds) for t in texts], [n for n, _ in sketches], [s for _, s in sketches]]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(v, k) for v, k in zip(values, kinds, strict=True))], names=["doc_id", "fps", "n", "sketch"])
-
-    marks = staged(given.mapInArrow(run, "doc_id long, fps array<long>, n long, sketch array<long>"), "word-fingerprints")
-    # Fingerprints of different seeds that are equal by chance make candidates that the texts refute.
-    prints = marks.select("doc_id", F.explode(F.array_distinct("fps")).alias("fp"))
-    nodes = staged(prints.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("docs")), "word-nodes")
-    met = staged(_meetings(nodes, radius // 2), "meetings")
-    at = Window.partitionBy("point").orderBy("rep")
-    named = met.join(nodes, "fp").select(F.col("rep").alias("a"), F.first("rep").over(at).alias("least"), F.lag("rep").over(at).alias("last"))
-    ties = named.where("last is not null").select("a", F.explode(F.array("least", "last")).alias("b"))
-    same = prints.join(nodes.where("docs > 1"), "fp").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    raw = staged(_tidy(ties.unionByName(same)), "candidates")
-    found = staged(components(_alike(raw, marks, given, least, words)), "components")
-
-    rest = staged(_across(prints, nodes, met, found, marks).join(raw, ["a", "b"], "left_anti"), "candidates")
-    more = _alike(rest, marks, given, least, words)
-    return components(found.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more)).withColumnRenamed("node", "doc_id")
+            keys, counts, mins, fps = [], [], [], []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                whole = text.as_py()
+                n, sketch = shingle_sketch(whole, words)
+                if n:
+                    keys.append(key)
+                    counts.append(n)
+                    mins.append(sketch)
+                    fps.append(word_fingerprints(whole))
+            kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int32())]
+            yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip([keys, counts, mins, fps], kinds, strict=True)], names=["key", "n", "mins", "fps"])
+
+    return given.mapInArrow(run, "key long, n long, mins array<long>, fps array<int>")
 
 
 def _tidy(pairs: DataFrame) -> DataFrame:
     return pairs.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
 
-def _meetings(nodes: DataFrame, half: int) -> DataFrame:
-    """(point, fp) of all points that lie in the balls of two or more fingerprints.
-
-    A place in the ball is shuffled for its fingerprint: a byte or two, not eight.
-    """
+def _ties(marks: DataFrame) -> DataFrame:
+    """Candidate pairs (a > b) of documents that meet in the balls of a block, some for each document of a meeting."""
     from pyspark.sql import Window
 
-    emitted = nodes.select(F.posexplode(ball("fp", half)).alias("place", "point")).select("point", F.col("place").cast("short").alias("place"))
-    counted = emitted.withColumn("n", F.count("*").over(Window.partitionBy("point"))).where("n > 1")
-    return counted.select("point", F.col("point").bitwiseXOR(F.get(masks(half), F.col("place").cast("int"))).alias("fp"))
+    # A block's name, its fingerprint, and the least hashes by which those that meet are ordered.
+    parts = [F.struct(F.get("mins", F.lit(k)).alias("x"), F.get("fps", F.lit(k)).alias("fp"), *(F.get("mins", F.lit(k + i)).alias(f"o{i}") for i in (1, 2, 3))) for k in range(BLOCKS)]
+    prints = marks.select("key", F.explode(F.array(*parts)).alias("p")).select("key", "p.*")
+    nodes = prints.groupBy("x", "fp").agg(F.min("key").alias("rep"), F.count("*").alias("docs"))
+    # Only texts that share a block's name can meet: the others emit nothing.
+    shared = prints.groupBy("x").agg(F.count("*").alias("n")).where("n > 1").select("x")
+    nodes = staged(nodes.join(shared, "x", "left_semi"), "nodes")
+    members = staged(prints.join(nodes, ["x", "fp"]), "members")
+
+    flips = F.array(F.lit(0), *(F.lit((1 << b) - (1 << 32 if b == 31 else 0)) for b in range(BLOCK_BITS)))
+    emitted = nodes.select("x", "fp", F.explode(F.transform(flips, lambda m: F.col("fp").bitwiseXOR(m.cast("int")))).alias("variant"))
+    emitted = emitted.select(F.xxhash64("x", "variant").alias("meeting"), "x", "fp")
+    # A point of a block is in the balls of at most 33 fingerprints, whatever the data.
+    met = emitted.withColumn("n", F.count("*").over(Window.partitionBy("meeting"))).where("n > 1").drop("n")
+
+    named = ["meeting", "key", "o1", "o2", "o3"]
+    standing = members.where((F.col("docs") <= NODE_DOCS) | (F.col("key") == F.col("rep")))
+    at_points = met.join(standing, ["x", "fp"]).select(*named)
+    part = F.pmod(F.xxhash64("key"), F.ceil(F.col("docs") / NODE_DOCS))
+    at_nodes = members.where("docs > 1").select(F.xxhash64("x", "fp", part).alias("meeting"), *named[1:])
+    groups = at_points.unionByName(at_nodes)
+    order = Window.partitionBy("meeting").orderBy("o1", "o2", "o3", "key")
+    whole = Window.partitionBy("meeting")
+    tied = groups.select("key", F.lag("key").over(order).alias("last"), F.min("key").over(whole).alias("first"))
+    ties = tied.select(F.col("key").alias("a"), F.explode(F.array("first", "last")).alias("b")).where("b is not null")
+    to_rep = members.where(F.col("docs") > NODE_DOCS).select(F.col("key").alias("a"), F.col("rep").alias("b"))
+    return _tidy(ties.unionByName(to_rep))
+
+
+def _prefix_pairs(given: DataFrame, least: float, words: int) -> DataFrame:
+    """All pairs that share one of their n - ceil(least n) + 1 least shingle hashes, as any two of that similarity do."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, found = [], []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                held = [np.unique(h) for h in shingle_hashes(text.as_py(), words)]
+                if held:
+                    hashes = np.unique(np.concatenate(held))
+                    some = hashes[: len(hashes) - int(np.ceil(least * len(hashes) - 1e-9)) + 1].view(np.int64)
+                    keys += [key] * len(some)
+                    found.append(some)
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(np.concatenate(found) if found else [], pa.int64())], names=["key", "shingle"])
+
+    marked = staged(given.mapInArrow(run, "key long, shingle long"), "prefixes")
+    both = marked.withColumnRenamed("key", "a").join(marked.withColumnRenamed("key", "b"), "shingle")
+    return both.where("a > b").select("a", "b").distinct()
 
-def _across(prints: DataFrame, nodes: DataFrame, met: DataFrame, found: DataFrame, marks: DataFrame) -> DataFrame:
-    """Pairs of documents that share a point, but no component: all that have a value of their sketches in common.
 
-    Points whose documents are in one component need nothing. Of the others, fingerprints are paired
-    (a point has as many as a ball has points at most), and then their documents. Documents of one
-    fingerprint's main component meet only those of others, so that a large group of copies isn't paired with itself.
+def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:
+    """Pairs that can be as similar as is wanted: their shingle counts allow it, and their sketches agree in AGREE places."""
+    for side in "ab":
+        pairs = pairs.join(marks.select(F.col("key").alias(side), F.col("n").alias(f"n_{side}"), F.col("mins").alias(f"mins_{side}")), side)
+    alike = F.size(F.filter(F.zip_with("mins_a", "mins_b", lambda x, y: x == y), lambda same: same))
+    return pairs.where((F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")) & (alike >= AGREE)).select("a", "b")
+
+
+def _alike(pairs: DataFrame, given: DataFrame, least: float, words: int) -> DataFrame:
+    """The pairs (a, b) whose whole texts are as similar as is wanted.
+
+    a has a bounded number of ties, so its text goes with each. b may be the least of very many: its
+    text is copied once for every PAIRS_A_COPY of them, and those are dealt over the copies.
     """
-    classes = found.select(F.col("node").alias("doc_id"), F.col("component"))
-    labels = staged(prints.join(classes, "doc_id", "left").select("doc_id", "fp", F.coalesce("component", "doc_id").alias("label")), "labels")
-    main = labels.groupBy("fp", "label").agg(F.count("*").alias("n")).groupBy("fp").agg(F.max_by("label", F.struct("n", "label")).alias("main"), F.min("label").alias("lo"), F.max("label").alias("hi"))
-    kinds = staged(nodes.join(main, "fp"), "word-nodes")
-    groups = met.unionByName(nodes.where("docs > 1").select(F.col("fp").alias("point"), "fp")).distinct()
-    members = staged(groups.join(kinds, "fp"), "members")
-    open_points = members.groupBy("point").agg(F.min("lo").alias("l"), F.max("hi").alias("h")).where("l <> h").select("point")
-    left = staged(members.join(open_points, "point", "left_semi"), "members")
-    x, y = ([F.col(c).alias(f"{c}_{side}") for c in ("fp", "rep", "docs", "main", "lo", "hi")] for side in "xy")
-    pairs = left.select("point", *x).join(left.select("point", *y), "point").where("fp_x <= fp_y and least(lo_x, lo_y) <> greatest(hi_x, hi_y)").drop("point").distinct()
-    pairs = staged(pairs, "node-pairs")
-    single = pairs.where("docs_x = 1 and docs_y = 1").select(F.col("rep_x").alias("a"), F.col("rep_y").alias("b"))
-
-    several = pairs.where("docs_x > 1 or docs_y > 1").select("fp_x", "fp_y", "main_x", "main_y")
-    # Each pair both ways: what isn't of x's main component meets all of y; what is meets y where the main ones differ.
-    ways = several.unionByName(several.select(F.col("fp_y").alias("fp_x"), F.col("fp_x").alias("fp_y"), F.col("main_y").alias("main_x"), F.col("main_x").alias("main_y"))).distinct()
-    wanted = ways.select(F.col("fp_x").alias("fp")).distinct()
-    texts = staged(labels.join(wanted, "fp", "left_semi").join(marks.select("doc_id", F.explode("sketch").alias("value")), "doc_id"), "sketches")
-    a = ways.join(texts.withColumnRenamed("fp", "fp_x"), "fp_x").where("label <> main_x or main_x <> main_y").select("fp_y", "value", F.col("doc_id").alias("a"), F.col("label").alias("label_a"))
-    b = texts.select(F.col("fp").alias("fp_y"), "value", F.col("doc_id").alias("b"), F.col("label").alias("label_b"))
-    return _tidy(single.unionByName(a.join(b, ["fp_y", "value"]).where("label_a <> label_b").select("a", "b")))
-
-
-def _alike(raw: DataFrame, marks: DataFrame, given: DataFrame, least: float, words: int) -> DataFrame:
-    """The pairs (a, b) whose whole texts are as similar as is wanted."""
-    pairs = staged(_promising(raw, marks, least), "candidates")
-    ids = staged(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "candidate-ids")
+    copies = F.ceil(F.count("*") / PAIRS_A_COPY).cast("int")
+    wanted = staged(pairs.groupBy("b").agg(copies.alias("copies")), "partners")
+    ids = staged(pairs.select("a").union(wanted.select("b")).distinct().withColumnRenamed("a", "key"), "candidate-ids")
     few = ids.count() <= BROADCAST_IDS
-    texts = given.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-    both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+    texts = given.join(F.broadcast(ids) if few else ids, "key", "left_semi").dropDuplicates(["key"])
+    texts = staged(texts, "candidate-texts")
+    dealt = pairs.join(wanted, "b").select("a", "b", F.pmod(F.xxhash64("a"), F.col("copies")).cast("int").alias("copy"))
+    left = dealt.join(texts.withColumnRenamed("key", "a"), "a").select("b", "copy", "a", "text")
+    right = wanted.join(texts.withColumnRenamed("key", "b"), "b")
+    right = right.select("b", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("copy"), F.lit(None).cast("long").alias("a"), "text")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A copy of b's text comes first, then its partners."""
+        last: set[bytes] = set()
         for batch in batches:
-            alike = [similarity(x.as_py(), y.as_py(), words) >= least for x, y in zip(batch.column(2), batch.column(3), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(alike, pa.bool_()))
+            out: list[tuple[int, int]] = []
+            for b, a, text in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
+                found = shingle_set(text.as_py(), words)
+                if a is None:
+                    last = found
+                elif jaccard(found, last) >= least:
+                    out.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
-    return both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long")
+    together = left.unionByName(right).repartition("b", "copy").sortWithinPartitions("b", "copy", F.col("a").asc_nulls_first())
+    return together.mapInArrow(verify, "a long, b long")
 
 
-def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:
-    """Pairs that can be as similar as is wanted: their shingle counts allow it, and their sketches overlap by half of what it takes.
+def without_near_duplicates(documents: DataFrame) -> DataFrame:
+    """documents with one row of each group of near duplicates, the least doc_id's; same columns.
 
-    The counts rule out only what is certain. At the wanted similarity a sketch of 16 overlaps by
-    some 14; that it should be under 40 % of the smaller one is a chance of some 1 in 100,000.
+    Nulls and ties: a null text is empty and near no other; rows with a null or repeated doc_id are told
+    apart by their texts and rank behind all others; rows equal in doc_id and text stay or go together.
+    An empty table gives none. Other columns may have any names.
     """
-    for side in "ab":
-        pairs = pairs.join(marks.select(F.col("doc_id").alias(side), F.col("n").alias(f"n_{side}")), side)
-    pairs = pairs.where(F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")).drop("n_a", "n_b")
-    for side in "ab":
-        pairs = pairs.join(marks.select(F.col("doc_id").alias(side), F.col("sketch").alias(f"sketch_{side}")), side)
-    overlap = F.size(F.array_intersect("sketch_a", "sketch_b"))
-    return pairs.where(overlap >= 0.4 * F.least(F.size("sketch_a"), F.size("sketch_b"))).select("a", "b")
-
-
-def without_near_duplicates(documents: DataFrame) -> DataFrame:
-    """documents with one row of each group of near duplicates, the least doc_id's; same columns."""
-    gone = near_duplicates(documents).where("doc_id <> component").select(F.col("doc_id").alias("_gone"))
-    return documents.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    (name,) = fresh_names(documents, "gone")
+    gone = staged(near_duplicates(documents).where("doc_id <> component").select(F.col("doc_id").alias(name)), "gone")
+    doc_id = F.col("doc_id").cast("long")
+    left = documents.join(gone, doc_id == F.col(name), "left_anti")
+    replaced = gone.where(F.col(name) >= 1 << 62)
+    return left if replaced.isEmpty() else left.join(replaced, stand_in(doc_id, text_or_empty()) == F.col(name), "left_anti")

@@ -7,9 +7,10 @@ import re
 import xxhash
 from pyspark.sql import functions as F
 
+from spectext.llm import simhash
 from spectext.llm.components import components
-from spectext.llm.exact_dedup import StreamingExactDedup, exact_dedup
-from spectext.llm.simhash import fingerprint, near_duplicates, similarity, simhash_components, word_fingerprints
+from spectext.llm.exact_dedup import StreamingExactDedup, distinct_documents, exact_dedup
+from spectext.llm.simhash import fingerprint, near_duplicates, similarity, simhash_components, without_near_duplicates, word_fingerprints
 
 
 def test_exact_dedup_by_brute_force(spark, docs, odd, none):
@@ -110,7 +111,7 @@ def test_near_duplicates_that_fail_their_representative(spark):
     shuffled = draw.sample(words, len(words))
     copy = [*words[:150], words[151], words[150], *words[152:]]
     rows = [(1, " ".join(shuffled)), (2, " ".join(words)), (3, " ".join(copy)), (4, " ".join(draw.sample(words, len(words))))]
-    assert len({tuple(word_fingerprints(t)) for _, t in rows}) == 1
+    assert len({tuple(word_fingerprints(t)) for _, t in rows}) == 1 and rows[1][1] != rows[2][1]
     assert similarity(rows[1][1], rows[2][1]) >= 0.8 > max(similarity(rows[0][1], rows[k][1]) for k in (1, 2, 3))
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == {(2, 2), (3, 2)}
@@ -130,4 +131,55 @@ def test_near_duplicate_recall_just_above_the_bound(spark):
             rows += [(2 * pairs, " ".join(words)), (2 * pairs + 1, " ".join(edited))]
             pairs += 1
     got = {(r["doc_id"], r["component"]) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert sum((2 * k + 1, 2 * k) in got for k in range(pairs)) >= 0.92 * pairs
+    assert sum((2 * k + 1, 2 * k) in got for k in range(pairs)) >= 0.97 * pairs
+
+
+def test_near_duplicate_recall_on_tables(spark):
+    """Against the exact way, which shares no candidate step: nearly all classes, and no false one."""
+    for sf, least in (("0.01", 1.0), ("0.1", 0.97)):
+        docs = distinct_documents(spark.read.parquet(f"/root/testdata/sf{sf}/documents.parquet"))
+        want = {(r["doc_id"], r["component"]) for r in near_duplicates(docs, exact=True).collect()}
+        got = {(r["doc_id"], r["component"]) for r in near_duplicates(docs).collect()}
+        assert want and got <= want and len(got & want) >= least * len(want), sf
+
+
+def test_exact_way_by_brute_force(spark):
+    draw = random.Random(6)
+    words = [f"w{i}" for i in range(12)]
+    rows = [(i, " ".join(draw.choice(words) if draw.random() < 0.03 else words[k % 12] for k in range(draw.randint(0, 40)))) for i in range(60)]
+    parent = list(range(60))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    linked = set()
+    for i, a in rows:
+        for j, b in rows[:i]:
+            if a.split() and b.split() and similarity(a, b) >= 0.8:
+                linked |= {i, j}
+                x, y = find(i), find(j)
+                parent[max(x, y)] = min(x, y)
+    got = {r["doc_id"]: r["component"] for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), exact=True).collect()}
+    assert linked and got == {i: find(i) for i in linked}
+
+
+def test_large_groups_in_parts(spark, monkeypatch):
+    """A fingerprint of more documents than stand at its points: they meet in parts, and each with the least one."""
+    monkeypatch.setattr(simhash, "NODE_DOCS", 4)
+    monkeypatch.setattr(simhash, "PAIRS_A_COPY", 3)
+    words = [f"w{i}" for i in range(300)]
+    rows = [(i, " ".join([*words[: 2 * i], words[2 * i + 1], words[2 * i], *words[2 * i + 2 :]])) for i in range(60)]
+    df = spark.createDataFrame([*rows, (100, "something else altogether here")], "doc_id long, text string")
+    assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == {(i, 0) for i in range(60)}
+
+
+def test_repeated_and_null_ids_lose_no_text(spark):
+    """Different texts under one doc_id, of which one has a near copy; nulls; clashing columns."""
+    words = [f"w{i}" for i in range(80)]
+    text, near, other = " ".join(words), " ".join([*words[:40], "new", *words[41:]]), " ".join(f"v{i}" for i in range(80))
+    rows = [(1, text, "a"), (5, near, "b"), (5, other, "c"), (None, near + " end", "d"), (None, None, "e"), (7, "", "f"), (8, "", "g")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, gone string")
+    assert sorted(r["gone"] for r in without_near_duplicates(df).collect()) == ["a", "c", "e", "f", "g"]
+    assert without_near_duplicates(df).columns == df.columns
