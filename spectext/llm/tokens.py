@@ -17,8 +17,8 @@ from functools import lru_cache
 
 import numpy as np
 
-#: Words that one Python worker remembers; it starts anew beyond, with equal results.
-CACHE_WORDS = 2_000_000
+#: Words after which a Python worker's cache becomes the older one, in which words not met since are forgotten at the next change.
+CACHE_WORDS = 600_000
 
 #: Runs of Latin letters, of ASCII punctuation but the apostrophe, and single line feeds between such.
 _LETTERS = "[A-Za-z\u00aa\u00b5\u00ba\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u023f]"
@@ -65,6 +65,7 @@ class WordEncoder(dict):
             raise ValueError("ids don't fit 16 bits")
         self.model = self.tokenizer.model
         self.spaced = spaced
+        self.older: dict[str, bytes] = {}
         self.runs: dict[tuple[str, bool], bytes] = {}
 
     def whole(self, text: str) -> bytes:
@@ -76,6 +77,10 @@ class WordEncoder(dict):
         return array("H", [t.id for t in self.model.tokenize(_BYTE_LETTERS[32] + word if space else word)]).tobytes()
 
     def __missing__(self, word: str) -> bytes:
+        found = self.older.get(word)
+        if found is not None:
+            self[word] = found
+            return found
         if _simple(word):
             if self.spaced:
                 found = self._model_ids(word, True)
@@ -115,7 +120,8 @@ class WordEncoder(dict):
         first, *words = text.split(" ")
         if not words or not first or first[-1].isspace() or any(map(text.__contains__, self.added)):
             return self.whole(text)
-        if len(self) + len(self.runs) > CACHE_WORDS:
+        if len(self) > CACHE_WORDS:
+            self.older = dict(self)
             self.clear()
             self.runs.clear()
         try:
