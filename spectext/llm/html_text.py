@@ -1,17 +1,19 @@
 """Operator 4: main text of pages, with the templates of each site removed.
 
-A page's main part is its article or main element, or what stands for one; menus,
-forms, notices, comments and the like go by element, role and name. Inside the main
-part each element's subtree is hashed; Spark counts, per host, on how many different
-main parts each hash occurs, and subtrees that recur on many of them are site template
-and deleted. Copies of one article count once, so a text that was published many
-times isn't taken for a template.
+Every element's subtree is hashed: its tag, names and whole content. Spark counts, per
+host, on how many pages with different main parts each hash occurs, and subtrees that
+recur on many of them are site template and deleted from the whole page. In what is left
+the main part is the article or main element, or what stands for one; where too few pages
+of a host are known for its templates to show, menus, forms, notices, comments and the
+like still go by element, role and name. Copies of one article count once, so a text that
+was published many times isn't taken for a template.
 
 Counts are sums over (host, hash), partly made before the shuffle. A host's templates
-are few, whatever its pages: each is on a fixed share of its main parts or more.
+are few, whatever its pages: each is on a fixed share of its main parts or more. The time
+of a page is linear in its length, whatever its markup.
 
-Nulls: a null html gives an empty text; a null url has an empty host. Repeated rows each
-give a row; an empty table none. Other columns are ignored.
+Nulls: a null html gives an empty text; a null url has an empty host; a null page_id stays.
+Repeated rows each give a row; an empty table none. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -19,6 +21,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -40,7 +43,7 @@ def _pages(pages: DataFrame) -> DataFrame:
 
 
 def subtrees(pages: DataFrame) -> DataFrame:
-    """host, part (hash of the main part), marked, hashes (of the distinct subtrees in it)."""
+    """host, part (hash of the main part's text), marked, hashes (of the page's distinct subtrees, but for those around the main part)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -48,10 +51,14 @@ def subtrees(pages: DataFrame) -> DataFrame:
             for source in batch.column(1):
                 page = Page(source.as_py())
                 dropped, root, marked = page.analysed()
-                all_hashes, inside = page.subtree_hashes(dropped), page.within(root)
-                parts.append(all_hashes[root])
+                found = page.subtree_hashes()
+                around, up = {0}, root
+                while up > 0:
+                    around.add(up)
+                    up = page.parent[up]
+                parts.append(xxhash.xxh64_intdigest(page.text(root, dropped).encode("utf-8", "surrogatepass")) - (1 << 63))
                 marks.append(marked)
-                hashes.append(sorted({h for i, h in enumerate(all_hashes) if h and i != root and inside[i] and page.tag[i] not in ("html", "body")}))
+                hashes.append(sorted({h for i, h in enumerate(found) if h and i not in around and page.tag[i] not in ("html", "body")}))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(parts, pa.int64()), pa.array(marks, pa.bool_()), pa.array(hashes, pa.list_(pa.int64()))], names=["host", "part", "marked", "hashes"])
 
     return _pages(pages).select("host", "html").mapInArrow(run, "host string, part long, marked boolean, hashes array<long>")
@@ -77,11 +84,7 @@ def main_text(pages: DataFrame) -> DataFrame:
             texts = []
             for source, gone in zip(batch.column(2), batch.column(3).to_pylist(), strict=True):
                 page = Page(source.as_py())
-                dropped, root, _ = page.analysed()
-                if gone:
-                    hashes, gone = page.subtree_hashes(dropped), set(gone)
-                    for i in range(root + 1, len(dropped)):
-                        dropped[i] = dropped[i] or dropped[page.parent[i]] or hashes[i] in gone
+                dropped, root, _ = page.analysed(page.recurring(page.subtree_hashes(), set(gone)) if gone else None)
                 texts.append(page.text(root, dropped))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+from functools import lru_cache
 
 import xxhash
 
@@ -34,9 +35,12 @@ DROPPED_WORDS = frozenset(
     "comment comments commentlist disqus respond replies reply discussion responses "
     "related recommended recommendations trending share sharing social sharebar skip skiplink search searchbox form".split()
 )
+UNSEEN = frozenset("script style template noscript head".split())
 CONTENT_WORDS = frozenset("article articlebody post postbody postcontent entry entrycontent content maincontent story storybody main".split())
 
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*'|[\"'])*?)(/?)>|<[!?][^>]*>", re.S)
+#: A tag, comment or declaration. Quotes count only behind an equals sign, as the standard has it, and nothing is
+#: tried twice: searched up to the last ">" of a page, every tag that begins also ends, so the time is linear.
+_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>\"'=/]++|=\s*+(?:\"[^\"]*+\"|'[^']*+')?+|[\"']|/(?!>))*+)(/?)>|<[!?][^>]*+>", re.S)
 _ATTRIBUTE = re.compile(r"(class|id|role|hidden|aria-hidden|style|itemprop)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?(?=\s|$)", re.I)
 _WORDS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|[0-9]+")
 _HIDDEN_STYLE = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
@@ -48,6 +52,11 @@ def _attributes(raw: str) -> dict[str, str]:
     return {m[1].lower(): entities.unescape(m[2] or m[3] or m[4] or "") for m in _ATTRIBUTE.finditer(raw)}
 
 
+@lru_cache
+def _raw_end(tag: str) -> re.Pattern:
+    return re.compile(rf"</{re.escape(tag)}(?=[\s/>])[^>]*+>", re.I)
+
+
 def name_words(attributes: dict[str, str]) -> set[str]:
     return {w.lower() for key in ("class", "id") for w in _WORDS.findall(attributes.get(key, ""))}
 
@@ -87,10 +96,12 @@ class Page:
 
     def _parse(self, source: str) -> None:
         stack, runs, at = [0], self.runs, 0
-        tags = self.tag
-        position, end = 0, len(source)
-        while position < end:
-            m = _TAG.search(source, position)
+        # Where in the stack each tag, and any block, is open.
+        self.depths: dict[str, list[int]] = {}
+        self.blocks: list[int] = []
+        position, end, last = 0, len(source), source.rfind(">") + 1
+        while position < last:
+            m = _TAG.search(source, position, last)
             if m is None:
                 break
             if m.start() > at:
@@ -98,6 +109,9 @@ class Page:
             at = position = m.end()
             tag = (m[2] or "").lower()
             if not tag:
+                if m[0].startswith("<!--") and not m[0].endswith("-->"):
+                    at = end  # a comment that never ends takes the rest
+                    break
                 continue
             if m[1]:
                 self._close(stack, tag)
@@ -115,42 +129,51 @@ class Page:
             if tag in VOID or (m[4] and tag not in BLOCK and tag not in RAW):
                 continue
             if tag in RAW:
-                close = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(source, at)
+                close = _raw_end(tag).search(source, at)
                 stop, after = (close.start(), close.end()) if close else (end, end)
                 if stop > at:
                     runs.append((node, source[at:stop]))
                 at = position = after
                 continue
+            self.depths.setdefault(tag, []).append(len(stack))
+            if tag in BLOCK:
+                self.blocks.append(len(stack))
             stack.append(node)
         if at < end:
             runs.append((stack[-1], source[at:]))
 
+    def _depth(self, tags: tuple[str, ...]) -> int:
+        """Where in the stack the innermost open element of these tags is; 0 if none is open."""
+        return max((d[-1] for t in tags if (d := self.depths.get(t))), default=0)
+
+    def _cut(self, stack: list[int], depth: int) -> None:
+        """Close what is open from this depth on."""
+        while len(stack) > depth:
+            tag = self.tag[stack.pop()]
+            self.depths[tag].pop()
+            if tag in BLOCK:
+                self.blocks.pop()
+
     def _imply(self, stack: list[int], closed: tuple[str, ...], scope: tuple[str, ...]) -> None:
-        for depth in range(len(stack) - 1, 0, -1):
-            tag = self.tag[stack[depth]]
-            if tag in closed:
-                self.runs.append((stack[depth], None))
-                del stack[depth:]
-                return
-            if tag in scope:
-                return
+        depth = self._depth(closed)
+        if depth > self._depth(scope):
+            self.runs.append((stack[depth], None))
+            self._cut(stack, depth)
 
     def _close(self, stack: list[int], tag: str) -> None:
-        for depth in range(len(stack) - 1, 0, -1):
-            here = self.tag[stack[depth]]
-            if here == tag:
-                if tag in BLOCK:
-                    self.runs.append((stack[depth], None))
-                del stack[depth:]
-                return
-            if tag not in BLOCK and here in BLOCK:
-                return  # an inline end tag doesn't close the block around it
-        if tag == "p":
+        depth = self._depth((tag,))
+        # An inline end tag doesn't close the block around it.
+        if depth and (tag in BLOCK or not self.blocks or self.blocks[-1] < depth):
+            if tag in BLOCK:
+                self.runs.append((stack[depth], None))
+            self._cut(stack, depth)
+        elif tag == "p":
             self.runs.append((stack[-1], None))
 
-    def analysed(self) -> tuple[list[bool], int, bool]:
-        """(dropped by element, the root of the main text, whether the page marks it)."""
+    def analysed(self, gone: list[bool] | None = None) -> tuple[list[bool], int, bool]:
+        """(dropped by element, the root of the main text, whether the page marks it), of what isn't gone already."""
         n = len(self.tag)
+        gone = gone or [False] * n
         headings = [False] * n
         for i in range(n - 1, 0, -1):
             if self.tag[i] in ("h1", "h2") or headings[i]:
@@ -164,7 +187,7 @@ class Page:
             drop = self.own[i] == "drop"
             if self.tag[i] == "header":  # a page's header goes, an article's with its heading stays
                 drop = drop or not (inside[up] and headings[i])
-            dropped[i] = dropped[up] or drop
+            dropped[i] = dropped[up] or drop or gone[i]
         size = [0] * n
         for i, text in self.runs:
             if text is not None and not dropped[i]:
@@ -178,29 +201,34 @@ class Page:
                 return dropped, max(found, key=lambda i: (total[i], -i)), True
         return dropped, 0, False
 
-    def subtree_hashes(self, dropped: list[bool]) -> list[int]:
-        """A signed 64-bit hash for each element's tag, names and whole content; 0 where it has no text."""
+    def subtree_hashes(self) -> list[int]:
+        """A signed 64-bit hash for each element's tag, names and whole content, scripts and styles aside; 0 where it has no text."""
         n = len(self.tag)
         inside: list[list[bytes]] = [[] for _ in range(n)]
         has = [False] * n
-        order: list[list[tuple[int, bytes]]] = [[] for _ in range(n)]
-        for k, (i, text) in enumerate(self.runs):
-            if text and not dropped[i]:
+        for i, text in self.runs:
+            if text and self.tag[i] not in UNSEEN:
                 words = " ".join(text.split())
                 if words:
                     has[i] = True
-                    order[i].append((k, words.encode("utf-8", "surrogatepass")))
+                    inside[i].append(words.encode("utf-8", "surrogatepass"))
         out = [0] * n
         for i in range(n - 1, -1, -1):  # children have larger numbers
-            inside[i] = [t for _, t in order[i]] + inside[i][::-1]
             if has[i]:
-                digest = xxhash.xxh64_digest(b"\0".join([self.tag[i].encode(), self.names[i].encode("utf-8", "surrogatepass"), *inside[i]]))
+                digest = xxhash.xxh64_digest(b"\0".join([self.tag[i].encode("utf-8", "surrogatepass"), self.names[i].encode("utf-8", "surrogatepass"), *inside[i]]))
                 out[i] = int.from_bytes(digest, "little", signed=True) or 1
                 if i:
                     has[self.parent[i]] = True
                     inside[self.parent[i]].append(digest)
         return out
 
+    def recurring(self, hashes: list[int], templates: set[int]) -> list[bool]:
+        """Elements that are a template's, or inside one."""
+        out = [False] * len(self.tag)
+        for i in range(1, len(out)):
+            out[i] = out[self.parent[i]] or hashes[i] in templates
+        return out
+
     def within(self, root: int) -> list[bool]:
         out = [False] * len(self.tag)
         out[root] = True
