@@ -1,11 +1,14 @@
 """Operator 3: URL verdicts from rules, else from a tree of path templates per host.
 
 DataFrame functions only. A path's segments are first made lexical templates (numbers,
-identifiers). Then each node of a host's tree, a prefix of segments, looks at its
-branches: one that is too rare to stand alone, or whose labels don't differ from its
-siblings' by a two-proportion test, is merged into the wildcard branch. Templates that
-result pool the labels of all their URLs, and one is rejected where its purity, the
-share of bad labels smoothed towards the host's and the whole table's, reaches a bound.
+identifiers). Then the tree of each host is walked from its root down, all hosts level by
+level at once. A node looks at its branches: one that is too rare to stand alone, or whose
+labels don't differ from its siblings' by a two-proportion test, is merged into the node's
+wildcard branch. What was merged is one branch from there on: its subtrees are pooled, and
+the next level is judged on the pooled counts. A branch without labels says nothing against
+its siblings and is merged. Templates that result pool the labels of all their URLs, and one
+is rejected where its purity, the share of bad labels smoothed towards the host's and the
+whole table's, reaches a bound.
 
 All statistics are sums over (host, lexical path), pre-aggregated before each shuffle,
 so a host with a third of all pages is a few rows. A rule fits its host and subdomains
@@ -21,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spectext.llm.common import staged
+from spectext.llm.common import forget, staged
 
 #: (host and path, verdict); fixed by the contract.
 RULES = (("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow"))
@@ -32,6 +35,8 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 BRANCH_ROWS, BRANCH_SHARE = 20, 0.02
 #: Standard deviations by which a branch's labels must differ from its siblings'.
 BRANCH_Z = 2.6
+#: Levels that are judged one by one; what lies deeper is one segment, spelled as it is.
+TREE_LEVELS = 12
 #: Labels that the host's rate, and for a host the table's rate, weigh in smoothing.
 PRIOR_LABELS = 5.0
 #: Smoothed purity of bad labels from which a template is rejected.
@@ -64,16 +69,16 @@ def lexical(path: Column) -> Column:
         plain = F.regexp_replace(s, "[0-9]+", "{n}")
         return F.when(F.rlike(s, F.lit("^(?=.*[0-9])[0-9a-fA-F-]{12,}$")), F.lit("{id}")).otherwise(plain)
 
-    return F.transform(F.filter(F.split(path, "/"), lambda s: s != ""), segment)
+    parts = F.transform(F.filter(F.split(path, "/"), lambda s: s != ""), segment)
+    deep = F.concat(F.slice(parts, 1, TREE_LEVELS - 1), F.array(F.array_join(F.slice(parts, TREE_LEVELS, 1 << 30), "/")))
+    return F.when(F.size(parts) > TREE_LEVELS, deep).otherwise(parts)
 
 
-def template_verdicts(urls: DataFrame) -> DataFrame:
-    """host, lex -> template, its labels and smoothed purity. urls: host, lex (array), bad (1, 0 or null)."""
-    paths = staged(urls.groupBy("host", "lex").agg(F.count("*").alias("n"), F.count("bad").alias("k"), F.coalesce(F.sum("bad"), F.lit(0)).alias("b")), "url-paths")
-    levels = paths.select("host", "lex", "n", "k", "b", F.posexplode(F.col("lex")).alias("at", "segment"))
-    levels = levels.withColumn("prefix", F.concat_ws("/", F.slice("lex", F.lit(1), F.col("at"))))
-    branch = levels.groupBy("host", "prefix", "at", "segment").agg(*(F.sum(c).alias(c) for c in "nkb"))
-    node = branch.groupBy("host", "prefix", "at").agg(*(F.sum(c).alias(f"node_{c}") for c in "nkb"))
+def merged_level(paths: DataFrame, level: int) -> DataFrame:
+    """paths with template carried on by the name of the level's segment. paths: host, lex, n, k, b, template."""
+    here = paths.where(F.size("lex") >= level).withColumn("segment", F.element_at("lex", F.lit(level)))
+    branch = here.groupBy("host", "template", "segment").agg(*(F.sum(c).alias(c) for c in "nkb"))
+    node = branch.groupBy("host", "template").agg(*(F.sum(c).alias(f"node_{c}") for c in "nkb"))
     other_k, other_b = F.col("node_k") - F.col("k"), F.col("node_b") - F.col("b")
     pooled = (F.col("node_b") + 1) / (F.col("node_k") + 2)
     spread = F.sqrt(pooled * (1 - pooled) * (1 / F.col("k") + 1 / other_k))
@@ -81,11 +86,20 @@ def template_verdicts(urls: DataFrame) -> DataFrame:
     alone = (F.col("n") >= BRANCH_ROWS) & (F.col("n") >= BRANCH_SHARE * F.col("node_n")) & (z >= BRANCH_Z)
     # A node with one branch has nothing to merge it with.
     alone = alone | (F.col("n") == F.col("node_n"))
-    named = branch.join(node, ["host", "prefix", "at"]).select("host", "prefix", "at", "segment", F.when(alone, F.col("segment")).otherwise("*").alias("name"))
-    spelled = levels.join(named, ["host", "prefix", "at", "segment"]).groupBy("host", "lex").agg(F.array_sort(F.collect_list(F.struct("at", "name"))).alias("names"))
-    template = F.concat(F.lit("/"), F.concat_ws("/", F.col("names.name")))
-    spelled = paths.join(spelled, ["host", "lex"], "left").select("host", "lex", "n", "k", "b", F.coalesce(F.when(F.size("lex") > 0, template), F.lit("/")).alias("template"))
-    pools = staged(spelled, "url-templates")
+    named = branch.join(node, ["host", "template"]).select("host", "template", "segment", F.when(alone, F.col("segment")).otherwise("*").alias("name"))
+    done = paths.where(F.size("lex") < level)
+    longer = F.concat("template", F.when(F.col("template") == "/", "").otherwise("/"), "name")
+    carried = here.join(named, ["host", "template", "segment"]).select("host", "lex", "n", "k", "b", longer.alias("template"))
+    return done.unionByName(carried)
+
+
+def template_verdicts(urls: DataFrame) -> DataFrame:
+    """host, lex -> template, its labels and smoothed purity. urls: host, lex (array), bad (1, 0 or null)."""
+    counted = urls.groupBy("host", "lex").agg(F.count("*").alias("n"), F.count("bad").alias("k"), F.coalesce(F.sum("bad"), F.lit(0)).alias("b"))
+    pools = staged(counted.withColumn("template", F.lit("/")), "url-paths")
+    for level in range(1, (pools.agg(F.max(F.size("lex"))).first()[0] or 0) + 1):
+        before, pools = pools, staged(merged_level(pools, level), "url-paths")
+        forget(pools.sparkSession, before.staged_at)
 
     whole = pools.agg(F.sum("k").alias("all_k"), F.sum("b").alias("all_b"))
     hosts = pools.groupBy("host").agg(F.sum("k").alias("host_k"), F.sum("b").alias("host_b"))
