@@ -9,7 +9,8 @@ cell's probability. Only cells are raked, however large the table or a source is
 Nulls: null sources, languages and topics are values of their own; a null text has 0
 tokens; a null doc_id is hashed as such. Repeated rows share one draw. An empty table
 gives no row. Where targets can't all be met (a wanted value without tokens), they are
-met as far as the data go. Other columns are ignored.
+met as far as the data go, and the result says how far off the worst marginal is.
+Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from spectext.llm.common import staged, text_or_empty
+from spectext.llm.common import forget, fresh_names, staged, text_or_empty
 
 DIMENSIONS = ("source", "lang", "topic")
 #: Targets where none are given: observed shares to this power, so that small ones gain.
@@ -67,22 +68,30 @@ def with_targets(cells: DataFrame, targets: dict[str, dict[str, float]] | None)
     return cells
 
 
+def marginal_error(cells: DataFrame) -> float:
+    """The largest difference of a marginal's share from its target, over all dimensions."""
+    off = 0.0
+    for dimension in DIMENSIONS:
+        sums = cells.groupBy(dimension).agg(F.sum("w").alias("w"), F.first(f"target_{dimension}").alias("t"))
+        off = max(off, sums.agg(F.max(F.abs(F.col("w") - F.col("t")))).first()[0] or 0.0)
+    return off
+
+
 def rake(cells: DataFrame) -> DataFrame:
-    """cells with w: token mass that meets the targets' marginals. cells: tokens and target_*."""
-    now = staged(cells.withColumn("w", F.col("tokens").cast("double")), "cells")
-    for step in range(0, ROUNDS, 4):
+    """cells with w: token mass that meets the targets' marginals, and marginal_error, what is left to the worst. cells: tokens and target_*."""
+    now, off = staged(cells.withColumn("w", F.col("tokens").cast("double")), "cells"), 0.0
+    for _ in range(0, ROUNDS, 4):
+        before = now
         for _ in range(4):
             for dimension in DIMENSIONS:
                 held = F.sum("w").over(Window.partitionBy(dimension))
                 now = now.withColumn("w", F.when(held > 0, F.col("w") * F.col(f"target_{dimension}") / held).otherwise(0.0))
         now = staged(now, "cells")
-        off = 0.0
-        for dimension in DIMENSIONS:
-            sums = now.groupBy(dimension).agg(F.sum("w").alias("w"), F.first(f"target_{dimension}").alias("t"))
-            off = max(off, sums.agg(F.max(F.abs(F.col("w") - F.col("t")))).first()[0] or 0.0)
+        forget(now.sparkSession, before.staged_at)
+        off = marginal_error(now)
         if off < TOLERANCE:
             break
-    return now
+    return now.withColumn("marginal_error", F.lit(off))
 
 
 def calibrate(raked: DataFrame, budget: float) -> DataFrame:
@@ -103,22 +112,45 @@ def calibrate(raked: DataFrame, budget: float) -> DataFrame:
     return rated.withColumn("probability", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.col("rate") * scale)).otherwise(1.0)).drop("rate")
 
 
-def mix(documents: DataFrame, targets: dict[str, dict[str, float]] | None = None, budget: float = BUDGET, topic: Column | None = None) -> DataFrame:
-    """One row per document: its cell, tokens, the cell's share of the mix, probability, kept."""
-    rows = staged(document_rows(documents, topic), "mix-rows")
+def rated_cells(rows: DataFrame, targets: dict[str, dict[str, float]] | None, budget: float) -> DataFrame:
+    """Each cell of rows with its weight, inclusion probability and the raking's marginal_error; names end in an underscore."""
     cells = staged(rows.groupBy(*DIMENSIONS).agg(F.sum("tokens").alias("tokens")), "cells")
     rated = staged(calibrate(rake(with_targets(cells, targets)), budget), "cells")
-    rated = rated.select(*(F.col(d).alias(f"_{d}") for d in DIMENSIONS), F.col("w").alias("weight"), "probability")
-    few = rated.count() <= BROADCAST_CELLS
+    rated = rated.select(*(F.col(d).alias(f"{d}_") for d in DIMENSIONS), F.col("w").alias("weight_"), F.col("probability").alias("probability_"), F.col("marginal_error").alias("marginal_error_"))
+    return F.broadcast(rated) if rated.count() <= BROADCAST_CELLS else rated
+
+
+def draw(doc_id: Column) -> Column:
+    """A document's place in [0, 1), by its identifier alone."""
+    return F.shiftrightunsigned(F.xxhash64(doc_id.cast("long"), F.lit(SEED)), 11) / F.lit(float(1 << 53))
+
+
+def mix(documents: DataFrame, targets: dict[str, dict[str, float]] | None = None, budget: float = BUDGET, topic: Column | None = None) -> DataFrame:
+    """One row per document: its cell, tokens, the cell's share of the mix, probability, kept, and the raking's marginal_error."""
+    rows = staged(document_rows(documents, topic), "mix-rows")
+    rated = rated_cells(rows, targets, budget)
     same = F.lit(True)
     for d in DIMENSIONS:
-        same = same & F.col(d).eqNullSafe(F.col(f"_{d}"))
-    draw = F.shiftrightunsigned(F.xxhash64(F.col("doc_id"), F.lit(SEED)), 11) / F.lit(float(1 << 53))
-    joined = rows.join(F.broadcast(rated) if few else rated, same)
-    return joined.select("doc_id", *DIMENSIONS, "tokens", "weight", "probability", (draw < F.col("probability")).alias("kept"))
+        same = same & F.col(d).eqNullSafe(F.col(f"{d}_"))
+    joined = rows.join(rated, same)
+    return joined.select("doc_id", *DIMENSIONS, "tokens", F.col("weight_").alias("weight"), F.col("probability_").alias("probability"), (draw(F.col("doc_id")) < F.col("probability_")).alias("kept"), F.col("marginal_error_").alias("marginal_error"))
 
 
-def mixed_documents(documents: DataFrame) -> DataFrame:
-    """The rows of documents in the sample; same columns."""
-    keep = mix(documents).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    return documents.join(keep, F.col("doc_id").cast("long").eqNullSafe(F.col("_kept_id")), "left_semi")
+def mixed_documents(documents: DataFrame, targets: dict[str, dict[str, float]] | None = None, budget: float = BUDGET) -> DataFrame:
+    """The rows of documents in the sample; same columns, which may have any names.
+
+    Every row is judged by its own cell, so rows of one doc_id in different cells may fare differently;
+    rows that are equal share their lot. A null doc_id is hashed as such; a null text has no tokens, and
+    a cell without tokens stays whole. An empty table gives none.
+    """
+    rated = rated_cells(document_rows(documents), targets, budget)
+    names = fresh_names(documents, "cell", *rated.columns)
+    rated = rated.toDF(*names[1:])
+    text = text_or_empty()
+    tokens = n_tokens(text)
+    cell = F.struct(F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang"), surface_topic(text, tokens).alias("topic"))
+    same = F.lit(True)
+    for d, name in zip(DIMENSIONS, names[1:], strict=False):
+        same = same & F.col(names[0])[d].eqNullSafe(F.col(name))
+    joined = documents.withColumn(names[0], cell).join(rated, same)
+    return joined.where(draw(F.col("doc_id")) < F.col(names[5])).select(*documents.columns)
