@@ -5,8 +5,9 @@ a stable identifier and a content locator (file and row), run through a Structur
 Streaming aggregation whose state is kept by RocksDB on disk and in the checkpoint: a
 row per digest, partly aggregated before the shuffle, so that a digest held by a
 third of all rows costs its task no more than others. A later run on the same
-checkpoint meets all that was seen before. The texts behind hits are then fetched by
-their locators and grouped by their full bytes; digests whose texts differ are split.
+checkpoint meets all that was seen before. The texts behind hits, those of earlier runs
+included, are then fetched by their locators and grouped by their full bytes; digests
+whose texts differ are split. The files of earlier runs must still be there.
 
 Of equal texts the row with the most code points in the original text stays, then
 the smallest doc_id, then the first by locator. Nulls: a null text is empty; a null
@@ -16,10 +17,13 @@ table gives no row. Other columns are ignored, whatever their names.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spectext.llm.common import fresh_path, staged, text_or_empty
+from spectext.llm.common import fresh_names, fresh_path, staged, text_or_empty
 
 #: The only way in which \s-like classes differ between engines is here: fixed by the contract.
 WHITE_SPACE = "[\\x20\\x09-\\x0D]"
@@ -41,13 +45,29 @@ def normalised(text: Column) -> Column:
 
 def _located(documents: DataFrame) -> DataFrame:
     """doc_id, text, file, row; documents that don't come straight from files are written first."""
-    wanted = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    wanted = [F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")]
     try:
-        return documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"), F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
-    except Exception as error:  # analysis fails where no file lies behind the rows
-        if "_metadata" not in str(error):
-            raise
-        return staged(wanted, "content").select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
+        return documents.select(*wanted, *_locator(documents))
+    except AnalysisException:  # no file lies behind the rows
+        written = staged(documents.select(*wanted), "content")
+        return written.select("doc_id", "text", *_locator(written))
+
+
+def _locator(documents: DataFrame) -> list[Column]:
+    """file and row of each row, also where a column has the name of the metadata."""
+    found = documents.metadataColumn("_metadata")
+    return [found["file_path"].alias("file"), found["row_index"].alias("row")]
+
+
+def _earlier(hits: DataFrame, located: DataFrame) -> DataFrame | None:
+    """text, file, row of the files that hits name and located hasn't: those of earlier runs."""
+    # Names of files alone come to the driver, which lists them for any scan.
+    here = located.select("file").distinct()
+    files = [r["file"] for r in hits.select("file").distinct().join(here, "file", "left_anti").collect()]
+    if not files:
+        return None
+    before = located.sparkSession.read.schema("text string").parquet(*files)
+    return before.select(text_or_empty().alias("text"), *_locator(before))
 
 
 def _rank() -> Column:
@@ -102,17 +122,27 @@ def _by_bytes(located: DataFrame, hits: DataFrame) -> DataFrame:
     return held.groupBy("digest", "bytes").agg(F.max(_rank()).alias("best"), F.count("*").alias("group_size"))
 
 
-def exact_dedup(documents: DataFrame, dedup: StreamingExactDedup | None = None) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256, file and row: one row per document."""
+def sha256_hex(data: Column) -> Column:
+    return F.sha2(data.cast("binary"), 256)
+
+
+def exact_dedup(documents: DataFrame, dedup: StreamingExactDedup | None = None, digest: Callable[[Column], Column] = sha256_hex) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256, file and row: one row per document of this run and, on the same state, of earlier ones.
+
+    digest: of the normalised text, as a string; texts are equal only if their full bytes are, whatever it is.
+    """
     spark = documents.sparkSession
     dedup = dedup or StreamingExactDedup(spark)
     located = _located(documents)
-    digest = F.sha2(normalised(F.col("text")).cast("binary"), 256)
-    state = dedup.add(located.select("doc_id", F.length("text").cast("long").alias("n_chars"), digest.alias("digest"), "file", "row"))
+    keys = digest(normalised(F.col("text"))).alias("digest")
+    state = dedup.add(located.select("doc_id", F.length("text").cast("long").alias("n_chars"), keys, "file", "row"))
     keyed = spark.read.schema(KEYED_SCHEMA).parquet(f"{dedup.home}/inbox")
     result = keyed.join(state, "digest").select(*keyed.columns, "best", "group_size")
 
     hits = result.where("group_size > 1").select("digest", "doc_id", "n_chars", "file", "row")
+    before = _earlier(hits, located)
+    located = located.select("text", "file", "row")
+    located = located if before is None else located.unionByName(before)
     groups = staged(_by_bytes(located, hits).withColumn("bytes_sha", F.sha2("bytes", 512)).select("digest", "bytes_sha", "best", "group_size"), "byte-groups")
     split = groups.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select("digest")
     if not split.isEmpty():
@@ -131,8 +161,20 @@ def _split_collisions(located: DataFrame, result: DataFrame, groups: DataFrame,
 
 
 def distinct_documents(documents: DataFrame) -> DataFrame:
-    """The rows of documents that stay; same columns. documents must come straight from files."""
+    """The rows of documents that stay; same columns, which may have any names.
+
+    Null texts are empty texts, of which one stays; a null doc_id ranks behind all others; of repeated
+    rows the first by locator stays. An empty table gives none. Rows that don't come straight from files
+    are written first.
+    """
     columns = documents.columns
-    stay = exact_dedup(documents).where("kept").select(F.col("file").alias("_stay_file"), F.col("row").alias("_stay_row"))
-    given = documents.select(*(F.col(c) for c in columns), F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_row"))
-    return given.join(stay, (F.col("_file") == F.col("_stay_file")) & (F.col("_row") == F.col("_stay_row")), "left_semi").select(*columns)
+    try:
+        where = _locator(documents)
+        documents.select(*where)
+    except AnalysisException:
+        documents = staged(documents, "content")
+        where = _locator(documents)
+    file, row, stay_file, stay_row = fresh_names(documents, "file", "row", "stay_file", "stay_row")
+    stay = exact_dedup(documents).where("kept").select(F.col("file").alias(stay_file), F.col("row").alias(stay_row))
+    given = documents.select(*(documents[c] for c in columns), where[0].alias(file), where[1].alias(row))
+    return given.join(stay, (F.col(file) == F.col(stay_file)) & (F.col(row) == F.col(stay_row)), "left_semi").select(*columns)
