@@ -36,11 +36,16 @@ MARGIN = 1
 #: Fitting the share of the size that a difference must have: characters of a row, the quantile of right answers' shares, the part of it that is asked for.
 CUTS, QUANTILE, PART = (100, SAMPLE_CHARS), 0.01, 0.5
 
-_NOT_LETTERS = re.compile(r"[\W\d_]+")
+
+@lru_cache
+def _not_letters() -> re.Pattern:
+    """What isn't a letter of Unicode: numerals like the half or the Roman eight are word characters, but no letters."""
+    numerals = "".join(c for c in map(chr, range(0x110000)) if c.isalnum() and not c.isalpha())
+    return re.compile(rf"[\W_{re.escape(numerals)}]+")
 
 
 def letters(text: str) -> bytes:
-    return f" {_NOT_LETTERS.sub(' ', text).strip().lower()} ".encode()
+    return f" {_not_letters().sub(' ', text).strip().lower()} ".encode("utf-8", "surrogatepass")
 
 
 def held_out(doc_id: str = "doc_id") -> Column:
@@ -172,7 +177,11 @@ def language_id(documents: DataFrame) -> DataFrame:
 
 
 def confident_documents(documents: DataFrame) -> DataFrame:
-    """documents without the rows that the classifier rejects; same columns."""
+    """documents without the rows that the classifier rejects; same columns, which may have any names.
+
+    Null texts and texts without letters go. A null doc_id or lang teaches nothing, but its row is judged
+    like any other. Repeated rows are judged alike. With no labelled rows all go; an empty table gives none.
+    """
     columns = documents.columns
     found = identify(documents, *fit(documents), keep=tuple(columns))
     return found.where(~F.col("rejected")).select(*(F.col("kept")[c].alias(c) for c in columns))
