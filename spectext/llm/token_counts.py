@@ -8,7 +8,11 @@ a pre-token ends stores the number of pieces of that best spelling, its count.
 
 Pieces come from a public vocabulary file, nothing is trained: a piece of rank k has
 the Zipf log-probability -log(k + 2.7), and what no piece spells costs a byte piece
-for each UTF-8 byte. Ties take the fewer pieces.
+for each UTF-8 byte. Ties take the fewer pieces. These scores stand in for trained ones:
+the counts are those of the method under them, as the column scores says.
+
+A pre-token that is longer than any piece by far shares no prefix worth keeping: its
+scores are computed the same way over a window of the longest piece, outside the trie.
 
 Nulls: a null text has no pre-tokens, 0 tokens; a null doc_id stays null. Repeated rows
 each give a row; an empty table none. Other columns are ignored.
@@ -26,10 +30,13 @@ from pyspark.sql import functions as F
 
 from spectext.llm.common import text_or_empty
 
-RESULT_SCHEMA = "doc_id long, n_words long, n_tokens long, n_chars long"
+RESULT_SCHEMA = "doc_id long, n_words long, n_tokens long, n_chars long, scores string"
+SCORES = "zipf by rank"
 MARK = "▁"
 #: Nodes before a worker's trie starts anew; counts don't depend on it.
 TRIE_NODES = 1_500_000
+#: Longer pre-tokens aren't inserted.
+TRIE_CHARS = 256
 
 
 def unigram_pieces(name: str = "piece_bpe_32k.model") -> dict[str, float]:
@@ -59,7 +66,25 @@ class PieceTrie(dict):
         self.children: list[dict[str, int]] = [{}]
         self.score, self.count = [0.0], [0]
 
+    def alone(self, spelled: str) -> int:
+        """Pieces of the best spelling, in memory bounded by the longest piece."""
+        keep, pieces = self.longest + 1, self.pieces
+        score, count = [0.0] * keep, [0] * keep  # of the places before, by their number modulo keep
+        for end, char in enumerate(spelled, 1):
+            n_bytes = len(char.encode("utf-8", "surrogatepass"))
+            best, fewest = score[(end - 1) % keep] + self.byte * n_bytes, count[(end - 1) % keep] + n_bytes
+            for start in range(max(0, end - self.longest), end):
+                p = pieces.get(spelled[start:end])
+                if p is not None:
+                    s, c = score[start % keep] + p, count[start % keep] + 1
+                    if s > best or s == best and c < fewest:
+                        best, fewest = s, c
+            score[end % keep], count[end % keep] = best, fewest
+        return count[len(spelled) % keep]
+
     def __missing__(self, word: str) -> int:
+        if len(word) > TRIE_CHARS:
+            return self.alone(MARK + word)
         if len(self.children) > self.limit:
             self.begin()
         spelled, children, score, count, pieces = MARK + word, self.children, self.score, self.count, self.pieces
@@ -101,6 +126,6 @@ def token_counts(documents: DataFrame, vocabulary: str = "piece_bpe_32k.model")
                 whole = text.as_py()
                 words = whole.split()
                 found.append((len(words), sum(map(trie.__getitem__, words)), len(whole)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([f[k] for f in found], pa.int64()) for k in range(3))], names=["doc_id", "n_words", "n_tokens", "n_chars"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([f[k] for f in found], pa.int64()) for k in range(3)), pa.array([SCORES] * len(found))], names=["doc_id", "n_words", "n_tokens", "n_chars", "scores"])
 
     return documents.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).mapInArrow(run, RESULT_SCHEMA)
