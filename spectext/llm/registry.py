@@ -41,9 +41,10 @@ def op4_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The time-coded arrays are columns of the result; feature is their digest."""
     found = media_columns(table(spark, sf_dir, "documents"))
     digest = F.lpad(F.lower(F.hex(F.xxhash64("hashes", "times"))), 16, "0")
-    return found.withColumn("feature", F.concat_ws(":", F.size("hashes").cast("string"), digest)).drop("hashes", "times")
+    return found.withColumn("feature", F.concat_ws(":", F.size("hashes").cast("string"), digest))
 
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,5 +72,13 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in named}
 
 
+EXACT_SQL = """
+WITH given AS (SELECT doc_id, coalesce(text, '') AS whole, regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]', '', 'g') AS bare FROM documents)
+SELECT doc_id, first_value(doc_id) OVER best AS keep_id, count(*) OVER (PARTITION BY bare) AS group_size, row_number() OVER best = 1 AS kept, sha256(bare) AS text_sha256
+FROM given WINDOW best AS (PARTITION BY bare ORDER BY length(whole) DESC, doc_id)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """Of the ten, only exact duplicates can be said in SQL whole; the others are tested against brute force."""
+    return {"op7_exact_dedup": EXACT_SQL}

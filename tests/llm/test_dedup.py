@@ -40,6 +40,31 @@ def test_state_lasts(spark, docs):
     assert all(r["best"]["doc_id"] < 1000 for r in again.collect())
 
 
+def test_bytes_of_earlier_runs_are_compared(spark, tmp_path):
+    """Under a digest that different texts share, hits on rows of an earlier run are told apart by their bytes."""
+    def table(name, rows):
+        path = f"file://{tmp_path}/{name}.parquet"
+        spark.createDataFrame(rows, "doc_id long, text string").coalesce(1).write.parquet(path)
+        return spark.read.parquet(path)
+
+    weak = lambda text: F.length(text).cast("string")
+    dedup = StreamingExactDedup(spark)
+    first = exact_dedup(table("first", [(1, "abc"), (2, "a b c"), (3, "abd")]), dedup, weak)
+    assert {r["doc_id"]: (r["keep_id"], r["group_size"]) for r in first.collect()} == {1: (2, 2), 2: (2, 2), 3: (3, 1)}
+    second = exact_dedup(table("second", [(4, "a b d"), (5, "xyz")]), dedup, weak)
+    assert {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in second.collect()} == {1: (2, 2, False), 2: (2, 2, True), 3: (4, 2, False), 4: (4, 2, True), 5: (5, 1, True)}
+
+
+def test_distinct_documents_with_clashing_names(spark, tmp_path):
+    path = f"file://{tmp_path}/clash.parquet"
+    names = "_metadata string, file string, row long, _file string, _row long, _stay_file string, stay_file string, stay_row long, best string"
+    spark.createDataFrame([(1, "x y", *["m"] * 2, 1, "f", 1, "s", "s", 1, "b"), (2, "xy", *["m"] * 2, 1, "f", 1, "s", "s", 1, "b")], f"doc_id long, text string, {names}").write.parquet(path)
+    docs = spark.read.parquet(path)
+    for df in (docs, docs.withColumn("more", F.lit(1)), spark.createDataFrame(docs.collect(), docs.schema)):
+        out = distinct_documents(df)
+        assert out.columns == df.columns and [r["doc_id"] for r in out.collect()] == [1]
+
+
 def test_components_by_brute_force(spark):
     draw = random.Random(3)
     for n, m in ((40, 25), (60, 59), (30, 0)):

@@ -2,6 +2,8 @@ from __future__ import annotations
 
 import hashlib
 import random
+import re
+import time
 import zlib
 
 import numpy as np
@@ -93,6 +95,111 @@ def test_url_rules_and_templates(spark, sf_dir):
     assert url_filter(spark.createDataFrame([], "page_id long, url string"), spark.createDataFrame([], "label_id long, bad int"), F.col("page_id")).collect() == []
 
 
+def brute_templates(rows, bad):
+    """url -> (template, labels, bad labels): the tree of each host, walked from the root, its merged branches pooled."""
+    def lexical(path):
+        out = []
+        for s in filter(None, path.split("/")):
+            out.append("{id}" if re.fullmatch(r"(?=.*[0-9])[0-9a-fA-F-]{12,}", s) else re.sub("[0-9]+", "{n}", s))
+        return tuple(out)
+
+    hosts: dict = {}
+    for i, u in rows:
+        host, path, _ = brute_url(u)
+        hosts.setdefault(host, []).append((i, lexical(path)))
+    out = {}
+
+    def walk(members, level, spelled):
+        ended = [i for i, lex in members if len(lex) < level]
+        for i in ended:
+            labelled = [bad[j] for j in ended if j in bad]
+            out[i] = ("/" + "/".join(spelled), len(labelled), sum(labelled))
+        branches: dict = {}
+        for i, lex in members:
+            if len(lex) >= level:
+                branches.setdefault(lex[level - 1], []).append((i, lex))
+        count = lambda ms: (len(ms), *(lambda ls: (len(ls), sum(ls)))([bad[i] for i, _ in ms if i in bad]))
+        n_all, k_all, b_all = count([m for ms in branches.values() for m in ms])
+        merged: dict = {}
+        for segment, ms in branches.items():
+            n, k, b = count(ms)
+            z = 0.0
+            if k and k_all - k:
+                p = (b_all + 1) / (k_all + 2)
+                z = abs(b / k - (b_all - b) / (k_all - k)) / (p * (1 - p) * (1 / k + 1 / (k_all - k))) ** 0.5
+            alone = n == n_all or n >= 20 and n >= 0.02 * n_all and z >= 2.6
+            merged.setdefault(segment if alone else "*", []).extend(ms)
+        for name, ms in merged.items():
+            walk(ms, level + 1, [*spelled, name])
+
+    for members in hosts.values():
+        walk(members, 1, [])
+    return out
+
+
+def test_url_tree_by_brute_force(spark):
+    """Children of branches that were merged are pooled: under * a subtree of both languages stands alone."""
+    draw = random.Random(12)
+    rows = []
+    for i in range(1500):
+        host, lang, part = draw.choice(["h.example", "h.example", "g.example"]), draw.choice(["en", "de", "fr", f"x{i % 7}"]), draw.choice(["buy", "read", "read", "see"])
+        rows.append((i, f"http://{host}/{lang}/{part}/{draw.choice(['', 'a/', 'b/'])}{i}.html"))
+    bad = {i: int("/buy/" in u if draw.random() < 0.95 else draw.random() < 0.5) for i, u in rows if draw.random() < 0.4}
+    out = url_filter(spark.createDataFrame(rows, "page_id long, url string"), spark.createDataFrame(list(bad.items()), "label_id long, bad int"), F.col("page_id")).collect()
+    want = brute_templates(rows, bad)
+    assert {r["page_id"]: r["template"] for r in out} == {i: t for i, (t, _, _) in want.items()}
+    by: dict = {}
+    for i, u in rows:
+        by.setdefault((brute_url(u)[0], want[i][0]), []).append(i)
+    for members in by.values():
+        labelled = [bad[i] for i in members if i in bad]
+        assert {r["n_labelled"] for r in out if r["page_id"] in set(members)} == {len(labelled)}
+    assert any(t.startswith("/*/buy/") for t, _, _ in want.values())
+
+
+def test_pages_odd_rows(spark, tmp_path):
+    """Repeated rows, null ids, urls and pages, clashing columns and a very long page, through both operators of pages."""
+    long = "<article>" + "<p>" + "word " * 400_000 + "</p></article>"
+    rows = [(1, "http://a/x", "<p>one</p>"), (1, "http://a/x", "<p>one</p>"), (None, "http://a/y", "<p>two</p>"), (2, None, None), (3, "", ""), (4, "http://b/" + "d/" * 60 + "z", long)]
+    extra = "host string, path string, rule string, template string, hash long, label_id long, lex string, part long, templates string, text string, _metadata string, bad int, n long"
+    path = f"file://{tmp_path}/pages.parquet"
+    spark.createDataFrame([(*r, *[None] * 13) for r in rows], f"page_id long, url string, html string, {extra}").write.parquet(path)
+    pages = spark.read.parquet(path)
+    got = sorted(((r["page_id"] or 0, r["n_chars"]) for r in html_text.main_text(pages).collect()))
+    assert got == [(0, 3), (1, 3), (1, 3), (2, 0), (3, 0), (4, 1_999_999)]
+    out = url_filter(pages, spark.createDataFrame([(1, 1), (None, 1)], "label_id long, bad int"), F.col("page_id")).collect()
+    assert sorted((r["page_id"] or 0, r["host"]) for r in out) == [(0, "a"), (1, "a"), (1, "a"), (2, ""), (3, ""), (4, "b")]
+
+
+@pytest.mark.parametrize("hostile", ["<a " + 'x="y" ' * 100_000, "<div>" * 50_000, "<li><ul>" + "<div>" * 20_000 + "<li></li>" * 20_000, "<a " * 200_000, '<a x="' + '<b"y="' * 100_000, "<!" * 200_000, "<!--" * 100_000, "<a class" + " " * 200_000 + ">", "<script>" * 50_000])
+def test_markup_that_never_ends(hostile):
+    began = time.perf_counter()
+    for source in (hostile, hostile + "<p>after</p>"):
+        page = Page(source)
+        dropped, root, _ = page.analysed(page.recurring(page.subtree_hashes(), set()))
+        page.text(root, dropped)
+    assert time.perf_counter() - began < 4
+
+
+def test_templates_of_the_whole_page_by_brute_force(spark):
+    """Blocks that no list knows, outside any article, go by recurrence alone; what is on few pages of a host stays."""
+    draw = random.Random(2)
+    bars = ["Follow us everywhere", "Call now", "Best of the week", "Only here"]
+    rows, texts = [], {}
+    for i in range(60):
+        host = f"h{i % 3}.example"
+        shown = [b for k, b in enumerate(bars) if (i % 3, k) in {(0, 0), (0, 1), (1, 2), (2, 3)}]
+        odd = [draw.choice(bars)] if i % 15 == 0 else []
+        blocks = [*(f'<div class="q{k}"><span>{b}</span></div>' for k, b in enumerate(shown)), f"<div><p>own words {i}</p></div>", *(f"<div>{o}</div>" for o in odd)]
+        rows.append((i, f"http://{host}/{i}", "<html><body>" + "".join(blocks) + "</body></html>"))
+        texts[i] = (host, blocks)
+    got = {r["page_id"]: r["text"] for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i, (host, blocks) in texts.items():
+        count = lambda b: sum(b in bs for h, bs in texts.values() if h == host)
+        kept = [re.sub("<[^>]*>", "", b) for b in blocks if not (count(b) >= 8 and count(b) >= 0.25 * 20)]
+        assert got[i] == " ".join(kept), i
+
+
 def test_media(spark, docs, odd, none):
     for df in (docs.limit(80), odd):
         given = {}
@@ -133,6 +240,13 @@ def test_language_id(spark, odd, none):
     assert kept.columns == docs.columns and kept.count() >= 0.98 * docs.count()
 
 
+def test_letters_alone_have_a_language(spark, odd):
+    """Numerals that are word characters, like the half or the Roman eight, are no letters."""
+    df = spark.createDataFrame([(1, "½ ² Ⅷ ① 12 _", "en"), (2, "the same words here again", "en"), (3, "½ ah", "en"), *((i, f"other words number {i}", "en") for i in range(4, 24))], "doc_id long, text string, lang string")
+    got = {r["doc_id"]: r["lang_pred"] for r in language_id(df).collect()}
+    assert got == {1: UNKNOWN} | {i: "en" for i in range(2, 24)}
+
+
 def test_language_margin(spark):
     """Text of no learned language and long mixed text are rejected, however long; clean short texts stay."""
     docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
@@ -184,3 +298,12 @@ def test_mixing(spark, docs, odd, none):
     assert {r["lang"] for r in given.select("lang").distinct().collect()} <= {"en", "fr"}
     assert mix(odd).count() == odd.count() and mix(none).collect() == []
     assert mixed_documents(odd).columns == odd.columns
+    assert all(r["marginal_error"] < 1e-6 for r in out.select("marginal_error").distinct().collect())
+    # A language that the table hasn't: its share can't be met, and the result says so.
+    missing = mix(docs, {"lang": {"en": 0.5, "xx": 0.5}}, 0.2).select("marginal_error").first()[0]
+    assert missing > 0.01
+    sample = mixed_documents(docs)
+    chosen = {r["doc_id"] for r in mix(docs).where("kept").collect()}
+    assert {r["doc_id"] for r in sample.collect()} == chosen and sample.columns == docs.columns
+    clash = docs.select("*", F.lit(1).alias("cell"), F.lit("x").alias("source_"), F.lit("x").alias("_kept_id"))
+    assert mixed_documents(clash).columns == clash.columns and mixed_documents(clash).count() == sample.count()

@@ -173,5 +173,9 @@ def test_token_counts_by_brute_force(docs, odd, none):
         got = sorted((r["doc_id"] or -1, r["n_words"], r["n_tokens"], r["n_chars"]) for r in token_counts(df).collect())
         assert got == sorted(want)
     assert token_counts(none).collect() == []
+    trie = PieceTrie(pieces)
+    words = [w for w in known if len(w) < 200] + ["a" * 700, "theé中" * 150]
+    assert all(trie.alone(MARK + w) == known.get(w, viterbi(w)) for w in words[-400:])
+    assert trie["b" * 100_000] == trie.alone(MARK + "b" * 100_000) and len(trie.children) < 1000
     small = PieceTrie(pieces, limit=50)
     assert all(small[w] == n for w, n in list(known.items())[:500])
