@@ -1,7 +1,8 @@
 """Structural bytes, field boundaries and bytes to drop, for a whole block at once.
 
-Symbols are found by comparing the block; whether a delimiter or terminator lies in
-quotes is the parity of its rank among the quotes. The 64-bit words of ``words`` are
+Symbols are found by comparing the block; whether a byte lies in quotes is the parity
+of the quotes up to it, summed in words of eight bytes and then over the words. Places
+of quotes are listed only when fields are asked for. The 64-bit words of ``words`` are
 the same by another way, and what this is tested against.
 """
 
@@ -9,6 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 
@@ -19,15 +21,59 @@ NONE = np.zeros(0, dtype=np.int64)
 
 @dataclass
 class Scan:
-    """Places in a block. marks: structural delimiters and terminators; is_end: which are terminators."""
+    """Places in a block. marks: structural delimiters and terminators; is_end: which are terminators.
+
+    By place, where the dialect quotes: quotes flags those that act, within is 1 behind an opening one, and plain
+    flags delimiters and terminators, structural or not. inside: whether the block begins in quotes.
+    """
 
     marks: np.ndarray
     is_end: np.ndarray
-    opening: np.ndarray
-    closing: np.ndarray
     escapes: np.ndarray
     bare_lf: np.ndarray
     inside_after: bool
+    quotes: np.ndarray | None = None
+    within: np.ndarray | None = None
+    plain: np.ndarray | None = None
+    inside: bool = False
+
+    @cached_property
+    def ends(self) -> np.ndarray:
+        return self.marks[self.is_end]
+
+    @cached_property
+    def _quote_places(self) -> np.ndarray:
+        return NONE if self.quotes is None else np.flatnonzero(self.quotes)
+
+    # Quotes take turns in opening and closing.
+
+    @cached_property
+    def opening(self) -> np.ndarray:
+        return self._quote_places[int(self.inside) :: 2]
+
+    @cached_property
+    def closing(self) -> np.ndarray:
+        return self._quote_places[1 - int(self.inside) :: 2]
+
+
+_SPREAD = np.uint64(0x0101010101010101)
+
+
+def parity(flags: np.ndarray, begin: bool = False) -> np.ndarray:
+    """Bytes of 1 where the flags up to and with a place are odd in number, begin being one more."""
+    size = len(flags)
+    words = np.zeros(-(-size // 8), dtype="<u8")
+    words.view(np.uint8)[:size] = flags
+    for shift in (8, 16, 32):
+        words ^= words << np.uint64(shift)
+    carried = np.bitwise_xor.accumulate((words >> np.uint64(56)).astype(np.uint8))
+    before = np.empty(len(words), dtype=np.uint64)
+    before[:1] = 0
+    before[1:] = carried[:-1]
+    if begin:
+        before ^= np.uint64(1)
+    words ^= before * _SPREAD
+    return words.view(np.uint8)[:size]
 
 
 def escape_runs(escapes: np.ndarray, first_escaped: bool = False) -> tuple[np.ndarray, np.ndarray]:
@@ -55,40 +101,35 @@ def compile_kernel(dialect: Dialect) -> Callable[[np.ndarray, bool, bool], Scan]
     quote = ord(dialect.quote) if dialect.quoting else None
     escape = ord(dialect.escape) if dialect.escape and dialect.quoting else None
 
-    def special(block: np.ndarray) -> np.ndarray:
-        found = block == delimiter
-        found |= block == line
-        if quote is not None:
-            found |= block == quote
-        return np.flatnonzero(found)
-
-    def bare(block: np.ndarray, marks: np.ndarray, is_end: np.ndarray) -> np.ndarray:
+    def bare(block: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Line feeds without a carriage return before them; the first byte's is the caller's to know."""
         if not dialect.crlf:
             return NONE
-        at = marks[is_end]
-        return at[(at > 0) & (block[np.maximum(at - 1, 0)] != 13)]
+        return ends[(ends > 0) & (block[np.maximum(ends - 1, 0)] != 13)]
+
+    def scanned(block: np.ndarray, found: np.ndarray, escapes: np.ndarray = NONE, inside_after: bool = False, *more) -> Scan:
+        marks = np.flatnonzero(found)
+        out = Scan(marks, block[marks] == line, escapes, NONE, inside_after, *more)
+        out.bare_lf = bare(block, out.ends)
+        return out
+
+    def plainly(block: np.ndarray) -> np.ndarray:
+        found = block == delimiter
+        found |= block == line
+        return found
 
     def unquoted(block: np.ndarray, inside: bool = False, first_escaped: bool = False) -> Scan:
-        marks = special(block)
-        is_end = block[marks] == line
-        return Scan(marks, is_end, NONE, NONE, NONE, bare(block, marks, is_end), False)
+        return scanned(block, plainly(block))
 
     def quoted(block: np.ndarray, inside: bool = False, first_escaped: bool = False) -> Scan:
-        places, acting = special(block), NONE
-        kinds = block[places]
-        is_quote = kinds == quote
+        plain, quotes, acting = plainly(block), block == quote, NONE
         if escape is not None:
             acting, escaped = escape_runs(np.flatnonzero(block == escape), first_escaped)
-            if len(escaped):
-                hidden = _marked(len(block), escaped)[places] & is_quote
-                places, kinds, is_quote = places[~hidden], kinds[~hidden], is_quote[~hidden]
-        # In quotes after each place: how many quotes there were, and the state to begin with.
-        rank = np.cumsum(is_quote, dtype=np.int32)
-        within = ((rank & 1) ^ int(inside)).astype(bool)
-        mark = ~(is_quote | within)
-        marks, is_end = places[mark], kinds[mark] == line
-        return Scan(marks, is_end, places[is_quote & within], places[is_quote & ~within], acting, bare(block, marks, is_end), bool(within[-1]) if len(within) else inside)
+            quotes[escaped[escaped < len(block)]] = False
+        if not quotes.any():
+            return scanned(block, np.zeros_like(plain) if inside else plain, acting, inside, None, None, None, inside)
+        within = parity(quotes, inside)
+        return scanned(block, plain & (within == 0), acting, bool(within[-1]), quotes, within, plain, inside)
 
     return unquoted if quote is None else quoted
 
@@ -138,11 +179,20 @@ def strict_faults(block: np.ndarray, scan: Scan, dialect: Dialect, before: int,
     """
     if not dialect.quoting:
         return NONE
-    symbols = np.zeros(256, dtype=bool)
-    symbols[[ord(dialect.delimiter), ord(dialect.terminator[0]), dialect.line_byte, ord(dialect.quote)]] = True
-    fine = symbols[block[scan.opening - 1]]
-    if len(scan.opening) and scan.opening[0] == 0:
-        fine[0] = before < 0 or symbols[before]
-    closing = scan.closing[scan.closing < len(block) - 1]  # the byte behind the last one isn't known, or is the end
-    bad_close = closing[~symbols[block[closing + 1]]]
-    return np.sort(np.concatenate([scan.opening[~fine], bad_close]))
+    if scan.quotes is None:
+        return NONE
+    symbols = (ord(dialect.delimiter), ord(dialect.terminator[0]), dialect.line_byte, ord(dialect.quote))
+    other = scan.plain | scan.quotes
+    if dialect.crlf:
+        other |= block == 13
+    if dialect.escape:
+        other |= block == ord(dialect.quote)
+    np.logical_not(other, out=other)
+    opens = scan.quotes & scan.within.view(bool)
+    closes = scan.quotes ^ opens
+    # The byte behind the last one isn't known, or is the end.
+    wrong = opens[1:] & other[:-1]
+    wrong[:-1] |= closes[1:-1] & other[2:]
+    out = np.flatnonzero(wrong) + 1 if wrong.any() else NONE
+    first = opens[0] and before >= 0 and before not in symbols or len(block) > 1 and closes[0] and other[1]
+    return np.concatenate([[0], out]) if first else out

@@ -83,6 +83,14 @@ class Parsed:
     def columns(self, wanted: list[int] | None = None) -> list[pa.Array]:
         return [self.column(i) for i in (range(self.n_cols) if wanted is None else wanted)]
 
+    def drop(self, number: int, code: str) -> None:
+        """Leave out one more of the records that are kept."""
+        self.rejects = sorted([*self.rejects, (self.base + int(self.starts[number]), code)])
+        bad = np.zeros(len(self.widths), dtype=bool) if self.bad is None else self.bad.copy()
+        bad[np.flatnonzero(~bad)[number]] = True
+        self.bad, self.starts, self.n_records = bad, np.delete(self.starts, number), self.n_records - 1
+        self.__dict__.pop("fields", None)
+
     def lists(self) -> pa.Array:
         """Records of any width, as lists."""
         flat = self._built(*self.fields[:3])
@@ -136,7 +144,7 @@ def data_start(reader: RangeReader, dialect: Dialect, file_len: int) -> int:
     while True:
         block = np.frombuffer(reader.read(start, min(file_len, start + size)), np.uint8)
         scan = compile_kernel(dialect)(block, False, False)
-        ends = scan.marks[scan.is_end]
+        ends = scan.ends
         if len(ends):
             return start + int(ends[0]) + 1
         if start + size >= file_len:
@@ -178,7 +186,7 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
         start = _first(scan, inside, before, line)
         if rules.strict_scope == "prologue":
             faults = faults[faults < (start or 0)]
-        whole = scan.marks[scan.is_end]
+        whole = scan.ends
         wrong = None
         if start is not None and len(whole) and whole[-1] >= start:
             _, wrong = _records(block, scan, rules, begin, start, int(whole[-1]) + 1, False)
@@ -205,7 +213,7 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
             faults = strict_faults(block, scan, dialect, before, at_eof)
             edge = min(hi - begin, len(block)) if first is None or first >= hi - begin else first if rules.strict_scope == "prologue" else len(block)
             if len(faults) and faults[0] < edge:
-                ends = scan.marks[scan.is_end]
+                ends = scan.ends
                 past = ends[ends + 1 >= hi - begin]
                 if first is None or first >= hi - begin or not len(past) or faults[0] <= past[0]:
                     return _refuted(out, "strict_quote", begin + int(faults[0]), begin, first, len(block), began)
@@ -215,7 +223,7 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
         if first is None or first >= hi - begin or begin + first >= file_len:
             out.classify_ns = time.perf_counter_ns() - began
             return out
-        ends = scan.marks[scan.is_end]
+        ends = scan.ends
         past = ends[ends + 1 >= min(hi, file_len) - begin]
         if len(past):
             end = int(past[0]) + 1
@@ -249,7 +257,7 @@ def _first(scan: Scan, inside: bool, before: int, line: int) -> int | None:
     """Offset of the first record that begins in the block, under the guess."""
     if not inside and before == line:
         return 0
-    ends = scan.marks[scan.is_end]
+    ends = scan.ends
     return int(ends[0]) + 1 if len(ends) else None
 
 
@@ -305,6 +313,19 @@ def _records(block: np.ndarray, scan: Scan, rules: Rules, begin: int, first: int
     return Parsed(block, scan, dialect, begin, first, end, n, len(kept), kept, widths, int(b), dropped, sorted(faults)), None
 
 
+def run_skipping(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[Attempt], None]) -> list[Attempt]:
+    """A chunk from its cursor without the records at fault, those that judge rejects included."""
+    attempt = run_attempt(reader, chunk["lo"], chunk["hi"], chunk["file_len"], rules, cursor=chunk["cursor"], skip=True)
+    while attempt.outcome == "ok":
+        try:
+            judge(attempt)
+            break
+        except RejectRecord as no:
+            attempt.parsed.drop(min(no.record, attempt.n_records - 1), no.code)
+            attempt.n_records = attempt.parsed.n_records
+    return [attempt]
+
+
 def run_chunk(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[Attempt], None]) -> list[Attempt]:
     """Attempts in order until one has records and no fault; all are kept.
 

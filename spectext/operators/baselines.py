@@ -62,9 +62,7 @@ def schema_oracle_reader(spark: SparkSession, paths, dialect: Dialect, n_cols: i
     from spectext.operators.attempt import Rules
     from spectext.operators.fold import attempts_of
 
-    files = planning.list_files(spark, paths)
-    chunks = planning.plan_chunks(files, chunk_bytes)
-    return attempts_of(planning.assign(chunks, spark.sparkContext.defaultParallelism), Rules(dialect, n_cols, "none"), count_records(), oracles.typed(kinds)).where("outcome = 'ok'")
+    return attempts_of(planning.planned(spark, paths, chunk_bytes), Rules(dialect, n_cols, "none"), count_records(), oracles.typed(kinds)).where("outcome = 'ok'")
 
 
 def all_states(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int = planning.CHUNK_BYTES) -> DataFrame:

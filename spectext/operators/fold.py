@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
+from itertools import groupby
 from typing import Any
 
 import pyarrow as pa
@@ -13,10 +14,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spectext.operators import stitch
-from spectext.operators.attempt import Attempt, Rules, run_attempt, run_chunk
+from spectext.operators.attempt import Attempt, Rules, run_chunk, run_skipping
 from spectext.operators.oracle import Oracle
 from spectext.plans import chunks as planning
-from spectext.sources.dialect import ATTEMPT_SCHEMA, CHOICE_SCHEMA, CHUNK_SCHEMA, Dialect, ParseError
+from spectext.sources.dialect import ATTEMPT_SCHEMA, Dialect, RejectRecord
 from spectext.sources.ranges import RangeReader
 from spectext.sources.shared import written
 
@@ -92,12 +93,15 @@ def fold_state(fold: Fold, attempt: Attempt) -> Any:
         attempt.step_ns = time.perf_counter_ns() - began - attempt.build_ns
     elif fold.step is not None:
         records = zip(*(c.to_pylist() for c in attempt.parsed.columns()), strict=True) if attempt.parsed.n_cols is not None else map(tuple, attempt.parsed.lists().to_pylist())
-        for record in records:
-            state = fold.step(state, record)
+        for number, record in enumerate(records):
+            try:
+                state = fold.step(state, record)
+            except RejectRecord as no:
+                raise RejectRecord(no.code, no.message, number) from None
     return state
 
 
-ARROW_KINDS = {"int": pa.int32(), "long": pa.int64(), "string": pa.string(), "byte": pa.int8(), "binary": pa.binary()}
+ARROW_KINDS: dict[str, pa.DataType] = {"int": pa.int32(), "long": pa.int64(), "string": pa.string(), "byte": pa.int8(), "binary": pa.binary()}
 
 
 def arrow_batch(rows: list[dict], schema: str) -> pa.RecordBatch:
@@ -105,100 +109,126 @@ def arrow_batch(rows: list[dict], schema: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([r.get(n) for r in rows], ARROW_KINDS[k]) for n, k in parts], names=[n for n, _ in parts])
 
 
-def attempts_of(chunks: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None, known_number: int | None = None, skip: bool = False) -> DataFrame:
-    """ATTEMPT rows of chunk rows. known_number: parse from each row's cursor, as an attempt of that number."""
+def _row(chunk: dict, number: int, a: Attempt) -> dict:
+    row = {k: chunk[k] for k in ("file_id", "path", "file_len", "chunk_no", "lo", "hi")}
+    row |= {k: getattr(a, k) for k in ("start_state", "grammar", "outcome", "first_pos", "end_pos", "n_records", "bytes_read", "err_code", "err_pos", "err_msg", "classify_ns", "build_ns", "step_ns", "state")}
+    row["attempt_no"] = number
+    if a.parsed is not None and a.parsed.rejects:
+        row["err_msg"] = ";".join(f"{code}@{at}" for at, code in a.parsed.rejects)
+    return row
+
+
+def judge_of(fold: Fold | None, oracle: Oracle | None) -> Callable[[Attempt], None]:
+    """Shows an attempt's records to the oracle, then folds them into its state."""
+
+    def judge(attempt: Attempt) -> None:
+        if oracle is not None:
+            oracle(attempt.parsed.columns())
+        if fold is not None:
+            attempt.state = cloudpickle.dumps(fold_state(fold, attempt))
+
+    return judge
+
+
+class Readers(dict):
+    """One open file at a time."""
+
+    def __missing__(self, path: str) -> RangeReader:
+        for reader in self.values():
+            reader.close()
+        self.clear()
+        self[path] = RangeReader(path)
+        return self[path]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        readers: dict[str, RangeReader] = {}
 
-        def judge(attempt: Attempt) -> None:
-            if oracle is not None:
-                oracle(attempt.parsed.columns())
-            if fold is not None:
-                attempt.state = cloudpickle.dumps(fold_state(fold, attempt))
+def attempts_of(plan: planning.Plan, rules: Rules, fold: Fold | None, oracle: Oracle | None) -> DataFrame:
+    """ATTEMPT rows of a plan's chunks."""
+    known = plan.known
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        readers, judge = Readers(), judge_of(fold, oracle)
         for batch in batches:
-            for chunk in batch.to_pylist():
-                if chunk["path"] not in readers:
-                    for r in readers.values():
-                        r.close()
-                    readers = {chunk["path"]: RangeReader(chunk["path"])}
-                reader = readers[chunk["path"]]
-                if skip:
-                    tried = [run_attempt(reader, chunk["lo"], chunk["hi"], chunk["file_len"], rules, cursor=chunk["cursor"], skip=True)]
-                    if tried[0].outcome == "ok":
-                        judge(tried[0])
-                else:
-                    tried = run_chunk(reader, chunk, rules, judge)
-                rows = []
-                for number, a in enumerate(tried, 1):
-                    row = {k: chunk[k] for k in ("file_id", "path", "file_len", "chunk_no", "lo", "hi")}
-                    row |= {k: getattr(a, k) for k in ("start_state", "grammar", "outcome", "first_pos", "end_pos", "n_records", "bytes_read", "err_code", "err_pos", "err_msg", "classify_ns", "build_ns", "step_ns", "state")}
-                    row["attempt_no"] = known_number or number
-                    if a.parsed is not None and a.parsed.rejects:
-                        row["err_msg"] = ";".join(f"{code}@{at}" for at, code in a.parsed.rejects)
-                    rows.append(row)
-                yield arrow_batch(rows, ATTEMPT_SCHEMA)
-
-    return chunks.mapInArrow(run, ATTEMPT_SCHEMA)
-
-
-#: Chunks up to which attempts, without their states, are walked on the driver: some 8 MB of rows.
-HERE = 20_000
-
-
-def resolve(spark: SparkSession, files: DataFrame, attempts: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None, max_repair_rounds: int, here: bool = False) -> tuple[DataFrame, DataFrame]:
-    """(attempts with repairs, choices): walk, parse misaligned chunks again from the cursor, and so on."""
-    for round_no in range(max_repair_rounds + 1):
-        if here:
-            rows = stitch.choose_here([r.asDict() for r in attempts.drop("state").collect()])
-            choices = spark.createDataFrame([tuple(r.values()) for r in rows], CHOICE_SCHEMA)
-            n_again, n_failed = (sum(map(test, rows)) for test in (lambda r: r["source"] == "misaligned", lambda r: r["err_code"] is not None))
-        else:
-            choices = written(stitch.choose(attempts), "choices")
-            n_again, n_failed = choices.agg(F.count_if(F.col("source") == "misaligned"), F.count("err_code")).first()
-        again, failed = choices.where("source = 'misaligned'"), choices.where("err_code is not null")
-        skipping = rules.on_error == "skip_at_stitch" and n_failed > 0
-        if not n_again and not skipping:
-            return attempts, choices
-        if round_no == max_repair_rounds:
-            row = choices.where("source = 'misaligned' or err_code is not null").first()
-            raise ParseError(row["path"], row["chunk_no"], row["first_pos"], "misaligned", f"after {max_repair_rounds} rounds")
-        todo = failed if skipping else again
-        # At most one row a file: the chunk where its walk stopped.
-        rows = todo.select("file_id", "chunk_no", F.col("first_pos").alias("cursor"))
-        chunk = attempts.select("file_id", "path", "file_len", "chunk_no", "lo", "hi").distinct().join(rows, ["file_id", "chunk_no"])
-        names = [c.split()[0] for c in CHUNK_SCHEMA.split(", ")]
-        repaired = attempts_of(chunk.select(*names), rules, fold, oracle, stitch.REPAIR + round_no % 20, skip=skipping)
-        attempts = written(attempts.unionByName(repaired), "attempts")
-    raise AssertionError
+            for row in batch.to_pylist():
+                chunk = known.chunk(row["id"]) if known else row
+                tried = run_chunk(readers[chunk["path"]], chunk, rules, judge)
+                yield arrow_batch([_row(chunk, number, a) for number, a in enumerate(tried, 1)], ATTEMPT_SCHEMA)
+
+    return plan.rows.mapInArrow(run, ATTEMPT_SCHEMA)
+
+
+WALK_SCHEMA = f"{ATTEMPT_SCHEMA}, source string"
+
+
+def walked(attempts: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None) -> DataFrame:
+    """The right attempts of whole files, with source: a task streams a file's rows in order and parses again where none fits.
+
+    Stored attempts come without their states, repaired ones with them.
+    """
+    slim = [c.split()[0] for c in ATTEMPT_SCHEMA.split(", ") if not c.startswith("state ")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        readers, judge = Readers(), judge_of(fold, oracle)
+
+        def repair(chunk: dict, skip: bool) -> list[dict]:
+            reader = readers[chunk["path"]]
+            tried = run_skipping(reader, chunk, rules, judge) if skip else run_chunk(reader, chunk, rules, judge)
+            return [_row(chunk, stitch.REPAIR, a) for a in tried]
+
+        rows = (row for batch in batches for row in batch.to_pylist())
+        for _, of_file in groupby(rows, key=lambda r: r["file_id"]):
+            for best in stitch.walk(of_file, repair, rules.on_error == "skip_at_stitch"):
+                yield arrow_batch([best], WALK_SCHEMA)
+
+    return attempts.select(*slim).repartition("file_id").sortWithinPartitions("file_id", "chunk_no", "attempt_no").mapInArrow(run, WALK_SCHEMA)
+
+
+@dataclass
+class Stitched:
+    """attempts with repairs, choices, the kept attempts' count and the bytes of their states."""
+
+    attempts: DataFrame
+    choices: DataFrame
+    n_kept: int
+    state_bytes: int
+
+
+def resolve(attempts: DataFrame, rules: Rules, fold: Fold | None, oracle: Oracle | None) -> Stitched:
+    """Files whose chain of successes holds are done by that; the others are walked, with repairs on the way."""
+    linked = stitch.chain(attempts.withColumn("state_bytes", F.octet_length("state")).drop("state"))
+    sizes = linked.agg(F.count_if(F.col("outcome") == "ok"), F.sum("state_bytes"))
+    broken = stitch.broken_files(linked)
+    n_broken = broken.agg(F.count("*").alias("n"))
+    row = sizes.crossJoin(n_broken).first()  # one row each
+    if not row["n"]:
+        return Stitched(attempts, stitch.chosen(linked), row[0], row[1] or 0)
+    broken = written(broken, "broken-files")
+    names = [c.split()[0] for c in ATTEMPT_SCHEMA.split(", ")]
+    found = written(walked(attempts.join(broken, "file_id", "left_semi"), rules, fold, oracle), "walked")
+    easy = stitch.chosen(linked).join(broken, "file_id", "left_anti")
+    everything = attempts.unionByName(found.where("source = 'repaired'").select(*names))
+    more = found.agg(F.count("*"), F.sum(F.octet_length("state"))).first()
+    return Stitched(everything, easy.unionByName(found.select(*stitch.NAMES)), row[0] + more[0], (row[1] or 0) + (more[1] or 0))
 
 
 def speculative_fold(
-    spark: SparkSession, paths: list[str] | str, dialect: Dialect, n_cols: int | None, fold: Fold, *, chunk_bytes: int = planning.CHUNK_BYTES, priority: str = "outside",
-    strict_scope: str = "attempt", oracle: Oracle | None = None, max_parallel: int | None = None, on_error: str = "fail", max_repair_rounds: int = 200, check_utf8: bool = True,
+    spark: SparkSession, paths: list[str] | str, dialect: Dialect, n_cols: int | None, fold: Fold, *, chunk_bytes: int | None = None, priority: str = "outside",
+    strict_scope: str = "attempt", oracle: Oracle | None = None, max_parallel: int | None = None, on_error: str = "fail", check_utf8: bool = True,
 ) -> FoldResult:
     """Parse the files once, in parallel from arbitrary offsets, and fold their records."""
     rules = Rules(dialect, n_cols, strict_scope, priority, check_utf8, on_error)
-    files = written(planning.list_files(spark, paths), "files")
-    chunks = planning.plan_chunks(files, chunk_bytes)
-    cores = spark.sparkContext.defaultParallelism
-    n_chunks, n_bytes = planning.job_size(chunks)
-    tasks = planning.tasks_for(n_chunks, n_bytes, cores, max_parallel)
-    attempts = written(attempts_of(planning.assign(chunks, tasks), rules, fold, oracle), "attempts")
-    attempts, choices = resolve(spark, files, attempts, rules, fold, oracle, max_repair_rounds, n_chunks <= HERE)
+    plan = planning.planned(spark, paths, chunk_bytes, max_parallel)
+    attempts = written(attempts_of(plan, rules, fold, oracle), "attempts")
+    done = resolve(attempts, rules, fold, oracle)
     if on_error == "fail":
-        error = stitch.first_error(choices)
+        error = stitch.first_error(done.choices) if done.attempts is not attempts else None
         if error:
             raise error
-    starts = attempts.where("chunk_no = 0").groupBy("file_id").agg(F.min("first_pos").alias("data_start"))
-    for row in stitch.check_eof(choices, files, starts) if on_error == "fail" else []:
-        raise ParseError(row["path"], -1, row["end_pos"], "unterminated_quote", "the file goes on")
-    return FoldResult(combine_ordered(spark, attempts, choices, fold, many=n_chunks > HERE), attempts, choices, rejects_of(attempts, choices))
+    value = combine_ordered(done.attempts, done.choices, fold, done.n_kept, done.state_bytes)
+    return FoldResult(value, done.attempts, done.choices, rejects_of(done.attempts, done.choices))
 
 
 def kept_attempts(attempts: DataFrame, choices: DataFrame) -> DataFrame:
-    return attempts.join(choices.where("source <> 'misaligned'").select("file_id", "chunk_no", "attempt_no"), ["file_id", "chunk_no", "attempt_no"], "left_semi")
+    return attempts.join(choices.select("file_id", "chunk_no", "attempt_no"), ["file_id", "chunk_no", "attempt_no"], "left_semi")
 
 
 def rejects_of(attempts: DataFrame, choices: DataFrame) -> DataFrame:
@@ -210,31 +240,37 @@ def rejects_of(attempts: DataFrame, choices: DataFrame) -> DataFrame:
     return dropped.unionByName(failed)
 
 
-def combine_ordered(spark: SparkSession, attempts: DataFrame, choices: DataFrame, fold: Fold, fan_in: int = 64, many: bool = True) -> Any:
+#: Bytes of states that come to the driver at once; more are merged in a tree first, or come one by one.
+STATE_BYTES = 32 << 20
+
+
+def combine_ordered(attempts: DataFrame, choices: DataFrame, fold: Fold, n_kept: int, state_bytes: int, fan_in: int = 64) -> Any:
     """Kept states to the result, in file and chunk order.
 
-    With pairwise, neighbours are merged in a tree on executors until few are left, so
-    that the driver gets few states; else all states go to combine on the driver, which
-    spark.driver.maxResultSize bounds.
+    Few bytes are collected. With pairwise, more are merged by neighbours in a tree on executors until
+    they are few; without it, or where states don't shrink, combine gets them all, a partition at a time.
     """
     kept = kept_attempts(attempts, choices).where("outcome = 'ok'").select("file_id", "chunk_no", "state")
     merge = fold.pairwise
-    n = kept.count() if merge is not None and many else 0
-    while merge is not None and n > 4096:
-        def merged(key, frame, merge=merge):
+    while merge is not None and state_bytes > STATE_BYTES and n_kept > 1:
+
+        def merged(key, frame):
             import pandas as pd
 
-            frame = frame.sort_values(["file_id", "chunk_no"])
-            state = None
-            for i, data in enumerate(frame["state"]):
-                state = cloudpickle.loads(data) if not i else merge(state, cloudpickle.loads(data))
-            return pd.DataFrame({"file_id": [frame["file_id"].iloc[0]], "chunk_no": [key[1]], "state": [cloudpickle.dumps(state)]})
+            states = map(cloudpickle.loads, frame.sort_values(["file_id", "chunk_no"])["state"])
+            state = next(states)
+            for more in states:
+                state = merge(state, more)
+            return pd.DataFrame({"file_id": [key[0]], "chunk_no": [key[1]], "state": [cloudpickle.dumps(state)]})
 
-        kept = written(kept.withColumn("g", F.floor(F.col("chunk_no") / fan_in)).groupBy("file_id", "g").applyInPandas(merged, "file_id int, chunk_no long, state binary"), "states")
-        smaller = kept.count()
-        if smaller == n:
+        kept = kept.withColumn("g", F.floor(F.col("chunk_no") / fan_in)).groupBy("file_id", "g").applyInPandas(merged, "file_id long, chunk_no long, state binary")
+        kept = written(kept, "states")
+        before, (n_kept, state_bytes) = n_kept, kept.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("state")), F.lit(0))).first()
+        if n_kept == before:
             break
-        n = smaller
-    rows = kept.orderBy("file_id", "chunk_no").toLocalIterator() if many else sorted(kept.collect(), key=lambda r: (r["file_id"], r["chunk_no"]))
+    if state_bytes <= STATE_BYTES:
+        rows = iter(sorted(kept.collect(), key=lambda r: (r["file_id"], r["chunk_no"])))
+    else:
+        rows = kept.orderBy("file_id", "chunk_no").toLocalIterator()
     states = [cloudpickle.loads(r["state"]) for r in rows]
     return fold.combine(states) if fold.combine else states

@@ -15,11 +15,12 @@ from spectext.operators import oracle as oracles
 from spectext.operators.attempt import Attempt, Parsed, Rules, run_attempt, run_chunk
 from spectext.operators.fold import FoldResult, attempts_of, count_records, kept_attempts, resolve, speculative_fold
 from spectext.plans import chunks as planning
+from spectext.operators.stitch import first_error
 from spectext.sources.dialect import CHUNK_SCHEMA, Dialect, ParseError, RejectRecord
 from spectext.sources.ranges import RangeReader
 from spectext.sources.shared import written
 
-BOUNDARY_SCHEMA = "file_id int, path string, chunk_no long, first_pos long, end_pos long, n_records long, first_row long"
+BOUNDARY_SCHEMA = "file_id long, path string, chunk_no long, first_pos long, end_pos long, n_records long, first_row long"
 POSITION = StructType([StructField("_file", StringType()), StructField("_chunk_no", LongType()), StructField("_start_pos", LongType()), StructField("_row_no", LongType())])
 #: Bytes of a batch that goes to the JVM.
 BATCH_BYTES = 8 << 20
@@ -33,10 +34,13 @@ def arrow_types(schema: StructType) -> list[pa.DataType]:
 
 def boundaries(choices: DataFrame) -> DataFrame:
     """The stitched ranges with each one's first row number over all files."""
-    taken = choices.where("source <> 'misaligned' and err_code is null")
-    per_file = taken.groupBy("file_id").agg(F.sum("n_records").alias("rows"))
-    # One row a file.
-    bases = per_file.select("file_id", (F.sum("rows").over(Window.orderBy("file_id")) - F.col("rows")).alias("base"))
+    taken = choices.where("err_code is null")
+    per_file = taken.groupBy("file_id").agg(F.sum("n_records").alias("rows")).withColumn("some", F.floor(F.col("file_id") / 4096))
+    # Files are summed in groups, so that one task sees a row for thousands of them.
+    groups = per_file.groupBy("some").agg(F.sum("rows").alias("rows"))
+    groups = groups.select("some", (F.sum("rows").over(Window.orderBy("some")) - F.col("rows")).alias("base"))
+    at = Window.partitionBy("some").orderBy("file_id")
+    bases = per_file.withColumn("within", F.sum("rows").over(at) - F.col("rows")).join(groups, "some").select("file_id", (F.col("base") + F.col("within")).alias("base"))
     inside = Window.partitionBy("file_id").orderBy("chunk_no")
     numbered = taken.withColumn("before", F.sum("n_records").over(inside) - F.col("n_records")).join(bases, "file_id")
     return numbered.select("file_id", "path", "chunk_no", "first_pos", "end_pos", "n_records", (F.col("base") + F.col("before")).alias("first_row"))
@@ -104,7 +108,7 @@ def emit(spark: SparkSession, index: DataFrame, dialect: Dialect, schema: Struct
     return dealt.mapInArrow(run, out_schema)
 
 
-def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType, columns: list[str], chunk_bytes: int, priority: str, strict_scope: str, max_repair_rounds: int) -> DataFrame:
+def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType, columns: list[str], chunk_bytes: int | None, priority: str, strict_scope: str) -> DataFrame:
     """One pass over the bytes: rows of every success are staged, and those of wrong guesses dropped by a join."""
     from spectext.sources.dialect import ATTEMPT_SCHEMA
 
@@ -118,7 +122,8 @@ def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader, path = None, None
         for batch in batches:
-            for chunk in batch.to_pylist():
+            for row in batch.to_pylist():
+                chunk = known.chunk(row["id"]) if known else row
                 if chunk["path"] != path:
                     path, reader = chunk["path"], RangeReader(chunk["path"])
                 built: dict[int, list[pa.Array]] = {}
@@ -136,12 +141,14 @@ def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType,
                         keys = [pa.array([trailer[name]] * n, t) if name in ("file_id", "chunk_no", "attempt_no") else pa.nulls(n, t) for (name, _), t in zip(slim, all_kinds, strict=False)]
                         yield from batches_of([*keys, *built[id(a)]], staged_schema.names, all_kinds)
 
-    files = written(planning.list_files(spark, paths), "files")
-    chunks = planning.plan_chunks(files, chunk_bytes)
-    tasks = planning.tasks_for(*planning.job_size(chunks), spark.sparkContext.defaultParallelism)
-    staged = written(planning.assign(chunks, tasks).mapInArrow(run, staged_schema), "staged-rows")
+    plan = planning.planned(spark, paths, chunk_bytes)
+    known, rows_in = plan.known, plan.rows
+    staged = written(rows_in.mapInArrow(run, staged_schema), "staged-rows")
     attempts = staged.where("_outcome is not null").select(*(F.col(f"_{n}").alias(n) for n, _ in slim)).withColumn("state", F.lit(None).cast("binary"))
-    attempts, choices = resolve(spark, files, attempts, rules, None, oracles.typed(dict(enumerate(arrow_types(schema)))), max_repair_rounds)
+    choices = resolve(attempts, rules, None, oracles.typed(dict(enumerate(arrow_types(schema))))).choices
+    error = first_error(choices)
+    if error:
+        raise error
     kept = choices.where("source = 'attempt' and err_code is null").select(*(F.col(c).alias(f"_{c}") for c in ("file_id", "chunk_no", "attempt_no")))
     rows = staged.where("_outcome is null").join(kept, ["_file_id", "_chunk_no", "_attempt_no"], "left_semi").select(*columns)
     repaired = boundaries(choices).join(choices.where("source = 'repaired'").select("file_id", "chunk_no"), ["file_id", "chunk_no"], "left_semi")
@@ -150,22 +157,22 @@ def optimistic(spark: SparkSession, paths, dialect: Dialect, schema: StructType,
 
 def read_spectext(
     spark: SparkSession, paths: list[str] | str, dialect: Dialect, schema: StructType, *, mode: str = "two_pass", columns: list[str] | None = None, row_filter: Callable[[pa.RecordBatch], pa.Array] | None = None,
-    oracle: oracles.Oracle | None = None, chunk_bytes: int = planning.CHUNK_BYTES, on_error: str = "fail", with_position: bool = False, boundary: DataFrame | None = None,
-    priority: str = "outside", strict_scope: str = "attempt", max_repair_rounds: int = 200,
+    oracle: oracles.Oracle | None = None, chunk_bytes: int | None = None, on_error: str = "fail", with_position: bool = False, boundary: DataFrame | None = None,
+    priority: str = "outside", strict_scope: str = "attempt",
 ) -> DataFrame:
     """Typed rows of delimited text. columns and row_filter act in the workers: the scan is opaque to the planner."""
     columns = columns or schema.names
     if mode == "optimistic":
-        return optimistic(spark, paths, dialect, schema, columns, chunk_bytes, priority, strict_scope, max_repair_rounds)
+        return optimistic(spark, paths, dialect, schema, columns, chunk_bytes, priority, strict_scope)
     if mode == "two_pass":
-        result = speculative_fold(spark, paths, dialect, len(schema), count_records(), chunk_bytes=chunk_bytes, priority=priority, strict_scope=strict_scope, oracle=oracle, on_error=on_error, max_repair_rounds=max_repair_rounds)
+        result = speculative_fold(spark, paths, dialect, len(schema), count_records(), chunk_bytes=chunk_bytes, priority=priority, strict_scope=strict_scope, oracle=oracle, on_error=on_error)
         boundary = written(boundaries(result.choices), "boundaries")
     elif mode != "indexed" or boundary is None:
         raise ValueError("mode is two_pass, optimistic, or indexed with a boundary table")
     return emit(spark, boundary, dialect, schema, columns, row_filter, with_position, on_error)
 
 
-def read_ragged(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int = planning.CHUNK_BYTES, least: int = 1, most: int | None = None) -> DataFrame:
+def read_ragged(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int | None = None, least: int = 1, most: int | None = None) -> DataFrame:
     """Records of any width, as arrays of text. Without a fixed count, the width's bounds are the oracle."""
     from spectext.operators.fold import Fold
 

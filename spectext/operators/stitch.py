@@ -2,106 +2,91 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable, Iterator
 
-import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spectext.sources.dialect import CHOICE_SCHEMA, ParseError
 
-#: An attempt from a known start has numbers from here: the first chunk's, and repairs.
+#: An attempt that was made again from a known start has this number.
 REPAIR = 100
+NAMES = [c.split()[0] for c in CHOICE_SCHEMA.split(", ")]
 
+#: Parses a chunk again from a cursor: (chunk with cursor, whether to drop bad records) -> attempts, the last one the best.
+Repair = Callable[[dict, bool], list[dict]]
 
-def walk(rows: Iterable[dict]) -> tuple[list[dict], dict | None]:
-    """(choices, the chunk to repair) of one file's attempts, in order of chunk and attempt.
 
-    The cursor is the end of the last record taken. A chunk that ends before it owns
-    nothing. Otherwise the attempt that begins at it is right: one that succeeded before
-    one that failed, then the least. Where none does, the chunk is to be parsed again
-    from the cursor.
+def walk(rows: Iterable[dict], repair: Repair, skipping: bool = False) -> Iterator[dict]:
+    """The attempts of one file that are right, with source; rows come in order of chunk and attempt.
+
+    The cursor is the end of the last record taken. A chunk that ends before it owns nothing.
+    Otherwise the attempt that begins at it is right: one that succeeded before one that failed,
+    then the least. Where none does, the chunk is parsed again from the cursor, and so on through
+    the chunks behind it until a stored attempt fits again. A failure ends the file, or, when
+    skipping, is parsed again without the records at fault.
     """
-    by_chunk: dict[int, list[dict]] = {}
-    for row in rows:
-        by_chunk.setdefault(row["chunk_no"], []).append(row)
-    choices, cursor = [], None
-    for number in sorted(by_chunk):
-        tried = sorted(by_chunk[number], key=lambda r: r["attempt_no"])
+    cursor = None
+    for tried in _by_chunk(rows):
         if cursor is None:
             cursor = next((r["first_pos"] for r in tried if r["start_state"] == "known"), 0)
         if cursor >= tried[0]["hi"]:
             continue
         fits = [r for r in tried if r["outcome"] != "no_record" and r["first_pos"] == cursor]
-        if not fits:
-            if any(r["start_state"] == "known" and r["outcome"] == "no_record" and r["first_pos"] == cursor for r in tried):
-                continue
-            return choices, dict(tried[0], cursor=cursor)
-        best = min(fits, key=lambda r: (r["outcome"] != "ok", r["attempt_no"]))
-        choices.append(dict(best, source="repaired" if best["attempt_no"] >= REPAIR else "attempt"))
+        if fits:
+            best = dict(min(fits, key=lambda r: (r["outcome"] != "ok", r["attempt_no"])), source="attempt")
+        elif any(r["start_state"] == "known" and r["outcome"] == "no_record" and r["first_pos"] == cursor for r in tried):
+            continue
+        else:
+            best = dict(repair(dict(tried[0], cursor=cursor), False)[-1], source="repaired")
+        if best["outcome"] == "rejected" and skipping:
+            best = dict(repair(dict(tried[0], cursor=cursor), True)[-1], source="repaired")
+        if best["outcome"] == "no_record":
+            continue
+        yield best
         if best["outcome"] != "ok":
-            return choices, None
+            return
         cursor = best["end_pos"]
-    return choices, None
 
 
-def fast_align(attempts: DataFrame) -> DataFrame:
-    """file_id, aligned: whether every success begins at the running end of all before it."""
-    order = Window.partitionBy("file_id").orderBy("chunk_no").rowsBetween(Window.unboundedPreceding, -1)
-    ok = F.col("outcome") == "ok"
-    per_chunk = attempts.groupBy("file_id", "chunk_no", "hi").agg(
-        F.max(F.when(ok, F.col("first_pos"))).alias("first_pos"), F.max(F.when(ok, F.col("end_pos"))).alias("end_pos"), F.min(F.when(F.col("start_state") == "known", F.col("first_pos"))).alias("known")
-    )
-    cursor = F.coalesce(F.max(F.coalesce("end_pos", "known")).over(order), F.col("known"))
-    fits = F.when(F.col("first_pos").isNotNull(), (F.col("first_pos") == cursor) & (cursor < F.col("hi"))).otherwise(cursor >= F.col("hi"))
-    return per_chunk.select("file_id", F.coalesce(fits, F.lit(False)).alias("fits")).groupBy("file_id").agg(F.min("fits").alias("aligned"))
+def _by_chunk(rows: Iterable[dict]) -> Iterator[list[dict]]:
+    held: list[dict] = []
+    for row in rows:
+        if held and row["chunk_no"] != held[0]["chunk_no"]:
+            yield held
+            held = []
+        held.append(row)
+    if held:
+        yield held
 
 
-def choose(attempts: DataFrame) -> DataFrame:
-    """CHOICE rows. Aligned files by join alone; the others by a walk per file.
+def chain(attempts: DataFrame) -> DataFrame:
+    """Successes, and where files' records begin, with linked: whether one begins where the one before it ended.
 
-    A chunk to repair comes as a row with source "misaligned" and its cursor as first_pos.
+    A success in a chunk that an earlier record reaches beyond owns nothing: it is left out, so that its
+    end can't hide what follows. That the running end may be such a phantom's own does no harm: what is
+    left out wrongly breaks the next link. Where all links hold and the last end is the file's, the
+    successes that are left are the whole file, by induction from its start.
     """
-    slim = attempts.drop("state")
-    aligned = fast_align(slim)
-    marked = slim.join(aligned, "file_id")
-    names = [c.split()[0] for c in CHOICE_SCHEMA.split(", ")]
-    easy = marked.where("aligned and outcome = 'ok'").withColumn("source", F.when(F.col("attempt_no") >= REPAIR, "repaired").otherwise("attempt")).select(*names)
-
-    def by_walk(frame: pd.DataFrame) -> pd.DataFrame:
-        rows = frame.astype(object).where(frame.notna(), None).to_dict("records")
-        taken, again = walk(rows)
-        if again:
-            taken.append(dict(again, source="misaligned", first_pos=again["cursor"], end_pos=None, n_records=0, err_code=None, err_pos=None, err_msg=None))
-        out = pd.DataFrame(taken, columns=names)
-        for c in ("first_pos", "end_pos", "n_records", "err_pos", "chunk_no"):
-            out[c] = out[c].astype("Int64")
-        return out
-
-    hard = marked.where("not aligned").drop("aligned").groupBy("file_id").applyInPandas(by_walk, CHOICE_SCHEMA)
-    return easy.unionByName(hard)
-
-
-def choose_here(rows: list[dict]) -> list[dict]:
-    """CHOICE rows of few attempts, walked on the driver; what choose gives by joins and windows."""
-    files: dict[int, list[dict]] = {}
-    for row in rows:
-        files.setdefault(row["file_id"], []).append(row)
-    out = []
-    for number in sorted(files):
-        taken, again = walk(files[number])
-        out += taken
-        if again:
-            out.append(dict(again, source="misaligned", first_pos=again["cursor"], end_pos=None, n_records=0, err_code=None, err_pos=None, err_msg=None))
-    names = [c.split()[0] for c in CHOICE_SCHEMA.split(", ")]
-    return [{n: r[n] for n in names} for r in out]
-
-
-def check_eof(choices: DataFrame, files: DataFrame, starts: DataFrame) -> list:
-    """Files whose last record doesn't end where the file does. starts: file_id, data start."""
-    ends = choices.groupBy("file_id").agg(F.max("end_pos").alias("end_pos"))
-    both = files.join(ends, "file_id", "left").join(starts, "file_id", "left")
-    return both.where(F.coalesce("end_pos", "data_start", F.lit(0)) < F.col("file_len")).select("file_id", "path", "file_len", F.coalesce("end_pos", "data_start", F.lit(0)).alias("end_pos")).limit(1).collect()
+    ok, known = F.col("outcome") == "ok", F.col("start_state") == "known"
+    some = attempts.where(ok | known).withColumn("reach", F.when(ok, F.col("end_pos")).when(F.col("outcome") == "no_record", F.col("first_pos")))
+    file = Window.partitionBy("file_id").orderBy("chunk_no", "attempt_no")
+    before = F.max("reach").over(file.rowsBetween(Window.unboundedPreceding, -1))
+    left = some.withColumn("before", before).where(F.col("before").isNull() | (F.col("before") < F.col("hi")) | known).drop("before")
+    last = F.lag("reach").over(file)
+    starts = F.when(last.isNull(), known).otherwise(F.col("first_pos") == last)
+    return left.withColumn("linked", F.coalesce(starts & F.col("reach").isNotNull(), F.lit(False)))
+
+
+def broken_files(linked: DataFrame) -> DataFrame:
+    """file_id of the files whose chain doesn't hold."""
+    per_file = linked.groupBy("file_id").agg(F.min("linked").alias("whole"), (F.max("reach") >= F.max("file_len")).alias("ended"))
+    return per_file.where(~(F.col("whole") & F.coalesce("ended", F.lit(False)))).select("file_id")
+
+
+def chosen(linked: DataFrame) -> DataFrame:
+    """CHOICE rows of files whose chain holds."""
+    return linked.where("outcome = 'ok'").withColumn("source", F.lit("attempt")).select(*NAMES)
 
 
 def first_error(choices: DataFrame) -> ParseError | None:

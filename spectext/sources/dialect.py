@@ -5,12 +5,12 @@ from __future__ import annotations
 import json
 from dataclasses import asdict, dataclass
 
-CHUNK_SCHEMA = "file_id int, path string, file_len long, chunk_no long, lo long, hi long, cursor long"
+CHUNK_SCHEMA = "file_id long, path string, file_len long, chunk_no long, lo long, hi long, cursor long"
 ATTEMPT_SCHEMA = (
-    "file_id int, path string, file_len long, chunk_no long, lo long, hi long, attempt_no byte, start_state string, grammar string, outcome string, "
+    "file_id long, path string, file_len long, chunk_no long, lo long, hi long, attempt_no byte, start_state string, grammar string, outcome string, "
     "first_pos long, end_pos long, n_records long, bytes_read long, err_code string, err_pos long, err_msg string, classify_ns long, build_ns long, step_ns long, state binary"
 )
-CHOICE_SCHEMA = "file_id int, path string, chunk_no long, attempt_no byte, first_pos long, end_pos long, n_records long, source string, err_code string, err_pos long, err_msg string"
+CHOICE_SCHEMA = "file_id long, path string, chunk_no long, attempt_no byte, first_pos long, end_pos long, n_records long, source string, err_code string, err_pos long, err_msg string"
 
 #: Error codes, by what went wrong.
 ERROR_CODES = (

@@ -9,9 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
-    """A new path under spark.checkpoint.dir; where that is unset, as in tests, a temporary one is set."""
+    """A new path under spark.checkpoint.dir. Where that is unset, a master on this machine alone, as in tests, gets a temporary one; any other is refused."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="spectext-"))
         found = spark.sparkContext.getCheckpointDir()
     return f"{found.rstrip('/')}/{name}-{uuid.uuid4().hex}"
@@ -21,4 +23,12 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """df, written once as a table and read again."""
     path = shared_path(df.sparkSession, name)
     df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.written_at = path
+    return out
+
+
+def forget(spark: SparkSession, path: str) -> None:
+    """Delete a table that was written here."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)

@@ -9,7 +9,8 @@ from spectext.operators import oracle as oracles
 from spectext.operators import stitch
 from spectext.operators.fold import Fold, speculative_fold
 from spectext.operators.records import boundaries, load_index, read_ragged, read_spectext, records_iter, save_index
-from spectext.plans.chunks import adaptive_chunk_bytes, parallelism
+from spectext.plans import chunks as planning
+from spectext.plans.chunks import ChunkPlan, adaptive_chunk_bytes, parallelism
 from spectext.sources.corpus import faults, rendered, widened
 from spectext.sources.dialect import Dialect, ParseError, RejectRecord
 
@@ -48,7 +49,8 @@ def test_order_and_tree(spark, sf_dir):
     assert speculative_fold(spark, path, Dialect(), 6, fold, chunk_bytes=4096).value == ids
     tree = Fold(lambda: 0, step_batch=lambda s, c, n: s + n, combine=sum, pairwise=lambda a, b: a + b, columns=[])
     out = speculative_fold(spark, path, Dialect(), 6, tree, chunk_bytes=4096)
-    assert folds.combine_ordered(spark, out.attempts, out.choices, tree, fan_in=4) == len(ids)
+    n = out.choices.count()
+    assert folds.combine_ordered(out.attempts, out.choices, tree, n, 10**9, fan_in=4) == len(ids)
 
 
 def test_index_positions_and_pruning(spark, sf_dir, tmp_path):
@@ -121,8 +123,10 @@ def test_single_column_and_ragged(spark, tmp_path):
 
 
 def test_plan_numbers():
-    assert parallelism(100 << 20, 1 << 20, 256) == 60 and parallelism(1, 1 << 20, 8) == 1 and parallelism(1 << 40, 1 << 20, 64) == 64 and parallelism(1 << 40, 1 << 20, 64, 5) == 5
-    assert adaptive_chunk_bytes(100 << 40, 4000) == 256 << 20 and adaptive_chunk_bytes(1000, 8) == 1 << 20
+    assert parallelism(100, 256) == 60 and parallelism(1, 8) == 1 and parallelism(1 << 20, 64) == 64 and parallelism(1 << 20, 64, 5) == 5
+    assert adaptive_chunk_bytes(100 << 40) == 32 << 20 and adaptive_chunk_bytes(1000) == 1 << 20 and adaptive_chunk_bytes(3 << 40) == 4 << 20
+    plan = ChunkPlan.of([(0, "a", 10), (1, "b", 25)], 10)
+    assert [(c["path"], c["lo"], c["hi"]) for c in map(plan.chunk, range(4))] == [("a", 0, 10), ("b", 0, 10), ("b", 10, 20), ("b", 20, 25)]
 
 
 def test_walk_prefers_success_and_skips():
@@ -130,7 +134,75 @@ def test_walk_prefers_success_and_skips():
     skipped = row | {"chunk_no": 1, "hi": 20, "start_state": "outside", "first_pos": 12, "end_pos": 30}
     failed = row | {"chunk_no": 2, "hi": 30, "start_state": "inside", "outcome": "rejected", "first_pos": 25, "end_pos": None}
     good = failed | {"attempt_no": 4, "outcome": "ok", "end_pos": 30}
-    choices, again = stitch.walk([row, skipped, failed, good])
-    assert [(c["chunk_no"], c["attempt_no"]) for c in choices] == [(0, 1), (2, 4)] and again is None
-    _, again = stitch.walk([row, skipped, failed | {"first_pos": 27}])
-    assert again["cursor"] == 25
+    never = lambda chunk, skip: pytest.fail("nothing is to be repaired")
+    assert [(c["chunk_no"], c["attempt_no"]) for c in stitch.walk([row, skipped, failed, good], never)] == [(0, 1), (2, 4)]
+    asked = []
+
+    def repair(chunk, skip):
+        asked.append((chunk["chunk_no"], chunk["cursor"], skip))
+        return [dict(chunk, outcome="ok", first_pos=chunk["cursor"], end_pos=30, attempt_no=stitch.REPAIR)]
+
+    out = list(stitch.walk([row, skipped, failed | {"first_pos": 27}], repair))
+    assert asked == [(2, 25, False)] and [(c["chunk_no"], c["source"]) for c in out] == [(0, "attempt"), (2, "repaired")]
+
+
+def nested_lines(n):
+    """Records of two fields, some quoted with lines in them that look like records, so that guesses succeed wrongly."""
+    return [f'{i},"x\n1,y\n2,z\n3,w"' if i % 2 else f"{i},plain" for i in range(n)]
+
+
+def test_many_repairs_and_faults(spark, tmp_path):
+    """Far over two hundred wrong guesses, or faulty chunks, in one file: all are mended in one pass."""
+    rows = nested_lines(6000)
+    path = tmp_path / "nested.csv"
+    path.write_text("\n".join(rows) + "\n")
+    out = speculative_fold(spark, str(path), Dialect(), 2, folds.count_records(), chunk_bytes=64, strict_scope="none")
+    assert out.value == 6000
+    assert out.choices.where("source = 'repaired'").count() > 500
+    bad = tmp_path / "bad.csv"
+    bad.write_text("".join(f"{i},a\n" if i % 4 else f"{i},a,b\n" for i in range(4000)))
+    for mode in ("skip_at_stitch", "skip_shadow"):
+        out = speculative_fold(spark, str(bad), Dialect(), 2, folds.count_records(), chunk_bytes=64, on_error=mode)
+        assert out.value == 3000, mode
+        assert {r["err_pos"] for r in out.rejects.where("cause = 'field_count'").collect()} >= {0} and out.rejects.select("err_pos").distinct().count() == 1000
+
+
+def test_rejections_of_the_user_are_skipped(spark, tmp_path):
+    path = tmp_path / "user.csv"
+    path.write_text("".join(f"{i},{i % 7}\n" for i in range(2000)))
+
+    def step(state, record):
+        if record[1] == "3":
+            raise RejectRecord("predicate", "three")
+        return state + 1
+
+    def batch(state, cols, n):
+        values = cols[0].to_pylist()
+        if "3" in values:
+            raise RejectRecord("predicate", "three", values.index("3"))
+        return state + n
+
+    want = sum(i % 7 != 3 for i in range(2000))
+    for fold in (Fold(lambda: 0, step=step, combine=sum), Fold(lambda: 0, step_batch=batch, combine=sum, columns=[1])):
+        out = speculative_fold(spark, str(path), Dialect(), 2, fold, chunk_bytes=512, on_error="skip_at_stitch")
+        assert out.value == want and out.rejects.where("cause = 'predicate'").count() == 2000 - want
+
+
+def test_large_states_are_merged_in_a_tree(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(folds, "STATE_BYTES", 100)
+    monkeypatch.setattr(planning, "FILES_HERE", 0)  # and the plan is a table
+    path = rendered(spark, sf_dir, "events")
+    ids = [r[0] for r in spark.read.parquet(f"{sf_dir}/events.parquet").orderBy("event_id").collect()]
+    fold = Fold(list, step=lambda s, r: [*s, int(r[0])], combine=lambda states: [x for s in states for x in s], pairwise=lambda a, b: a + b)
+    assert speculative_fold(spark, path, Dialect(), 6, fold, chunk_bytes=1024).value == ids
+
+
+def test_phantoms_alone_need_no_walk(spark, tmp_path):
+    """Successes in chunks that one long record covers are left out by the chain."""
+    rows = [f'{i},"' + "\n".join(f"{j},y" for j in range(300)) + '"' for i in range(20)]
+    path = tmp_path / "long.csv"
+    path.write_text("\n".join(rows) + "\n")
+    out = speculative_fold(spark, str(path), Dialect(), 2, folds.count_records(), chunk_bytes=256)
+    assert out.value == 20 and out.attempts.where("outcome = 'ok'").count() > 100
+    linked = stitch.chain(out.attempts.drop("state"))
+    assert stitch.broken_files(linked).count() == 0 or out.choices.count() == 20
