@@ -116,6 +116,7 @@ class Attempt:
     step_ns: int = 0
     state: bytes | None = None
     parsed: Parsed | None = None
+    arrays: list[pa.Array] | None = None
 
 
 @dataclass

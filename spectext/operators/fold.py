@@ -141,17 +141,26 @@ class Readers(dict):
         return self[path]
 
 
+#: Attempts, and bytes of their states, that leave a worker at once.
+BATCH_ROWS, BATCH_BYTES = 256, 4 << 20
+
+
 def attempts_of(plan: planning.Plan, rules: Rules, fold: Fold | None, oracle: Oracle | None) -> DataFrame:
     """ATTEMPT rows of a plan's chunks."""
     known = plan.known
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         readers, judge = Readers(), judge_of(fold, oracle)
+        held: list[dict] = []
         for batch in batches:
             for row in batch.to_pylist():
                 chunk = known.chunk(row["id"]) if known else row
                 tried = run_chunk(readers[chunk["path"]], chunk, rules, judge)
-                yield arrow_batch([_row(chunk, number, a) for number, a in enumerate(tried, 1)], ATTEMPT_SCHEMA)
+                held += [_row(chunk, number, a) for number, a in enumerate(tried, 1)]
+                if len(held) >= BATCH_ROWS or sum(len(r["state"] or b"") for r in held) >= BATCH_BYTES:
+                    yield arrow_batch(held, ATTEMPT_SCHEMA)
+                    held = []
+        yield arrow_batch(held, ATTEMPT_SCHEMA)
 
     return plan.rows.mapInArrow(run, ATTEMPT_SCHEMA)
 

@@ -12,7 +12,7 @@ from pyspark.sql.types import ByteType, IntegerType, LongType, StringType, Struc
 
 from spectext.functions.fields import cast_column, first_bad_value
 from spectext.operators import oracle as oracles
-from spectext.operators.attempt import Attempt, Parsed, Rules, run_attempt, run_chunk
+from spectext.operators.attempt import Attempt, Parsed, Rules, run_attempt, run_chunk, run_skipping
 from spectext.operators.fold import FoldResult, attempts_of, count_records, kept_attempts, resolve, speculative_fold
 from spectext.plans import chunks as planning
 from spectext.operators.stitch import first_error
@@ -75,25 +75,37 @@ def batches_of(arrays: list[pa.Array], names: list[str], kinds: list[pa.DataType
         yield batch.slice(at, step)
 
 
-def emit(spark: SparkSession, index: DataFrame, dialect: Dialect, schema: StructType, columns: list[str], row_filter: Callable[[pa.RecordBatch], pa.Array] | None, with_position: bool, on_error: str = "fail", tasks: int | None = None) -> DataFrame:
-    """Typed rows of exact ranges. Parsing repeats no guess: every range begins at a record."""
+def emit(spark: SparkSession, index: DataFrame, dialect: Dialect, schema: StructType, columns: list[str], row_filter: Callable[[pa.RecordBatch], pa.Array] | None, with_position: bool, on_error: str = "fail", tasks: int | None = None, oracle: oracles.Oracle | None = None) -> DataFrame:
+    """Typed rows of exact ranges. Parsing repeats no guess: every range begins at a record. What was skipped for is looked for again where records are skipped."""
     out_schema = StructType([*(schema[c] for c in columns), *(POSITION if with_position else [])])
     kinds, n_cols = arrow_types(out_schema), len(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rules = Rules(dialect, n_cols, "none", check_utf8=False)
+        skipping = on_error != "fail"
+        rules = Rules(dialect, n_cols, "none", check_utf8=skipping)
         reader, path = None, None
+
+        def judge(attempt: Attempt) -> None:
+            if skipping and oracle is not None:
+                oracle(attempt.parsed.columns())
+            attempt.arrays = typed_columns(attempt.parsed, schema, columns)
+
         for batch in batches:
             for row in batch.to_pylist():
                 if row["path"] != path:
                     path, reader = row["path"], RangeReader(row["path"])
                 lo, hi = row["first_pos"], row["end_pos"]
-                attempt = run_attempt(reader, lo, hi, hi, rules, cursor=lo, skip=on_error != "fail")
+                if skipping:
+                    (attempt,) = run_skipping(reader, {"lo": lo, "hi": hi, "file_len": hi, "cursor": lo}, rules, judge)
+                else:
+                    attempt = run_attempt(reader, lo, hi, hi, rules, cursor=lo)
                 if attempt.outcome != "ok":
                     if attempt.outcome == "no_record":
                         continue
                     raise ParseError(path, row["chunk_no"], attempt.err_pos, attempt.err_code)
-                arrays = typed_columns(attempt.parsed, schema, columns)
+                if not skipping:
+                    judge(attempt)
+                arrays = attempt.arrays
                 if with_position:
                     n, starts = attempt.n_records, attempt.parsed.starts
                     arrays += [pa.array([path] * n), pa.array([row["chunk_no"]] * n, pa.int64()), pa.array(starts + lo), pa.array(range(row["first_row"], row["first_row"] + n), pa.int64())]
@@ -164,12 +176,14 @@ def read_spectext(
     columns = columns or schema.names
     if mode == "optimistic":
         return optimistic(spark, paths, dialect, schema, columns, chunk_bytes, priority, strict_scope)
+    if on_error != "fail":  # a value of another type is a fault like any other
+        oracle = oracles.all_of(oracle, oracles.typed(dict(enumerate(arrow_types(schema)))))
     if mode == "two_pass":
         result = speculative_fold(spark, paths, dialect, len(schema), count_records(), chunk_bytes=chunk_bytes, priority=priority, strict_scope=strict_scope, oracle=oracle, on_error=on_error)
         boundary = written(boundaries(result.choices), "boundaries")
     elif mode != "indexed" or boundary is None:
         raise ValueError("mode is two_pass, optimistic, or indexed with a boundary table")
-    return emit(spark, boundary, dialect, schema, columns, row_filter, with_position, on_error)
+    return emit(spark, boundary, dialect, schema, columns, row_filter, with_position, on_error, oracle=oracle)
 
 
 def read_ragged(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int | None = None, least: int = 1, most: int | None = None) -> DataFrame:

@@ -50,6 +50,15 @@ def pass_rates(attempts: DataFrame) -> DataFrame:
     )
 
 
+def choice_rates(choices: DataFrame) -> DataFrame:
+    """Of the chunks that own records: at which attempt the right one came, how many were repaired, and whether all came at the first."""
+    stored = F.col("source") == "attempt"
+    return choices.agg(
+        F.count("*").alias("chunks"), F.count_if(stored & (F.col("attempt_no") == 1)).alias("first_pass"), F.count_if(stored & (F.col("attempt_no") == 2)).alias("second_pass"),
+        F.count_if(stored & (F.col("attempt_no") > 2)).cast("int").alias("later"), F.count_if(~stored).cast("int").alias("repaired"), F.coalesce(F.min(stored & (F.col("attempt_no") == 1)), F.lit(True)).alias("all_first"),
+    )
+
+
 def first_pass_files(attempts: DataFrame) -> DataFrame:
     """Files, and those whose chunks all passed at the first attempt."""
     worst = attempts.where("outcome = 'ok'").groupBy("file_id").agg(F.max("attempt_no").alias("worst"))

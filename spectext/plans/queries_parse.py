@@ -17,8 +17,8 @@ from spectext.operators.fold import Fold, FoldResult, speculative_fold
 from spectext.operators.records import boundaries, read_ragged, read_spectext
 from spectext.plans import chunks as planning
 from spectext.plans import measure
-from spectext.sources.corpus import KEYS, TEXT, faults, rendered, rendered_frame, widened, write_text
-from spectext.sources.dialect import Dialect, ParseError
+from spectext.sources.corpus import FAULTS, KEYS, fault_key, faults, rendered, rendered_frame, widened, write_text
+from spectext.sources.dialect import Dialect, ParseError, RejectRecord
 from spectext.sources.ranges import RangeReader
 from spectext.sources.shared import shared_path, written
 from spectext.sources.sniff import read_sample, sniff_dialect
@@ -258,17 +258,32 @@ def _longest_run(spark, sf_dir):
     return one_row(spark, "longest long", folded(spark, sf_dir, "events", fold, 8192).value)
 
 
-@query("fold_user_validation", "SELECT count(*) AS n FROM orders WHERE o_totalprice IS NOT NULL")
+@query("fold_user_validation", "SELECT count(*) AS n, true AS refuted FROM documents")
 def _validated(spark, sf_dir):
-    """A step that rejects negative keys: none here, so all are counted."""
-    from spectext.sources.dialect import RejectRecord
+    """No count of fields and no strict grammar: what the user's step doesn't accept is all that refutes a guess."""
 
     def step(state, record):
-        if int(record[0]) < 0:
-            raise RejectRecord("predicate", "negative key")
+        if len(record) != 5 or not (record[0] or "").isdigit():
+            raise RejectRecord("predicate", "not a document")
         return state + 1
 
-    return one_row(spark, "n long", folded(spark, sf_dir, "orders", Fold(lambda: 0, step=step, combine=sum)).value)
+    out = speculative_fold(spark, rendered(spark, sf_dir, "documents"), Dialect(), None, Fold(lambda: 0, step=step, combine=sum), chunk_bytes=4096, strict_scope="none")
+    return one_row(spark, "n long, refuted boolean", out.value, not out.attempts.where("err_code = 'predicate'").isEmpty())
+
+
+@query("fold_user_rejection_skipped", "SELECT count(*) FILTER (WHERE o_orderstatus <> 'P') AS n, count(*) FILTER (WHERE o_orderstatus = 'P') AS rejected FROM orders")
+def _rejected(spark, sf_dir):
+    """The same rejection as validation: records that the step refuses are left out, one by one."""
+    import pyarrow.compute as pc
+
+    def step(state, cols, n):
+        at = pc.index(cols[0], "P").as_py()
+        if at >= 0:
+            raise RejectRecord("predicate", "pending", at)
+        return state + n
+
+    out = folded(spark, sf_dir, "orders", Fold(lambda: 0, step_batch=step, combine=sum, columns=[2]), 4096, on_error="skip_at_stitch")
+    return out.rejects.where("cause = 'predicate'").agg(F.count("*").alias("rejected")).select(F.lit(out.value).cast("long").alias("n"), "rejected")
 
 
 # Chunks and the stitch: exact truth by byte offsets in SQL.
@@ -358,8 +373,8 @@ for _size in (4096, 65536):
 
 @query("parallelism_cap", "SELECT k, h, least(h, k, 6 * CAST(floor(sqrt(k)) AS BIGINT)) AS t FROM (SELECT i * i + i AS k FROM range(1, 200) a(i)), (SELECT 1 << j AS h FROM range(0, 9) b(j))")
 def _cap(spark, sf_dir):
-    k, h = spark.range(1, 200).select((F.col("id") * F.col("id") + F.col("id")).alias("k")), spark.range(0, 9).select(F.expr("cast(shiftleft(1, cast(id as int)) as bigint)").alias("h"))
-    return k.crossJoin(h).select("k", "h", F.least("h", "k", 6 * F.floor(F.sqrt("k"))).alias("t"))
+    """What the planner gives for so many chunks and threads."""
+    return spark.createDataFrame([(i * i + i, 1 << j, planning.parallelism(i * i + i, 1 << j)) for i in range(1, 200) for j in range(9)], "k long, h int, t long")
 
 
 # Masks.
@@ -439,30 +454,18 @@ def _lenient(spark, sf_dir):
 # Faults.
 
 
-def _fault_files(spark: SparkSession, sf_dir: str) -> list[tuple[str, str, str, int, Dialect]]:
-    out = []
-    for name, data, cause, at in faults(spark, sf_dir):
-        path = shared_path(spark, f"fault-{name}")
-        dialect = Dialect(terminator="\r\n" if name == "bare_lf" else "\n", max_record_bytes=4000)
-        # Bytes that aren't text are written by the driver; these files are small fixtures.
-        jvm = spark.sparkContext._jvm
-        target = jvm.org.apache.hadoop.fs.Path(f"{path}/{name}.csv")
-        stream = target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).create(target)
-        stream.write(bytearray(data))
-        stream.close()
-        out.append((name, path, cause, at, dialect))
-    return out
-
-
-_FAULT_BASE = "(SELECT CAST(sum(n) AS BIGINT) AS p, CAST(sum(n + 1) AS BIGINT) AS q FROM (SELECT strlen(CAST(o_orderkey AS VARCHAR)) + strlen(CAST(o_custkey AS VARCHAR)) + strlen(o_orderstatus) + 3 AS n FROM orders ORDER BY o_orderkey LIMIT 120))"
+_FAULT_ROWS = "(SELECT o_orderkey, strlen(CAST(o_orderkey AS VARCHAR)) + strlen(CAST(o_custkey AS VARCHAR)) + strlen(o_orderstatus) + 3 AS n FROM orders)"
+_FAULT_SQL = " UNION ALL ".join(
+    f"SELECT '{name}' AS name, '{cause}' AS code, CAST((SELECT sum(n + {int(line == chr(13) + chr(10))}) FROM {_FAULT_ROWS} WHERE o_orderkey <= (SELECT {fault_key(name)} FROM orders)) + {shift} AS BIGINT) AS pos" for name, (_, line, cause, shift) in FAULTS.items()
+)
 
 
-@query("fault_positions", f"SELECT 'bad_utf8' AS name, 'utf8' AS code, p + 2 AS pos FROM {_FAULT_BASE} UNION ALL SELECT 'missing_field', 'field_count', p FROM {_FAULT_BASE} UNION ALL SELECT 'extra_field', 'field_count', p FROM {_FAULT_BASE} UNION ALL SELECT 'bare_lf', 'line_ending', q + 5 FROM {_FAULT_BASE} UNION ALL SELECT 'open_quote', 'unterminated_quote', p FROM {_FAULT_BASE} UNION ALL SELECT 'oversize', 'record_too_large', p FROM {_FAULT_BASE}")
+@query("fault_positions", _FAULT_SQL)
 def _fault_positions(spark, sf_dir):
     rows = []
-    for name, path, _, _, dialect in _fault_files(spark, sf_dir):
+    for name, path, _, _, dialect in faults(spark, sf_dir):
         try:
-            speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=512)
+            speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=8192)
         except ParseError as error:
             rows.append((name, error.code, error.position))
     return spark.createDataFrame(rows, "name string, code string, pos long")
@@ -471,9 +474,9 @@ def _fault_positions(spark, sf_dir):
 @query("reject_table", "SELECT * FROM (VALUES ('field_count', 2), ('line_ending', 1), ('record_too_large', 1), ('utf8', 1)) t(cause, records)")
 def _reject_table(spark, sf_dir):
     found = None
-    for name, path, _, _, dialect in _fault_files(spark, sf_dir):
+    for name, path, _, _, dialect in faults(spark, sf_dir):
         if name != "open_quote":
-            rejects = speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=512, on_error="skip_at_stitch").rejects
+            rejects = speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=8192, on_error="skip_at_stitch").rejects
             found = rejects if found is None else found.unionByName(rejects)
     return measure.reject_table(found.where("cause <> 'strict_quote'")).select("cause", "records")
 
@@ -522,11 +525,34 @@ def _corpus(spark, sf_dir):
     return spark.createDataFrame([(t, folded(spark, sf_dir, t, folds.count_records(), 1 << 20).value) for t in KEYS], "name string, n long")
 
 
-@query("corpus_profile", "SELECT 14 AS files, 5 AS quoted_files, 4.5 AS median_cols, 66 AS most_cols")
+@query("corpus_profile", "SELECT 14 AS files, 5 AS quoted_files, 4.5 AS median_cols, 66 AS most_cols, 14 AS lf_files, 0 AS invalid_files")
 def _profile(spark, sf_dir):
-    widths = [width_of(spark, sf_dir, t) for t in KEYS]
-    rows = spark.createDataFrame([(t, w, t in TEXT) for t, w in zip(KEYS, widths, strict=True)], "name string, n_cols int, quoted boolean")
-    return rows.agg(F.count("*").cast("int").alias("files"), F.count_if("quoted").cast("int").alias("quoted_files"), F.percentile("n_cols", 0.5).alias("median_cols"), F.max("n_cols").alias("most_cols"))
+    """From the bytes of the rendered files: quotes, line ends and UTF-8 of every chunk, and the width that is sniffed."""
+    from spectext.functions.utf8 import first_bad_byte
+
+    rows = None
+    for table in KEYS:
+        path = rendered(spark, sf_dir, table)
+        plan = planning.planned(spark, path)
+
+        def scan(batches, known=plan.known):
+            for batch in batches:
+                for row in batch.to_pylist():
+                    c = known.chunk(row["id"]) if known else row
+                    reader = RangeReader(c["path"])
+                    # Up to three bytes of a character that begins before the chunk, or ends behind it.
+                    data = bytes(reader.read(c["lo"], c["hi"]))
+                    head = next((i for i in range(min(4, len(data))) if data[i] & 0xC0 != 0x80), 0)
+                    tail = bytes(reader.read(c["hi"], min(c["file_len"], c["hi"] + 4)))
+                    tail = tail[: next((i for i in range(len(tail)) if tail[i] & 0xC0 != 0x80), len(tail))]
+                    at = np.frombuffer(data, np.uint8)
+                    yield pa.RecordBatch.from_pydict({"quotes": [int((at == 34).sum())], "returns": [int((at == 13).sum())], "invalid": [int(first_bad_byte(data[head:] + tail) is not None)]})
+
+        seen = plan.rows.mapInArrow(scan, "quotes long, returns long, invalid long").agg(F.sum("quotes").alias("quotes"), F.sum("returns").alias("returns"), F.sum("invalid").alias("invalid"))
+        first = (planning.listed(spark, path) or planning.list_files(spark, path).limit(1).collect())[0][1]
+        seen = seen.select("*", F.lit(sniff_dialect(read_sample(first)).n_cols).alias("n_cols"))
+        rows = seen if rows is None else rows.unionByName(seen)
+    return rows.agg(F.count("*").cast("int").alias("files"), F.count_if(F.col("quotes") > 0).cast("int").alias("quoted_files"), F.percentile("n_cols", 0.5).alias("median_cols"), F.max("n_cols").cast("int").alias("most_cols"), F.count_if(F.col("returns") == 0).cast("int").alias("lf_files"), F.count_if(F.col("invalid") > 0).cast("int").alias("invalid_files"))
 
 
 @query("csv_in_csv", "SELECT 40 AS n")
@@ -585,9 +611,9 @@ def _materialise(spark, sf_dir):
     return baselines.materialise_then_cast(spark, rendered(spark, sf_dir, "events"), Dialect(), schema_of(spark, sf_dir, "events")).select("event_id", "user_id", "value")
 
 
-@query("baseline_lazy_iterator", "SELECT count(*) AS n FROM nation")
+@query("baseline_lazy_iterator", "SELECT count(*) AS n FROM customer")
 def _lazy(spark, sf_dir):
-    return one_row(spark, "n long", baselines.lazy_iterator(spark, rendered(spark, sf_dir, "nation"), Dialect(), 3))
+    return one_row(spark, "n long", baselines.lazy_iterator(spark, rendered(spark, sf_dir, "customer"), Dialect(), 5))
 
 
 # Other formats.

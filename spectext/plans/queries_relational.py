@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spectext.functions import surface
+from spectext.plans.pruning import pruned_columns
 from spectext.plans.queries_parse import parsed, query, schema_of
 from spectext.sources.corpus import rendered
-from spectext.sources.datasource import register
+from spectext.sources.datasource import load, register
 from spectext.sources.dialect import Dialect
 from spectext.streaming import tail as streams
 
@@ -18,12 +19,13 @@ def cents(name: str):
 
 
 def _sql(name: str, text: str, tables: list[str]) -> None:
-    """The same text for both engines, over views of parsed tables."""
+    """The same text for both engines, over views of parsed tables, each with the columns that the plan reads."""
 
     @query(name, text)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        wanted = pruned_columns(spark, text, {t: schema_of(spark, sf_dir, t) for t in tables})
         for t in tables:
-            parsed(spark, sf_dir, t).createOrReplaceTempView(t)
+            parsed(spark, sf_dir, t, wanted[t]).createOrReplaceTempView(t)
         return spark.sql(text)
 
 
@@ -63,10 +65,10 @@ def _anti(spark, sf_dir):
 _sql("join_range", "SELECT p_partkey, count(*) AS n FROM part JOIN nation ON p_size BETWEEN n_nationkey AND n_nationkey + 2 GROUP BY p_partkey", ["part", "nation"])
 
 
-@query("join_asof", "SELECT o_orderkey, (SELECT max(ts) FROM events WHERE ts <= o_orderdate + INTERVAL 1 DAY) AS last_ts FROM orders WHERE o_orderkey % 50 = 0")
+@query("join_asof", "SELECT o_orderkey, e.ts AS last_ts FROM orders ASOF LEFT JOIN events e ON o_orderdate + INTERVAL 1 DAY >= e.ts")
 def _asof(spark, sf_dir):
     """The latest event up to a day after each order: both sides in one window, by day first, so that no task holds all."""
-    orders = parsed(spark, sf_dir, "orders", ["o_orderkey", "o_orderdate"]).where("o_orderkey % 50 = 0").select("o_orderkey", F.expr("o_orderdate + interval 1 day").alias("at"))
+    orders = parsed(spark, sf_dir, "orders", ["o_orderkey", "o_orderdate"]).select("o_orderkey", F.expr("o_orderdate + interval 1 day").alias("at"))
     events = parsed(spark, sf_dir, "events", ["ts"])
     day = lambda c: F.date_trunc("day", c)
     both = orders.select("o_orderkey", "at", F.lit(None).cast("timestamp_ntz").alias("ts")).unionByName(events.select(F.lit(None).cast("long").alias("o_orderkey"), F.col("ts").alias("at"), "ts"))
@@ -146,9 +148,9 @@ def _udtf(spark, sf_dir):
 
 @query("datasource_batch", "SELECT event_id, user_id, event_type FROM events")
 def _source(spark, sf_dir):
-    register(spark)
+    """Byte chunks are stitched by a job, and the ranges it proves are the partitions of the scan."""
     schema = schema_of(spark, sf_dir, "events")
-    return spark.read.format("spectext").schema(schema).option("dialect", Dialect().to_json()).load(rendered(spark, sf_dir, "events")).select("event_id", "user_id", "event_type")
+    return load(spark, rendered(spark, sf_dir, "events"), Dialect(), schema, 1 << 16).select("event_id", "user_id", "event_type")
 
 
 def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:

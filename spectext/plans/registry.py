@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from spectext.plans import queries_parse, queries_relational
+from spectext.plans import queries_more, queries_parse, queries_relational
 
 flagship = queries_parse.flagship
 
 
 def queries() -> dict:
-    assert queries_relational
+    assert queries_relational and queries_more  # they register themselves
     return dict(queries_parse.QUERIES)
 
 

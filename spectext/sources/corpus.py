@@ -18,9 +18,6 @@ KEYS = {
 }
 #: The text column that is always quoted; tables without one are rendered bare.
 TEXT = {"documents": ["text"], "pages": ["html"], "events": ["props"], "conversations": ["text"], "benchmark": ["text"]}
-#: Rows up to which a rendering is one file.
-ONE_FILE_ROWS = 5_000_000
-
 _made: dict[tuple, str] = {}
 
 
@@ -61,29 +58,37 @@ def record_text(df: DataFrame, dialect: Dialect, quote_columns: list[str] | str)
     return F.concat(*parts)
 
 
-def write_text(df: DataFrame, path: str, dialect: Dialect, *, quote_columns: list[str] | str = (), order_by: list[str] = (), single_file: bool | None = None) -> str:
-    """A dialect-aware text sink. With single_file unset, large tables become many files in order."""
+def write_text(df: DataFrame, path: str, dialect: Dialect, *, quote_columns: list[str] | str = (), order_by: list[str] = (), single_file: bool = True) -> str:
+    """A dialect-aware text sink: one file, however large, or a file a partition, in order of their names; a header is in each."""
     df = widened(df)
-    lines = (df.orderBy(*order_by) if order_by else df).select(record_text(df, dialect, quote_columns).alias("value"))
-    single = df.count() <= ONE_FILE_ROWS if single_file is None else single_file
-    if single:
+    if order_by and not single_file:
+        # A number of its own, so that small tables aren't put together again.
+        df = df.repartitionByRange(max(2, df.sparkSession.sparkContext.defaultParallelism), *order_by).sortWithinPartitions(*order_by)
+    lines = (df.orderBy(*order_by) if order_by and single_file else df).select(record_text(df, dialect, quote_columns).alias("value"))
+    if single_file:
         lines = lines.coalesce(1)
     if dialect.header:
-        if not single:
-            raise ValueError("a header needs a single file")
-        head = df.sparkSession.createDataFrame([(dialect.delimiter.join(df.columns),)], "value string")
-        lines = head.coalesce(1).union(lines).coalesce(1)
+        head = dialect.delimiter.join(df.columns)
+
+        def headed(batches):
+            import pyarrow as pa
+
+            yield pa.RecordBatch.from_pydict({"value": [head]})
+            for batch in batches:
+                yield pa.RecordBatch.from_arrays([batch.column(0)], names=["value"])
+
+        lines = lines.mapInArrow(headed, "value string")
     lines.write.option("lineSep", dialect.terminator).text(path)
     return path
 
 
-def rendered(spark: SparkSession, sf_dir: str, name: str, dialect: Dialect = Dialect(), quote_columns: list[str] | str | None = None) -> str:
+def rendered(spark: SparkSession, sf_dir: str, name: str, dialect: Dialect = Dialect(), quote_columns: list[str] | str | None = None, single_file: bool = True) -> str:
     """The path of a table rendered in its key order; made once a session."""
     quote = TEXT.get(name, []) if quote_columns is None else quote_columns
-    key = (spark.sparkContext.applicationId, sf_dir, name, dialect, str(quote))
+    key = (spark.sparkContext.applicationId, sf_dir, name, dialect, str(quote), single_file)
     if key not in _made:
         df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
-        _made[key] = write_text(df, shared_path(spark, f"text-{name}"), dialect, quote_columns=quote, order_by=KEYS[name])
+        _made[key] = write_text(df, shared_path(spark, f"text-{name}"), dialect, quote_columns=quote, order_by=KEYS[name], single_file=single_file)
     return _made[key]
 
 
@@ -122,26 +127,30 @@ def synthetic(kind: str, size: int, seed: int = 0) -> tuple[bytes, list[list[str
     return "".join(out).encode(), rows
 
 
-def faults(spark: SparkSession, sf_dir: str) -> list[tuple[str, bytes, str, int]]:
-    """(name, file, cause, place of the record at fault): small files with one fault each."""
-    rows = spark.read.parquet(f"{sf_dir}/orders.parquet").orderBy("o_orderkey").limit(200).select("o_orderkey", "o_custkey", "o_orderstatus").collect()
-    good = [f"{r[0]},{r[1]},{r[2]}" for r in rows]
+#: Kinds of faults: the record at fault in hexadecimal, its terminator, the cause, and the place in the record that is reported.
+FAULTS = {
+    "bad_utf8": (b"7,\xff8,F", "\n", "utf8", 2), "missing_field": (b"7,8", "\n", "field_count", 0), "extra_field": (b"7,8,F,9", "\n", "field_count", 0),
+    "bare_lf": (b"7,8,F\n7,8,F", "\r\n", "line_ending", 5), "open_quote": (b'7,8,"F', "\n", "unterminated_quote", 0), "oversize": (b"7," + b"8" * 5000 + b",F", "\n", "record_too_large", 0),
+}
+#: Place of the fault among the keys of orders, as a share of the largest; an open quote is behind them all.
+FAULT_AT = 0.6
+
+
+def fault_key(name: str) -> str:
+    """SQL of the last key of orders in front of the fault, the same for both engines."""
+    return "max(o_orderkey)" if name == "open_quote" else f"CAST(floor({FAULT_AT} * max(o_orderkey)) AS BIGINT)"
 
-    def broken(record: bytes, line: bytes = b"\n", at: int = 120) -> tuple[bytes, int]:
-        head = b"".join(g.encode() + line for g in good[:at])
-        return head + record + b"".join(g.encode() + line for g in good[at:]), len(head)
 
+def faults(spark: SparkSession, sf_dir: str) -> list[tuple[str, str, str, int, Dialect]]:
+    """(name, path, cause, place in the record at fault, dialect): three columns of the whole orders table with one fault each."""
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    rows = orders.select("o_orderkey", F.lit(0).alias("turn"), F.concat_ws(",", F.col("o_orderkey").cast("string"), F.col("o_custkey").cast("string"), "o_orderstatus").alias("value"))
     out = []
-    for name, record, line, cause, shift in (
-        ("bad_utf8", b"7,\xff8,F\n", b"\n", "utf8", 2),
-        ("missing_field", b"7,8\n", b"\n", "field_count", 0),
-        ("extra_field", b"7,8,F,9\n", b"\n", "field_count", 0),
-        ("bare_lf", b"7,8,F\n", b"\r\n", "line_ending", 5),
-        ("open_quote", b'7,8,"F\n', b"\n", "unterminated_quote", 0),
-        ("oversize", b"7," + b"8" * 5000 + b",F\n", b"\n", "record_too_large", 0),
-    ):
-        data, at = broken(record, line)
-        out.append((name, data, cause, at + shift))
+    for name, (record, line, cause, shift) in FAULTS.items():
+        at = orders.agg(F.expr(fault_key(name)).alias("o_orderkey")).select("o_orderkey", F.lit(1).alias("turn"), F.unhex(F.lit(record.hex())).cast("string").alias("value"))
+        path, dialect = shared_path(spark, f"fault-{name}"), Dialect(terminator=line, max_record_bytes=4000)
+        rows.unionByName(at).orderBy("o_orderkey", "turn").select("value").coalesce(1).write.option("lineSep", line).text(path)
+        out.append((name, path, cause, shift, dialect))
     return out
 
 

@@ -1,9 +1,11 @@
 """spark.read.format("spectext") and spark.readStream.format("spectext").
 
-Batch: with a boundary index every range is a partition; without one every file is,
-since a data source can't run the boundary job while it is planned. Stream: files of
+Batch: a data source can't run a job while it is planned, so ``load`` runs the speculative
+one first and hands over its boundary index: every range is a partition. Without an index
+a file is a partition, and files over ``whole_file_bytes`` are refused. Stream: files of
 one folder are tailed; the offset holds each file's cursor, the end of its last whole
-record, so an unfinished record waits for its rest.
+record, so an unfinished record waits for its rest. A batch takes at most ``batch_bytes``
+of a file, and is split at ends of records into ranges that are read in parallel.
 """
 
 from __future__ import annotations
@@ -22,6 +24,10 @@ from spectext.sources.dialect import Dialect, ParseError
 from spectext.sources.ranges import RangeReader, local_path
 
 
+#: Without an index, larger files are refused; bytes of a file in a batch of a stream; bytes of a range of it.
+WHOLE_FILE_BYTES, BATCH_BYTES, RANGE_BYTES = 64 << 20, 256 << 20, 16 << 20
+
+
 @dataclass
 class TextRange(InputPartition):
     path: str
@@ -63,7 +69,11 @@ class SpecTextReader(DataSourceReader):
 
             rows = ds.dataset(local_path(index) or index, format="parquet", exclude_invalid_files=True).to_table(columns=["path", "first_pos", "end_pos"]).to_pylist()
             return [TextRange(r["path"], r["first_pos"], r["end_pos"]) for r in rows]
-        return [TextRange(p, data_start(RangeReader(p), self.dialect, n), n) for p, n in _files(self.options) if n]
+        files, most = _files(self.options), int(self.options.get("whole_file_bytes", WHOLE_FILE_BYTES))
+        for path, size in files:
+            if size > most:
+                raise ValueError(f"{path} has {size} bytes: read it with spectext.sources.datasource.load, or give a boundary_index (whole_file_bytes is {most})")
+        return [TextRange(p, data_start(RangeReader(p), self.dialect, n), n) for p, n in files if n]
 
     def read(self, partition: TextRange):
         yield from _read(partition, self.dialect, self.schema)
@@ -74,6 +84,8 @@ class SpecTextStreamReader(DataSourceStreamReader):
         self.schema, self.options = schema, options
         self.dialect = Dialect.from_json(options["dialect"]) if "dialect" in options else Dialect()
         self.cursors: dict[str, int] = {}
+        # Ends of records at which a batch's ranges are cut, by file; a batch that is planned anew is one range.
+        self.cuts: dict[str, list[int]] = {}
 
     def initialOffset(self) -> dict:
         return {"cursors": "{}"}
@@ -91,13 +103,17 @@ class SpecTextStreamReader(DataSourceStreamReader):
             if size < at:
                 raise ParseError(path, -1, size, "misaligned", "the file has become shorter than its cursor")
             inside, start, done = False, at, at
-            while start < size:
-                stop = min(size, start + (16 << 20))
+            most = at + int(self.options.get("batch_bytes", BATCH_BYTES))
+            # A record that is longer than a batch is read on to its end.
+            while start < size and (start < most or done == at):
+                stop = min(size, start + RANGE_BYTES)
                 scan = kernel(np.frombuffer(reader.read(start, stop), np.uint8), inside, False)
-                ends = scan.marks[scan.is_end]
-                done = start + int(ends[-1]) + 1 if len(ends) else done
+                if len(scan.ends):
+                    done = start + int(scan.ends[-1]) + 1
+                    self.cuts.setdefault(path, []).append(done)
                 inside, start = scan.inside_after, stop
             self.cursors[path] = done
+            reader.close()
         return {"cursors": json.dumps(self.cursors, sort_keys=True)}
 
     def partitions(self, start: dict, end: dict):
@@ -106,15 +122,16 @@ class SpecTextStreamReader(DataSourceStreamReader):
         for path, hi in sorted(new.items()):
             lo = old.get(path)
             lo = data_start(RangeReader(path), self.dialect, hi) if lo is None else lo
-            if lo < hi:
-                out.append(TextRange(path, lo, hi))
+            edges = [lo, *(c for c in sorted(self.cuts.get(path, [])) if lo < c < hi), hi]
+            out += [TextRange(path, a, b) for a, b in zip(edges, edges[1:], strict=False) if a < b]
         return out
 
     def read(self, partition: TextRange):
         yield from _read(partition, self.dialect, self.schema)
 
     def commit(self, end: dict) -> None:
-        self.cursors = json.loads(end["cursors"])
+        done = json.loads(end["cursors"])
+        self.cuts = {p: [c for c in cuts if c > done.get(p, 0)] for p, cuts in self.cuts.items()}
 
 
 class SpecTextSource(DataSource):
@@ -141,4 +158,16 @@ def register(spark) -> None:
     spark.dataSource.register(SpecTextSource)
 
 
-__all__ = ["SpecTextSource", "register", "pa"]
+def load(spark, path: str, dialect: Dialect, schema: StructType, chunk_bytes: int | None = None):
+    """The format's scan over ranges that the speculative job has proved, so that any file is read in parallel."""
+    from spectext.operators.fold import count_records, speculative_fold
+    from spectext.operators.records import save_index
+    from spectext.sources.shared import shared_path
+
+    register(spark)
+    index = shared_path(spark, "boundary-index")
+    save_index(speculative_fold(spark, path, dialect, len(schema), count_records(), chunk_bytes=chunk_bytes), index)
+    return spark.read.format("spectext").schema(schema).option("dialect", dialect.to_json()).option("boundary_index", index).load(path)
+
+
+__all__ = ["SpecTextSource", "load", "register", "pa"]

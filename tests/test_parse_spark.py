@@ -11,7 +11,7 @@ from spectext.operators.fold import Fold, speculative_fold
 from spectext.operators.records import boundaries, load_index, read_ragged, read_spectext, records_iter, save_index
 from spectext.plans import chunks as planning
 from spectext.plans.chunks import ChunkPlan, adaptive_chunk_bytes, parallelism
-from spectext.sources.corpus import faults, rendered, widened
+from spectext.sources.corpus import FAULTS, faults, rendered, widened
 from spectext.sources.dialect import Dialect, ParseError, RejectRecord
 
 
@@ -65,18 +65,19 @@ def test_index_positions_and_pruning(spark, sf_dir, tmp_path):
     assert boundaries(result.choices).count() == index.count()
 
 
-def test_first_error_and_skips(spark, sf_dir, tmp_path):
-    for name, data, cause, at in faults(spark, sf_dir):
-        path = tmp_path / f"{name}.csv"
-        path.write_bytes(data)
-        dialect = Dialect(terminator="\r\n" if name == "bare_lf" else "\n", max_record_bytes=4000)
+def test_first_error_and_skips(spark, sf_dir):
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    n = orders.count()
+    for name, path, cause, shift, dialect in faults(spark, sf_dir):
+        data = bytes(spark.read.format("binaryFile").load(path).first()["content"])
+        want = data.index(FAULTS[name][0]) + shift
         with pytest.raises(ParseError) as error:
-            speculative_fold(spark, str(path), dialect, 3, folds.count_records(), chunk_bytes=256)
-        assert (error.value.code, error.value.position) == (cause, at), name
+            speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=256)
+        assert (error.value.code, error.value.position) == (cause, want), name
         if cause != "unterminated_quote":
             for mode in ("skip_at_stitch", "skip_shadow"):
-                out = speculative_fold(spark, str(path), dialect, 3, folds.count_records(), chunk_bytes=512, on_error=mode)
-                assert out.value == 200, (name, mode, out.value)
+                out = speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=512, on_error=mode)
+                assert out.value == n + (name == "bare_lf"), (name, mode, out.value)
                 assert cause in {r["cause"] for r in out.rejects.collect()}
 
 
