@@ -36,16 +36,17 @@ MARGIN = 1
 #: Fitting the share of the size that a difference must have: characters of a row, the quantile of right answers' shares, the part of it that is asked for.
 CUTS, QUANTILE, PART = (100, SAMPLE_CHARS), 0.01, 0.5
 
-
-@lru_cache
-def _not_letters() -> re.Pattern:
-    """What isn't a letter of Unicode: numerals like the half or the Roman eight are word characters, but no letters."""
-    numerals = "".join(c for c in map(chr, range(0x110000)) if c.isalnum() and not c.isalpha())
-    return re.compile(rf"[\W_{re.escape(numerals)}]+")
+_NOT_LETTERS = re.compile(r"[\W\d_]+")
 
 
 def letters(text: str) -> bytes:
-    return f" {_not_letters().sub(' ', text).strip().lower()} ".encode("utf-8", "surrogatepass")
+    """The text's letters of Unicode, folded, with one space for whatever else stands between."""
+    kept = _NOT_LETTERS.sub(" ", text)
+    if not kept.isascii():
+        # Numerals like the half or the Roman eight are word characters, but no letters.
+        odd = "".join(c for c in set(kept) if not c.isalpha() and c != " ")
+        kept = re.sub(f"[ {re.escape(odd)}]+", " ", kept) if odd else kept
+    return f" {kept.strip().lower()} ".encode("utf-8", "surrogatepass")
 
 
 def held_out(doc_id: str = "doc_id") -> Column:
