@@ -10,8 +10,11 @@ def build_column(block: np.ndarray, opens: np.ndarray, closes: np.ndarray, drop:
     """A large_string array of block[open:close] without dropped bytes; null: which are null."""
     lengths = np.maximum(closes - opens, 0)
     ends = np.cumsum(lengths)
-    places = np.arange(int(ends[-1]) if len(ends) else 0) - np.repeat(ends - lengths - opens, lengths)
-    data = block[places]
+    # Places fit 32 bits in all blocks but those of very long records.
+    small = np.int32 if len(block) < 1 << 31 and (not len(ends) or ends[-1] < 1 << 31) else np.int64
+    places = np.arange(int(ends[-1]) if len(ends) else 0, dtype=small)
+    places -= np.repeat((ends - lengths - opens).astype(small), lengths)
+    data = block.take(places)
     if len(drop):
         lost = np.zeros(len(block) + 1, dtype=bool)
         lost[drop] = True
