@@ -314,9 +314,10 @@ def _records(block: np.ndarray, scan: Scan, rules: Rules, begin: int, first: int
     return Parsed(block, scan, dialect, begin, first, end, n, len(kept), kept, widths, int(b), dropped, sorted(faults)), None
 
 
-def run_skipping(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[Attempt], None]) -> list[Attempt]:
-    """A chunk from its cursor without the records at fault, those that judge rejects included."""
-    attempt = run_attempt(reader, chunk["lo"], chunk["hi"], chunk["file_len"], rules, cursor=chunk["cursor"], skip=True)
+def run_skipping(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[Attempt], None], inside: bool = False, grammar: str = "lenient", cursor: int | None = None) -> list[Attempt]:
+    """A chunk from its cursor, or under a guess, without the records at fault, those that judge rejects included."""
+    cursor = chunk["cursor"] if cursor is None else cursor
+    attempt = run_attempt(reader, chunk["lo"], chunk["hi"], chunk["file_len"], rules, inside, grammar, cursor, True)
     while attempt.outcome == "ok":
         try:
             judge(attempt)
@@ -338,8 +339,8 @@ def run_chunk(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[A
     guesses = [(False, "known")] if cursor is not None else assumptions(rules.dialect, rules.priority)
     out: list[Attempt] = []
 
-    def attempted(inside: bool, grammar: str, skip: bool = False) -> bool:
-        attempt = run_attempt(reader, lo, hi, file_len, rules, inside, grammar, cursor, skip)
+    def attempted(inside: bool, grammar: str) -> bool:
+        attempt = run_attempt(reader, lo, hi, file_len, rules, inside, grammar, cursor)
         if attempt.outcome == "ok":
             try:
                 judge(attempt)
@@ -356,7 +357,6 @@ def run_chunk(reader: RangeReader, chunk: dict, rules: Rules, judge: Callable[[A
         # The guesses' shadows, that drop what is wrong; the one that drops least is kept.
         shadows = []
         for inside, grammar in dict.fromkeys((i, g) for i, g in guesses if g != "strict" or len(guesses) == 1):
-            if attempted(inside, grammar, skip=True):
-                shadows.append(out.pop())
+            shadows += [a for a in run_skipping(reader, chunk, rules, judge, inside, grammar, cursor) if a.outcome == "ok"]
         out += sorted(shadows, key=lambda a: len(a.parsed.rejects))[:1]
     return out

@@ -91,15 +91,17 @@ def parse(tmp_path, data: bytes, chunk_bytes: int, dialect: Dialect, n_cols: int
         for t, a in enumerate(run_chunk(reader, chunk, rules, lambda a: None), 1):
             rows.append(vars(a) | {"chunk_no": number, "attempt_no": t, "hi": chunk["hi"], "lo": lo})
             parsed[number, t] = [c.to_pylist() for c in a.parsed.columns()] if a.parsed else None
-    while True:
-        choices, again = walk(rows)
-        if again is None:
-            break
+
+    def repair(chunk, skip):
+        nonlocal repairs
         repairs += 1
-        chunk = {"lo": again["lo"], "hi": again["hi"], "file_len": len(data), "cursor": again["cursor"]}
-        a = run_chunk(reader, chunk, rules, lambda a: None)[0]
-        rows.append(vars(a) | {"chunk_no": again["chunk_no"], "attempt_no": 100, "hi": chunk["hi"], "lo": chunk["lo"]})
-        parsed[again["chunk_no"], 100] = [c.to_pylist() for c in a.parsed.columns()] if a.parsed else None
+        a = run_chunk(reader, chunk, rules, lambda a: None)[-1]
+        parsed[chunk["chunk_no"], 100] = [c.to_pylist() for c in a.parsed.columns()] if a.parsed else None
+        return [vars(a) | {"chunk_no": chunk["chunk_no"], "attempt_no": 100, "hi": chunk["hi"], "lo": chunk["lo"]}]
+
+    for row in rows:
+        row["file_len"] = len(data)
+    choices = list(walk(rows, repair))
     out = []
     for c in choices:
         assert c["outcome"] == "ok", c

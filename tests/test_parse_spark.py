@@ -70,7 +70,7 @@ def test_first_error_and_skips(spark, sf_dir):
     n = orders.count()
     for name, path, cause, shift, dialect in faults(spark, sf_dir):
         data = bytes(spark.read.format("binaryFile").load(path).first()["content"])
-        want = data.index(FAULTS[name][0]) + shift
+        want = data.index(b"\n" + FAULTS[name][0] + FAULTS[name][1].encode()) + 1 + shift
         with pytest.raises(ParseError) as error:
             speculative_fold(spark, path, dialect, 3, folds.count_records(), chunk_bytes=256)
         assert (error.value.code, error.value.position) == (cause, want), name
