@@ -27,6 +27,8 @@ from spectext.llm.tokens import encoder, ids_crc32
 
 #: Ids in a segment before it is closed after a whole document; one table each.
 SEGMENT_IDS = 4_000_000
+#: Words in a generation of a worker's cache: some 200 bytes each, in two generations.
+CACHE_WORDS = 1_000_000
 
 SEGMENT_SCHEMA = "shard int, part int, first long, n_ids long, n_docs long, docs binary, segment binary"
 RESULT_SCHEMA = "doc_id long, start long, n_tokens long, ids_crc32 long"
@@ -52,7 +54,7 @@ def write_segments(documents: DataFrame, path: str, vocabulary: str, end_id: int
         from pyspark import TaskContext
 
         shard = TaskContext.get().partitionId()
-        tokens, end = encoder(vocabulary), np.array([end_id], "<u2").tobytes()
+        tokens, end = encoder(vocabulary, CACHE_WORDS), np.array([end_id], "<u2").tobytes()
         ids: list[int | None] = []
         held: list[bytes] = []
         part = first = n = 0

@@ -54,8 +54,9 @@ class WordEncoder(dict):
     vocabularies), or white space leaves no token (vocabularies with word ends).
     """
 
-    def __init__(self, path: str, spaced: bool):
+    def __init__(self, path: str, spaced: bool, words: int = CACHE_WORDS):
         super().__init__()
+        self.words = words
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -120,7 +121,7 @@ class WordEncoder(dict):
         first, *words = text.split(" ")
         if not words or not first or first[-1].isspace() or any(map(text.__contains__, self.added)):
             return self.whole(text)
-        if len(self) > CACHE_WORDS:
+        if len(self) > self.words:
             self.older = dict(self)
             self.clear()
             self.runs.clear()
@@ -131,11 +132,11 @@ class WordEncoder(dict):
 
 
 @lru_cache(maxsize=2)
-def encoder(name: str) -> WordEncoder:
+def encoder(name: str, words: int = CACHE_WORDS) -> WordEncoder:
     """One encoder for each vocabulary file and Python worker, kept between tasks."""
     from spectext import _tokenizer_assets
 
-    return WordEncoder(_tokenizer_assets.path(name), spaced=name.startswith("byte"))
+    return WordEncoder(_tokenizer_assets.path(name), spaced=name.startswith("byte"), words=words)
 
 
 def ids_crc32(ids: np.ndarray) -> int:
