@@ -153,7 +153,7 @@ def data_start(reader: RangeReader, dialect: Dialect, file_len: int) -> int:
         size *= 2
 
 
-def _escaped_at(reader: RangeReader, lo: int, dialect: Dialect) -> bool:
+def escaped_at(reader: RangeReader, lo: int, dialect: Dialect) -> bool:
     """Whether the byte at lo is escaped: the run of escape bytes before it is odd."""
     if not (dialect.escape and dialect.quoting) or not lo:
         return False
@@ -176,7 +176,7 @@ def run_attempt(reader: RangeReader, lo: int, hi: int, file_len: int, rules: Rul
     if begin >= min(hi, file_len):
         return out
     before = int(reader.read(begin - 1, begin)[0]) if begin else -1
-    first_escaped = cursor is None and _escaped_at(reader, begin, dialect)
+    first_escaped = cursor is None and escaped_at(reader, begin, dialect)
     strict = grammar == "strict" and cursor is None and rules.strict_scope != "none"
     line = dialect.line_byte
 

@@ -65,25 +65,57 @@ def schema_oracle_reader(spark: SparkSession, paths, dialect: Dialect, n_cols: i
     return attempts_of(planning.planned(spark, paths, chunk_bytes), Rules(dialect, n_cols, "none"), count_records(), oracles.typed(kinds)).where("outcome = 'ok'")
 
 
+#: Neighbouring transition maps that one row of the next level composes.
+FAN_IN = 1024
+
+
+def _chained(rows: DataFrame, states: int, last: bool) -> DataFrame:
+    """Transition maps (ends, n by start state) of neighbours, composed FAN_IN at a time, in order; all of a file's if last."""
+    group = F.lit(0) if last else F.floor(F.col("chunk_no") / FAN_IN)
+    start = F.struct(F.array(*(F.lit(i) for i in range(states))).alias("ends"), F.array(*[F.lit(0).cast("long")] * states).alias("n"))
+
+    def then(done, following):
+        reached = [done["ends"][i] for i in range(states)]
+        ends = F.array(*(F.get(following["ends"], at) for at in reached))
+        n = F.array(*(done["n"][i] + F.get(following["n"], at) for i, at in enumerate(reached)))
+        return F.struct(ends.alias("ends"), n.alias("n"))
+
+    in_order = F.array_sort(F.collect_list(F.struct("chunk_no", "ends", "n")))
+    composed = rows.groupBy("file_id", "path", group.cast("long").alias("chunk_no")).agg(in_order.alias("maps"))
+    return composed.select("file_id", "path", "chunk_no", F.aggregate("maps", start, then).alias("c")).select("file_id", "path", "chunk_no", "c.*")
+
+
 def all_states(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int = planning.CHUNK_BYTES) -> DataFrame:
-    """Every chunk is scanned in both start states; chunk transitions are composed in order: path, n_records."""
+    """Every chunk is scanned in every start state; the chunks' transition maps are composed in order, in a tree: path, n_records.
+
+    A state is in quotes or not and, with an escape byte, whether the next byte is escaped.
+    """
+    starts = [(inside, escaped) for escaped in ((False, True) if dialect.quoting and dialect.escape else (False,)) for inside in ((False, True) if dialect.quoting else (False,))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kernel = compile_kernel(dialect)
         for batch in batches:
             for c in batch.to_pylist():
-                block = np.frombuffer(RangeReader(c["path"]).read(c["lo"], c["hi"]), np.uint8)
-                outside, inside = kernel(block, False, False), kernel(block, True, False)
-                tail = c["hi"] == c["file_len"] and len(block) and block[-1] != dialect.line_byte
-                row = {"file_id": c["file_id"], "path": c["path"], "chunk_no": c["chunk_no"], "out_to": int(outside.inside_after), "in_to": int(inside.inside_after), "out_n": int(outside.is_end.sum() + tail), "in_n": int(inside.is_end.sum() + tail)}
-                yield pa.RecordBatch.from_pylist([row], pa.schema([("file_id", pa.int32()), ("path", pa.string()), ("chunk_no", pa.int64()), ("out_to", pa.int32()), ("in_to", pa.int32()), ("out_n", pa.int64()), ("in_n", pa.int64())]))
+                reader = RangeReader(c["path"])
+                block = np.frombuffer(reader.read(c["lo"], c["hi"]), np.uint8)
+                ends, counts = [], []
+                for inside, escaped in starts:
+                    scan = kernel(block, inside, escaped)
+                    pending = bool(len(scan.escapes)) and int(scan.escapes[-1]) == len(block) - 1
+                    unfinished = c["hi"] == c["file_len"] and not (len(scan.ends) and scan.ends[-1] == len(block) - 1)
+                    ends.append(starts.index((scan.inside_after, pending)))
+                    counts.append(len(scan.ends) + unfinished)
+                row = {"file_id": c["file_id"], "path": c["path"], "chunk_no": c["chunk_no"], "ends": ends, "n": counts}
+                yield pa.RecordBatch.from_pylist([row], pa.schema([("file_id", pa.int64()), ("path", pa.string()), ("chunk_no", pa.int64()), ("ends", pa.list_(pa.int32())), ("n", pa.list_(pa.int64()))]))
+                reader.close()
 
-    chunks = planning.plan_chunks(planning.list_files(spark, paths), chunk_bytes)
-    maps = planning.assign(chunks, spark.sparkContext.defaultParallelism).mapInArrow(run, "file_id int, path string, chunk_no long, out_to int, in_to int, out_n long, in_n long")
-    # Quotes flip both states alike, so a chunk's map is a flip or none, and composing them is a sum's parity.
-    before = Window.partitionBy("file_id").orderBy("chunk_no").rowsBetween(Window.unboundedPreceding, -1)
-    state = maps.withColumn("inside", F.coalesce(F.sum("out_to").over(before), F.lit(0)) % 2)
-    return state.groupBy("path").agg(F.sum(F.when(F.col("inside") == 1, F.col("in_n")).otherwise(F.col("out_n"))).alias("n_records"))
+    files = planning.list_files(spark, paths)
+    most = -(-(files.agg(F.max("file_len")).first()[0] or 0) // chunk_bytes)
+    chunks = planning.plan_chunks(files, chunk_bytes)
+    maps = planning.assign(chunks, spark.sparkContext.defaultParallelism).mapInArrow(run, "file_id long, path string, chunk_no long, ends array<int>, n array<long>")
+    while most > FAN_IN:
+        maps, most = _chained(maps, len(starts), False), -(-most // FAN_IN)
+    return _chained(maps, len(starts), True).select("path", (F.col("n")[0] - int(dialect.header)).alias("n_records"))
 
 
 def quote_pattern_two_pass(spark: SparkSession, paths, dialect: Dialect, chunk_bytes: int = planning.CHUNK_BYTES) -> DataFrame:

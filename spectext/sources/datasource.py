@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, InputPartition
 from pyspark.sql.types import StructType
 
-from spectext.operators.attempt import Rules, data_start, run_attempt
+from spectext.operators.attempt import Rules, data_start, escaped_at, run_attempt
 from spectext.operators.records import arrow_types, batches_of, typed_columns
 from spectext.sources.dialect import Dialect, ParseError
 from spectext.sources.ranges import RangeReader, local_path
@@ -107,7 +107,8 @@ class SpecTextStreamReader(DataSourceStreamReader):
             # A record that is longer than a batch is read on to its end.
             while start < size and (start < most or done == at):
                 stop = min(size, start + RANGE_BYTES)
-                scan = kernel(np.frombuffer(reader.read(start, stop), np.uint8), inside, False)
+                escaped = start > at and escaped_at(reader, start, self.dialect)
+                scan = kernel(np.frombuffer(reader.read(start, stop), np.uint8), inside, escaped)
                 if len(scan.ends):
                     done = start + int(scan.ends[-1]) + 1
                     self.cuts.setdefault(path, []).append(done)

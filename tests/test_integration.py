@@ -56,3 +56,19 @@ def test_values_of_another_type_are_skipped(spark, tmp_path):
         got = read_spectext(spark, str(path), Dialect(), schema, chunk_bytes=256, on_error=mode, with_position=True)
         assert sorted(r["a"] for r in got.collect()) == [i for i in range(500) if i % 10 != 3], mode
         assert sorted(r["_row_no"] for r in got.collect()) == list(range(450)), mode
+
+
+def test_stream_offsets_behind_escapes(tmp_path, monkeypatch):
+    """Ends of records are found by ranges, and an escape byte may be the last one of a range."""
+    from spectext.sources import datasource
+
+    dialect = Dialect(escape="\\")
+    records = [f'{i},"{chr(92) * 2 * (i % 3)}a{chr(92)}"{chr(92)}"\nb"\n' for i in range(30)]
+    path = tmp_path / "e.csv"
+    path.write_text("".join(records) + '30,"not whole\n')
+    ends = {len("".join(records[: i + 1])) for i in range(30)}
+    for size in (1, 2, 3, 7, 64):
+        monkeypatch.setattr(datasource, "RANGE_BYTES", size)
+        reader = datasource.SpecTextStreamReader(StructType.fromDDL("a long, b string"), {"path": str(path), "dialect": dialect.to_json()})
+        reader.latestOffset()
+        assert reader.cursors == {str(path): max(ends)} and set(reader.cuts[str(path)]) <= ends

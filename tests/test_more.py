@@ -33,6 +33,18 @@ def test_baselines_count(spark, sf_dir):
         baselines.dense_mask(spark, path, Dialect(), n_cols=40)
 
 
+def test_all_states_with_escapes(spark, tmp_path, monkeypatch):
+    """Escape bytes and quotes at every chunk edge, several levels of composition, no last line break."""
+    monkeypatch.setattr(baselines, "FAN_IN", 3)
+    path = tmp_path / "e.csv"
+    text = "".join(f'{i},"a\\"\n{chr(92) * (2 * (i % 4))}",z\n' for i in range(40)) + '40,"b",z'
+    path.write_text(text)
+    for size in (1, 2, 5, 64, 1 << 20):
+        assert baselines.all_states(spark, str(path), Dialect(escape="\\"), size).first()["n_records"] == 41
+    path.write_text("a,b\n" * 7)
+    assert baselines.all_states(spark, str(path), Dialect(quoting=False), 5).first()["n_records"] == 7
+
+
 @pytest.mark.parametrize("kind", sorted(SYNTHETIC))
 def test_synthetic_kinds(spark, tmp_path, kind):
     data, rows = synthetic(kind, 60_000, 1)
@@ -79,6 +91,15 @@ def test_other_formats(spark, tmp_path):
     log.write_text("\n".join(entries) + "\n")
     for size in (11, 300, 1 << 20):
         assert [r["record"] for r in extend.fold_multiline(spark, str(log), r"\d{4}-\d\d-\d\d ", size).orderBy("start_pos").collect()] == entries
+    # Lines before the first match belong to none; one record covers many chunks; no last line break; a pattern of two lines.
+    log.write_text("preamble\n" + "2024-01-01 a\n" + "  at\n" * 2000 + "2024-01-02 b\n\n2024-01-03 c")
+    whole = ["2024-01-01 a\n" + "  at\n" * 1999 + "  at", "2024-01-02 b\n", "2024-01-03 c"]
+    for size in (97, 1 << 20):
+        assert [r["record"] for r in extend.fold_multiline(spark, str(log), r"^\d{4}-\d\d-\d\d ", size).orderBy("start_pos").collect()] == whole
+    for size in (97, 10_000, 1 << 20):
+        assert extend.fold_multiline(spark, str(log), r"2024.*\n(  at|2024)", size).count() == 1
+    log.write_text("")
+    assert extend.fold_multiline(spark, str(log), "x").isEmpty() and extend.fold_jsonl(spark, str(log)).isEmpty()
     lines = spark.createDataFrame([(i, v) for i, v in enumerate("\n".join(entries).split("\n"))], "n long, value string")
     assert [r["record"] for r in extend.sessionised_lines(spark, lines, r"^\d{4}-").orderBy("record_no").collect()] == entries
 
