@@ -2,12 +2,19 @@
 
 from __future__ import annotations
 
+import random
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spectext.functions.words import positions_loop, positions_unrolled
+from spectext.plans import chunks as planning
+from spectext.sources.ranges import MmapReader, PrefetchReader, RangeReader
+
 
 def timed(run: Callable[[], object], warm: int = 1, runs: int = 10) -> float:
     """Mean seconds of runs after warm ones."""
@@ -97,3 +104,47 @@ def density(places: DataFrame, width: int = 64) -> DataFrame:
 
 def slowdown(base: float, other: float) -> float:
     return other / base
+
+
+#: Ways to get at a chunk's bytes: (path, lo, hi) -> blocks.
+WAYS: dict[str, Callable] = {
+    "read": lambda path, lo, hi: [RangeReader(path).read(lo, hi)],
+    "mmap": lambda path, lo, hi: [MmapReader(path).read(lo, hi)],
+    "prefault": lambda path, lo, hi: [MmapReader(path, True).read(lo, hi)],
+    "prefetch": lambda path, lo, hi: PrefetchReader(path).blocks(lo, hi),
+}
+
+
+def reading_rates(spark: SparkSession, paths, ways: tuple[str, ...] = ("read", "mmap", "prefetch"), chunk_bytes: int | None = None, runs: int = 1) -> dict[str, float]:
+    """GB/s at which tasks read every chunk and count its line breaks, by way, behind a warm run each.
+
+    Mappings need local files. prefault touches a whole file for each chunk, so it is for small ones.
+    """
+    plan = planning.planned(spark, paths, chunk_bytes)
+    out, seen = {}, set()
+    for way in ways:
+
+        def run(batches: Iterator[pa.RecordBatch], known=plan.known, way=way) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                found = []
+                for row in batch.to_pylist():
+                    c = known.chunk(row["id"]) if known else row
+                    found.append(sum(int((np.frombuffer(b, np.uint8) == 10).sum()) for b in WAYS[way](c["path"], c["lo"], c["hi"])))
+                yield pa.RecordBatch.from_pydict({"n": pa.array(found, pa.int64())})
+
+        counted = plan.rows.mapInArrow(run, "n long").agg(F.sum("n"))
+        out[way] = throughput(plan.n_bytes, timed(lambda: seen.add(counted.first()[0]), 1, runs))  # noqa: B023
+    if len(seen) > 1:
+        raise ValueError(f"the ways to read differ: {seen}")
+    return out
+
+
+def index_costs(densities: tuple[int, ...] = (1, 4, 16, 48), words: int = 2000, seed: int = 0) -> dict[int, dict[str, float]]:
+    """Nanoseconds a set bit for listing the bits of 64-bit words, by bits set: one by one, eight at a time, and over all words at once."""
+    draw, out = random.Random(seed), {}
+    for bits in densities:
+        held = [sum(1 << i for i in draw.sample(range(64), bits)) for _ in range(words)]
+        flags = np.unpackbits(np.array(held, dtype="<u8").view(np.uint8), bitorder="little")
+        ways = {"loop": lambda: [positions_loop(w) for w in held], "unrolled": lambda: [positions_unrolled(w) for w in held], "whole": lambda: np.flatnonzero(flags)}  # noqa: B023
+        out[bits] = {way: timed(run, 1, 3) / (words * bits) * 1e9 for way, run in ways.items()}
+    return out

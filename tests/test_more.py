@@ -64,6 +64,13 @@ def test_readers(tmp_path):
     assert b"".join(PrefetchReader(str(path), 1000).blocks(3, len(data))) == data[3:]
 
 
+def test_reading_rates_and_index_costs(spark, sf_dir):
+    rates = measure.reading_rates(spark, rendered(spark, sf_dir, "orders"), ("read", "mmap", "prefault", "prefetch"), 1 << 16)
+    assert list(rates) == ["read", "mmap", "prefault", "prefetch"] and all(r > 0 for r in rates.values())
+    costs = measure.index_costs((1, 64), 20)
+    assert all(set(c) == {"loop", "unrolled", "whole"} and min(c.values()) > 0 for c in costs.values())
+
+
 def test_utf8():
     assert first_bad_byte("é€".encode()) is None and first_bad_byte(b"a\xffb") == 1 and first_bad_byte("é".encode()[:1]) == 0
     check = Utf8Check()
