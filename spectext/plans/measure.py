@@ -106,30 +106,29 @@ def slowdown(base: float, other: float) -> float:
     return other / base
 
 
-#: Ways to get at a chunk's bytes: (path, lo, hi) -> blocks.
-WAYS: dict[str, Callable] = {
-    "read": lambda path, lo, hi: [RangeReader(path).read(lo, hi)],
-    "mmap": lambda path, lo, hi: [MmapReader(path).read(lo, hi)],
-    "prefault": lambda path, lo, hi: [MmapReader(path, True).read(lo, hi)],
-    "prefetch": lambda path, lo, hi: PrefetchReader(path).blocks(lo, hi),
-}
+#: Readers by way; a task opens one for each file and keeps it, as the engine does.
+WAYS: dict[str, Callable] = {"read": RangeReader, "mmap": MmapReader, "prefault": lambda path: MmapReader(path, True), "prefetch": PrefetchReader}
 
 
-def reading_rates(spark: SparkSession, paths, ways: tuple[str, ...] = ("read", "mmap", "prefetch"), chunk_bytes: int | None = None, runs: int = 1) -> dict[str, float]:
+def reading_rates(spark: SparkSession, paths, ways: tuple[str, ...] = ("read", "mmap", "prefault", "prefetch"), chunk_bytes: int | None = None, runs: int = 1) -> dict[str, float]:
     """GB/s at which tasks read every chunk and count its line breaks, by way, behind a warm run each.
 
-    Mappings need local files. prefault touches a whole file for each chunk, so it is for small ones.
+    Mappings need local files. prefault has every task touch its files whole.
     """
     plan = planning.planned(spark, paths, chunk_bytes)
     out, seen = {}, set()
     for way in ways:
 
         def run(batches: Iterator[pa.RecordBatch], known=plan.known, way=way) -> Iterator[pa.RecordBatch]:
+            path = reader = None
             for batch in batches:
                 found = []
                 for row in batch.to_pylist():
                     c = known.chunk(row["id"]) if known else row
-                    found.append(sum(int((np.frombuffer(b, np.uint8) == 10).sum()) for b in WAYS[way](c["path"], c["lo"], c["hi"])))
+                    if c["path"] != path:
+                        path, reader = c["path"], WAYS[way](c["path"])
+                    blocks = reader.blocks(c["lo"], c["hi"]) if way == "prefetch" else [reader.read(c["lo"], c["hi"])]
+                    found.append(sum(int((np.frombuffer(b, np.uint8) == 10).sum()) for b in blocks))
                 yield pa.RecordBatch.from_pydict({"n": pa.array(found, pa.int64())})
 
         counted = plan.rows.mapInArrow(run, "n long").agg(F.sum("n"))

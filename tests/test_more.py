@@ -65,7 +65,7 @@ def test_readers(tmp_path):
 
 
 def test_reading_rates_and_index_costs(spark, sf_dir):
-    rates = measure.reading_rates(spark, rendered(spark, sf_dir, "orders"), ("read", "mmap", "prefault", "prefetch"), 1 << 16)
+    rates = measure.reading_rates(spark, rendered(spark, sf_dir, "orders"), chunk_bytes=1 << 16)
     assert list(rates) == ["read", "mmap", "prefault", "prefetch"] and all(r > 0 for r in rates.values())
     costs = measure.index_costs((1, 64), 20)
     assert all(set(c) == {"loop", "unrolled", "whole"} and min(c.values()) > 0 for c in costs.values())
