@@ -72,3 +72,19 @@ def test_stream_offsets_behind_escapes(tmp_path, monkeypatch):
         reader = datasource.SpecTextStreamReader(StructType.fromDDL("a long, b string"), {"path": str(path), "dialect": dialect.to_json()})
         reader.latestOffset()
         assert reader.cursors == {str(path): max(ends)} and set(reader.cuts[str(path)]) <= ends
+
+
+def test_stream_takes_all_that_is_there(tmp_path, monkeypatch):
+    """One look at the end takes in every whole record; a batch planned anew is cut into ranges too."""
+    monkeypatch.setattr(datasource, "RANGE_BYTES", 64)
+    monkeypatch.setattr(datasource, "BATCH_BYTES", 256, raising=False)
+    path = tmp_path / "a.csv"
+    path.write_text("".join(f'{i},"a\nb"\n' for i in range(500)) + "500,not whole")
+    whole = path.read_text().index("500,not")
+    options = {"path": str(path), "dialect": Dialect().to_json()}
+    first, again = (datasource.SpecTextStreamReader(StructType.fromDDL("a long, b string"), options) for _ in range(2))
+    end = first.latestOffset()
+    assert first.cursors == {str(path): whole}
+    parts = first.partitions(first.initialOffset(), end)
+    assert [(p.lo, p.hi) for p in again.partitions(again.initialOffset(), end)] == [(p.lo, p.hi) for p in parts]
+    assert len(parts) > 50 and sum(b.num_rows for p in parts for b in first.read(p)) == 500
