@@ -88,3 +88,18 @@ def test_stream_takes_all_that_is_there(tmp_path, monkeypatch):
     parts = first.partitions(first.initialOffset(), end)
     assert [(p.lo, p.hi) for p in again.partitions(again.initialOffset(), end)] == [(p.lo, p.hi) for p in parts]
     assert len(parts) > 50 and sum(b.num_rows for p in parts for b in first.read(p)) == 500
+
+
+def test_large_scans_are_not_broadcast(spark, sf_dir):
+    """The planner can't see a scan's size: a table over the threshold is joined by shuffle, a small one is broadcast."""
+    from spectext.plans.registry import queries
+
+    key = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(key)
+    try:
+        for most, joins in (("20k", ["SortMergeJoin"]), (before, [])):
+            spark.conf.set(key, most)
+            plan = queries()["join_star"](spark, sf_dir)._jdf.queryExecution().sparkPlan().toString()
+            assert [j for j in ("SortMergeJoin", "ShuffledHashJoin") if j in plan] == joins and "BroadcastHashJoin" in plan, most
+    finally:
+        spark.conf.set(key, before)
