@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from spectext.llm.tokens import let_go
+
 UNKNOWN = "und"
 RESULT_SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double, margin_bytes long, rejected boolean"
 
@@ -159,6 +161,7 @@ def identify(documents: DataFrame, dictionaries: dict[str, tuple[int, bytes]], s
     schema = RESULT_SCHEMA + (f", kept {given.schema['kept'].dataType.simpleString()}" if keep else "")
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        let_go()
         classifier = _classifier(*shared.value)
         for batch in batches:
             found = [classifier.predict(t.as_py()) for t in batch.column(2)]

@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 
 from spectext.llm.common import fresh_names, staged, text_or_empty
 from spectext.llm.components import components
+from spectext.llm.tokens import let_go
 
 SEED = 42
 #: Shingles that are hashed at once: bounds memory for very long texts.
@@ -195,28 +196,40 @@ BROADCAST_IDS = 1_000_000
 def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, exact: bool = False) -> DataFrame:
     """(doc_id, component) of documents with a partner of at least that similarity; component: the least doc_id that they reach.
 
-    A text is put in several blocks, each named by the least of its shingles' hashes under another
-    mixing. Within a block every distinct fingerprint of words emits its ball of radius 1; what meets
-    at a point, or has one fingerprint, is ordered by other least hashes, and each document is tied to
-    the one before it and to the least. Ties whose counts or sketches speak against them go; each other
-    one counts only if the whole texts' shingles are as similar as is wanted.
+    First most links are found cheaply: a text is put in several blocks, each named by the least of its
+    shingles' hashes under another mixing. Within a block every distinct fingerprint of words emits its ball
+    of radius 1; what meets at a point, or has one fingerprint, is ordered by other least hashes, and each
+    document is tied to the one before it and to the least. Ties whose counts or sketches speak against them
+    go; each other one counts only if the whole texts' shingles are as similar as is wanted. Then _missed
+    gives all pairs of different classes that can be as similar, so that no link between classes is lost.
 
-    exact: candidates are all pairs that share one of the shingle hashes that two such texts must share,
-    so that none is missed; the work grows with the square of the documents that share a shingle.
+    exact: candidates are all pairs that share one of the shingle hashes that two such texts must share;
+    the work grows with the square of the documents that share a shingle. The tests measure against it.
 
     Documents without words are near no others. A null or repeated doc_id is replaced, as _keyed says.
     """
     given = _keyed(documents)
+    if exact:
+        pairs = staged(_prefix_pairs(given, least, words), "candidates")
+        return components(_alike(pairs, given, least, words)).withColumnRenamed("node", "doc_id")
     marks = staged(_marks(given, words), "marks")
-    raw = staged(_prefix_pairs(given, least, words) if exact else _ties(marks), "candidates")
-    pairs = raw if exact else staged(_promising(raw, marks, least), "candidates")
-    return components(_alike(pairs, given, least, words)).withColumnRenamed("node", "doc_id")
+    pairs = staged(_promising(staged(_ties(marks), "candidates"), marks, least), "candidates")
+    links = staged(_alike(pairs, given, least, words), "links")
+    classes = staged(components(links), "classes")
+    missed = staged(_missed(given, classes, least, words), "missed")
+    if not missed.isEmpty():
+        more = staged(_alike(missed, given, least, words), "links")
+        if not more.isEmpty():
+            ties = classes.select(F.col("node").alias("a"), F.col("component").alias("b"))
+            classes = components(ties.unionByName(more))
+    return classes.withColumnRenamed("node", "doc_id")
 
 
 def _marks(given: DataFrame, words: int) -> DataFrame:
     """key, n (different shingles), mins (the sketch), fps (a fingerprint a block) of texts with words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        let_go()
         for batch in batches:
             keys, counts, mins, fps = [], [], [], []
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -290,6 +303,70 @@ def _prefix_pairs(given: DataFrame, least: float, words: int) -> DataFrame:
     return both.where("a > b").select("a", "b").distinct()
 
 
+#: Rows of the sample that shows which shingles are frequent, rows of it that a frequent one is in, and frequent ones at most.
+SAMPLE_ROWS, FREQUENT, MOST_FREQUENT = 20_000, 5, 200_000
+
+
+def _frequent(given: DataFrame, words: int) -> np.ndarray:
+    """Hashes of shingles that many documents have, from a sample. Whatever they are, no pair is lost: they only come last in an order."""
+    n = given.count()
+    bound = F.lit(min(1 << 30, SAMPLE_ROWS * (1 << 30) // max(1, n)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for text in batch.column(0):
+                held = [np.unique(h) for h in shingle_hashes(text.as_py(), words)]
+                if held:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(held)).view(np.int64))], names=["shingle"])
+
+    some = given.where(F.pmod(F.xxhash64("key"), F.lit(1 << 30)) < bound).select("text").mapInArrow(run, "shingle long")
+    counted = some.groupBy("shingle").agg(F.count("*").alias("n")).where(F.col("n") >= FREQUENT)
+    rows = counted.orderBy(F.desc("n"), "shingle").limit(MOST_FREQUENT).select("shingle").collect()
+    return np.sort(np.array([r["shingle"] for r in rows], dtype=np.int64).view(np.uint64))
+
+
+def _missed(given: DataFrame, classes: DataFrame, least: float, words: int) -> DataFrame:
+    """All pairs (a > b) of different classes that can be as similar as is wanted.
+
+    Two such texts share one of the first n - ceil(least n) + 1 of their shingles in any order that is the same
+    for all; here frequent shingles come last. Shingles whose documents are one class are left out first, so a
+    large group costs no pairs of its own. The pair's sizes, and what its texts have behind the shared shingle,
+    must leave room for the similarity.
+    """
+    frequent = given.sparkSession.sparkContext.broadcast(_frequent(given, words))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        late = frequent.value
+        for batch in batches:
+            found: list[tuple[int, int, np.ndarray]] = []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                held = [np.unique(h) for h in shingle_hashes(text.as_py(), words)]
+                if held:
+                    hashes = held[0] if len(held) == 1 else np.unique(np.concatenate(held))
+                    n = len(hashes)
+                    if len(late):
+                        at = np.minimum(np.searchsorted(late, hashes), len(late) - 1)
+                        hashes = hashes[np.argsort(late[at] == hashes, kind="stable")]
+                    found.append((key, n, hashes[: n - int(np.ceil(least * n - 1e-9)) + 1].view(np.int64)))
+            sizes = np.array([len(f[2]) for f in found], dtype=np.int64)
+            keys, counts = (np.repeat(np.array([f[k] for f in found], dtype=np.int64), sizes) for k in (0, 1))
+            places = np.concatenate([np.arange(k) for k in sizes]) if found else sizes
+            shingles = np.concatenate([f[2] for f in found]) if found else sizes
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in (keys, counts, places, shingles)], names=["key", "n", "place", "shingle"])
+
+    marked = staged(given.mapInArrow(run, "key long, n long, place long, shingle long"), "prefixes")
+    few = classes.count() <= BROADCAST_IDS
+    of = classes.select(F.col("node").alias("key"), "component")
+    marked = marked.join(F.broadcast(of) if few else of, "key", "left").withColumn("component", F.coalesce("component", "key"))
+    spread = marked.groupBy("shingle").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("shingle")
+    spread = staged(spread, "spread")
+    shared = staged(marked.join(F.broadcast(spread) if spread.count() <= BROADCAST_IDS else spread, "shingle", "left_semi"), "shared")
+    left, right = (shared.select("shingle", *(F.col(c).alias(f"{c}_{side}") for c in ("key", "n", "place", "component"))) for side in "ab")
+    fits = (F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9) & (F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) >= least / (1 + least) * (F.col("n_a") + F.col("n_b")) - 1e-6)
+    both = left.join(right, (left["shingle"] == right["shingle"]) & (F.col("key_a") > F.col("key_b")) & (F.col("component_a") != F.col("component_b")) & fits)
+    return both.select(F.col("key_a").alias("a"), F.col("key_b").alias("b")).distinct()
+
+
 def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:
     """Pairs that can be as similar as is wanted: their shingle counts allow it, and their sketches agree in AGREE places."""
     for side in "ab":

@@ -139,6 +139,18 @@ def encoder(name: str, words: int = CACHE_WORDS) -> WordEncoder:
     return WordEncoder(_tokenizer_assets.path(name), spaced=name.startswith("byte"), words=words)
 
 
+def let_go() -> None:
+    """Give back what the encoders of a Python worker hold: tasks of other operators, which the worker runs next, call it."""
+    if not encoder.cache_info().currsize:
+        return
+    encoder.cache_clear()
+    import ctypes
+
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def ids_crc32(ids: np.ndarray) -> int:
     """Unsigned crc32 of ids as little-endian unsigned 32-bit integers."""
     return zlib.crc32(ids.astype("<u4").tobytes())

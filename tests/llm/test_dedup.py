@@ -208,3 +208,17 @@ def test_repeated_and_null_ids_lose_no_text(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string, gone string")
     assert sorted(r["gone"] for r in without_near_duplicates(df).collect()) == ["a", "c", "e", "f", "g"]
     assert without_near_duplicates(df).columns == df.columns
+
+
+def test_no_link_hangs_on_the_ties(spark, monkeypatch):
+    """Links that no tie has found, from a large class, between classes and at the bound, with frequent shingles: as by brute force."""
+    draw = random.Random(12)
+    words = [f"w{i}" for i in range(60)]
+    rows = [(i, " ".join(draw.choice(words) if draw.random() < 0.02 else words[(k + i % 3) % 60] for k in range(draw.randint(40, 60)))) for i in range(90)]
+    want = {(r["doc_id"], r["component"]) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), exact=True).collect()}
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    whole = simhash._ties
+    for ties in (whole, lambda marks: whole(marks).where("a % 2 = 0"), lambda marks: whole(marks).where("false")):
+        monkeypatch.setattr(simhash, "_ties", ties)
+        got = {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()}
+        assert len(want) > 20 and got == want
