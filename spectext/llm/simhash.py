@@ -110,6 +110,8 @@ BLOCK_BITS = 32
 SKETCH = 16
 #: Pairs whose sketches agree in fewer places are given up: at a similarity of 0.8 that is a chance of some 2 in a million.
 AGREE = 5
+#: Longs of a text's parity bits.
+PARITY_LONGS = 8
 #: Documents of one fingerprint that stand at its points themselves; beyond, its least one does, and they meet in parts of so many.
 NODE_DOCS = 4096
 #: Pairs that are compared with one copy of a document's text.
@@ -146,14 +148,25 @@ def word_fingerprints(text: str, blocks: int = BLOCKS) -> list[int]:
     return out[:blocks]
 
 
-def shingle_sketch(text: str, words: int) -> tuple[int, list[int]]:
-    """(number of different shingles, the least of their hashes under each of SKETCH mixings)."""
+def distinct_hashes(text: str, words: int) -> np.ndarray:
+    """Hashes of the text's different shingles, in order."""
     held = [np.unique(h) for h in shingle_hashes(text, words)]
-    if not held:
-        return 0, []
-    hashes = held[0] if len(held) == 1 else np.unique(np.concatenate(held))
+    return held[0] if len(held) == 1 else np.unique(np.concatenate(held)) if held else np.zeros(0, dtype=np.uint64)
+
+
+def shingle_sketch(text: str, words: int) -> tuple[int, list[int], list[int]]:
+    """(number of different shingles, the least of their hashes under each of SKETCH mixings, their parity bits)."""
+    hashes = distinct_hashes(text, words)
+    if not len(hashes):
+        return 0, [], []
     least = np.array([mixed(hashes, 100 + k).min() for k in range(SKETCH)], dtype=np.uint64)
-    return len(hashes), least.view(np.int64).tolist()
+    return len(hashes), least.view(np.int64).tolist(), parities(hashes)
+
+
+def parities(hashes: np.ndarray) -> list[int]:
+    """PARITY_LONGS longs; each bit is the parity of the hashes that fall on it. Two sets differ in at least as many members as bits."""
+    odd = np.bincount((mixed(hashes, 200) % np.uint64(64 * PARITY_LONGS)).astype(np.int64), minlength=64 * PARITY_LONGS) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<i8").tolist()
 
 
 def shingle_set(text: str, words: int) -> set[bytes]:
@@ -199,9 +212,10 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, ex
     First most links are found cheaply: a text is put in several blocks, each named by the least of its
     shingles' hashes under another mixing. Within a block every distinct fingerprint of words emits its ball
     of radius 1; what meets at a point, or has one fingerprint, is ordered by other least hashes, and each
-    document is tied to the one before it and to the least. Ties whose counts or sketches speak against them
-    go; each other one counts only if the whole texts' shingles are as similar as is wanted. Then _missed
-    gives all pairs of different classes that can be as similar, so that no link between classes is lost.
+    document is tied to the least and, where that leaves them in different classes, to the one before it. Ties
+    whose counts or sketches speak against them go; each other one counts only if the whole texts' shingles are
+    as similar as is wanted. Then _missed gives all pairs of different classes that can be as similar, so that
+    no link between classes is lost.
 
     exact: candidates are all pairs that share one of the shingle hashes that two such texts must share;
     the work grows with the square of the documents that share a shingle. The tests measure against it.
@@ -213,45 +227,61 @@ def near_duplicates(documents: DataFrame, least: float = 0.8, words: int = 5, ex
         pairs = staged(_prefix_pairs(given, least, words), "candidates")
         return components(_alike(pairs, given, least, words)).withColumnRenamed("node", "doc_id")
     marks = staged(_marks(given, words), "marks")
-    pairs = staged(_promising(staged(_ties(marks), "candidates"), marks, least), "candidates")
-    links = staged(_alike(pairs, given, least, words), "links")
-    classes = staged(components(links), "classes")
-    missed = staged(_missed(given, classes, least, words), "missed")
-    if not missed.isEmpty():
-        more = staged(_alike(missed, given, least, words), "links")
-        if not more.isEmpty():
-            ties = classes.select(F.col("node").alias("a"), F.col("component").alias("b"))
-            classes = components(ties.unionByName(more))
-    return classes.withColumnRenamed("node", "doc_id")
+    ties = staged(_ties(marks), "candidates")
+    pairs = staged(_promising(ties.where("first").select("a", "b"), marks, least), "candidates")
+    classes = staged(components(staged(_alike(pairs, given, least, words), "links")), "classes")
+    pairs = staged(_promising(_between(ties.where("not first").select("a", "b"), classes), marks, least), "candidates")
+    classes = _joined(classes, pairs, given, least, words)
+    missed = staged(_missed(given, marks, classes, least, words), "missed")
+    return _joined(classes, missed, given, least, words).withColumnRenamed("node", "doc_id")
+
+
+def _joined(classes: DataFrame, pairs: DataFrame, given: DataFrame, least: float, words: int) -> DataFrame:
+    """The classes, contracted by those of the pairs that are as similar as is wanted."""
+    if pairs.isEmpty():
+        return classes
+    more = staged(_alike(pairs, given, least, words), "links")
+    if more.isEmpty():
+        return classes
+    ties = classes.select(F.col("node").alias("a"), F.col("component").alias("b"))
+    return staged(components(ties.unionByName(more)), "classes")
+
+
+def _between(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs that aren't of one class."""
+    for side in "ab":
+        pairs = pairs.join(classes.select(F.col("node").alias(side), F.col("component").alias(f"of_{side}")), side, "left")
+    return pairs.where(F.coalesce("of_a", "a") != F.coalesce("of_b", "b")).select("a", "b")
 
 
 def _marks(given: DataFrame, words: int) -> DataFrame:
-    """key, n (different shingles), mins (the sketch), fps (a fingerprint a block) of texts with words."""
+    """key, n (different shingles), mins (the sketch), bits (parities), fps (a fingerprint a block) of texts with words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         let_go()
         for batch in batches:
-            keys, counts, mins, fps = [], [], [], []
+            keys, counts, mins, bits, fps = [], [], [], [], []
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 whole = text.as_py()
-                n, sketch = shingle_sketch(whole, words)
+                n, sketch, odd = shingle_sketch(whole, words)
                 if n:
                     keys.append(key)
                     counts.append(n)
                     mins.append(sketch)
+                    bits.append(odd)
                     fps.append(word_fingerprints(whole))
-            kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int32())]
-            yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip([keys, counts, mins, fps], kinds, strict=True)], names=["key", "n", "mins", "fps"])
+            kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int32())]
+            yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip([keys, counts, mins, bits, fps], kinds, strict=True)], names=["key", "n", "mins", "bits", "fps"])
 
-    return given.mapInArrow(run, "key long, n long, mins array<long>, fps array<int>")
+    return given.mapInArrow(run, "key long, n long, mins array<long>, bits array<long>, fps array<int>")
 
 
 def _tidy(pairs: DataFrame) -> DataFrame:
-    return pairs.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    return pairs.where("a <> b").groupBy(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).agg(F.max("first").alias("first"))
 
 
 def _ties(marks: DataFrame) -> DataFrame:
-    """Candidate pairs (a > b) of documents that meet in the balls of a block, some for each document of a meeting."""
+    """Candidate pairs (a > b) of documents that meet in the balls of a block, some for each document of a meeting; first: b is a meeting's least."""
     from pyspark.sql import Window
 
     # A block's name, its fingerprint, and the least hashes by which those that meet are ordered.
@@ -278,8 +308,9 @@ def _ties(marks: DataFrame) -> DataFrame:
     order = Window.partitionBy("meeting").orderBy("o1", "o2", "o3", "key")
     whole = Window.partitionBy("meeting")
     tied = groups.select("key", F.lag("key").over(order).alias("last"), F.min("key").over(whole).alias("first"))
-    ties = tied.select(F.col("key").alias("a"), F.explode(F.array("first", "last")).alias("b")).where("b is not null")
-    to_rep = members.where(F.col("docs") > NODE_DOCS).select(F.col("key").alias("a"), F.col("rep").alias("b"))
+    both = F.array(F.struct(F.col("first").alias("b"), F.lit(True).alias("first")), F.struct(F.col("last").alias("b"), F.lit(False).alias("first")))
+    ties = tied.select(F.col("key").alias("a"), F.explode(both).alias("t")).select("a", "t.*").where("b is not null")
+    to_rep = members.where(F.col("docs") > NODE_DOCS).select(F.col("key").alias("a"), F.col("rep").alias("b"), F.lit(True).alias("first"))
     return _tidy(ties.unionByName(to_rep))
 
 
@@ -303,50 +334,86 @@ def _prefix_pairs(given: DataFrame, least: float, words: int) -> DataFrame:
     return both.where("a > b").select("a", "b").distinct()
 
 
-#: Rows of the sample that shows which shingles are frequent, rows of it that a frequent one is in, and frequent ones at most.
-SAMPLE_ROWS, FREQUENT, MOST_FREQUENT = 20_000, 5, 200_000
+#: Parts that a count of shingles is made in, and bits of a shingle's hash that it looks at.
+COUNT_PARTS, CODE_BITS = 1024, 42
+#: Of a text's shingles, those that are counted: the least hashes, some more than must be compared.
+COUNTED = 0.3
+#: Frequent shingles at most, the most frequent ones.
+MOST_FREQUENT = 1_000_000
 
 
-def _frequent(given: DataFrame, words: int) -> np.ndarray:
-    """Hashes of shingles that many documents have, from a sample. Whatever they are, no pair is lost: they only come last in an order."""
-    n = given.count()
-    bound = F.lit(min(1 << 30, SAMPLE_ROWS * (1 << 30) // max(1, n)))
+def _codes(hashes: np.ndarray) -> np.ndarray:
+    return hashes >> np.uint64(64 - CODE_BITS)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for text in batch.column(0):
-                held = [np.unique(h) for h in shingle_hashes(text.as_py(), words)]
-                if held:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(held)).view(np.int64))], names=["shingle"])
 
-    some = given.where(F.pmod(F.xxhash64("key"), F.lit(1 << 30)) < bound).select("text").mapInArrow(run, "shingle long")
-    counted = some.groupBy("shingle").agg(F.count("*").alias("n")).where(F.col("n") >= FREQUENT)
-    rows = counted.orderBy(F.desc("n"), "shingle").limit(MOST_FREQUENT).select("shingle").collect()
-    return np.sort(np.array([r["shingle"] for r in rows], dtype=np.int64).view(np.uint64))
+def _frequent(given: DataFrame, classes: DataFrame, words: int) -> np.ndarray:
+    """Codes of shingles that several classes have, by the least document of each. Whatever they are, no pair is lost: they only come last in an order.
 
+    Codes are dealt in parts, as bytes of 4 a shingle, so that counting moves little.
+    """
+    low = CODE_BITS - 10
+    rest = np.uint64((1 << low) - 1)
 
-def _missed(given: DataFrame, classes: DataFrame, least: float, words: int) -> DataFrame:
+    def dealt(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = []
+            for text in batch.column(0):
+                hashes = distinct_hashes(text.as_py(), words)
+                found.append(_codes(hashes[: int(COUNTED * len(hashes)) + 1]))
+            codes = np.sort(np.concatenate(found)) if found else np.zeros(0, dtype=np.uint64)
+            parts, starts = np.unique(codes >> np.uint64(low), return_index=True)
+            blobs = [p.astype("<u4").tobytes() for p in np.split(codes & rest, starts[1:])] if len(parts) else []
+            yield pa.RecordBatch.from_arrays([pa.array(parts.astype(np.int32)), pa.array(blobs, pa.binary())], names=["part", "codes"])
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from itertools import groupby
+
+        rows = ((p, c.as_buffer()) for batch in batches for p, c in zip(batch.column(0).to_pylist(), batch.column(1), strict=True))
+        for part, group in groupby(rows, key=lambda r: r[0]):
+            codes, n = np.unique(np.concatenate([np.frombuffer(c, "<u4") for _, c in group]), return_counts=True)
+            codes, n = codes[n > 1].astype(np.int64) | part << low, n[n > 1]
+            yield pa.RecordBatch.from_arrays([pa.array(codes), pa.array(n.astype(np.int64))], names=["code", "n"])
+
+    def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([batch.column(0).to_numpy().astype("<u8").tobytes()], pa.binary())], names=["codes"])
+
+    others = classes.where("node <> component").select(F.col("node").alias("key"))
+    firsts = given.join(F.broadcast(others) if others.count() <= BROADCAST_IDS else others, "key", "left_anti")
+    parts = firsts.select("text").mapInArrow(dealt, "part int, codes binary").repartition(min(COUNT_PARTS, max(1, given.sparkSession.sparkContext.defaultParallelism * 4)), "part")
+    counts = staged(parts.sortWithinPartitions("part").mapInArrow(counted, "code long, n long"), "counts")
+    held = bound = 0
+    for n, codes in sorted(((min(r["n"], 1000), r["codes"]) for r in counts.groupBy(F.least("n", F.lit(1000)).alias("n")).agg(F.count("*").alias("codes")).collect()), reverse=True):
+        held += codes
+        if held > MOST_FREQUENT:
+            break
+        bound = n
+    rows = counts.where(F.col("n") >= bound).select("code").mapInArrow(packed, "codes binary").collect() if bound else []
+    return np.sort(np.concatenate([np.frombuffer(r["codes"], "<u8") for r in rows])) if rows else np.zeros(0, dtype=np.uint64)
+
+
+def _missed(given: DataFrame, marks: DataFrame, classes: DataFrame, least: float, words: int) -> DataFrame:
     """All pairs (a > b) of different classes that can be as similar as is wanted.
 
     Two such texts share one of the first n - ceil(least n) + 1 of their shingles in any order that is the same
     for all; here frequent shingles come last. Shingles whose documents are one class are left out first, so a
-    large group costs no pairs of its own. The pair's sizes, and what its texts have behind the shared shingle,
-    must leave room for the similarity.
+    large group costs no pairs of its own. The pair's sizes, what its texts have behind the shared shingle, and
+    their parity bits, which differ in no more places than the sets in members, must leave room for the similarity.
     """
-    frequent = given.sparkSession.sparkContext.broadcast(_frequent(given, words))
+    frequent = given.sparkSession.sparkContext.broadcast(_frequent(given, classes, words))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         late = frequent.value
         for batch in batches:
             found: list[tuple[int, int, np.ndarray]] = []
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                held = [np.unique(h) for h in shingle_hashes(text.as_py(), words)]
-                if held:
-                    hashes = held[0] if len(held) == 1 else np.unique(np.concatenate(held))
-                    n = len(hashes)
+                hashes = distinct_hashes(text.as_py(), words)
+                n = len(hashes)
+                if n:
                     if len(late):
-                        at = np.minimum(np.searchsorted(late, hashes), len(late) - 1)
-                        hashes = hashes[np.argsort(late[at] == hashes, kind="stable")]
+                        codes = _codes(hashes)
+                        at = np.minimum(np.searchsorted(late, codes), len(late) - 1)
+                        hashes = hashes[np.argsort(late[at] == codes, kind="stable")]
                     found.append((key, n, hashes[: n - int(np.ceil(least * n - 1e-9)) + 1].view(np.int64)))
             sizes = np.array([len(f[2]) for f in found], dtype=np.int64)
             keys, counts = (np.repeat(np.array([f[k] for f in found], dtype=np.int64), sizes) for k in (0, 1))
@@ -361,18 +428,27 @@ def _missed(given: DataFrame, classes: DataFrame, least: float, words: int) -> D
     spread = marked.groupBy("shingle").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("shingle")
     spread = staged(spread, "spread")
     shared = staged(marked.join(F.broadcast(spread) if spread.count() <= BROADCAST_IDS else spread, "shingle", "left_semi"), "shared")
-    left, right = (shared.select("shingle", *(F.col(c).alias(f"{c}_{side}") for c in ("key", "n", "place", "component"))) for side in "ab")
-    fits = (F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9) & (F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) >= least / (1 + least) * (F.col("n_a") + F.col("n_b")) - 1e-6)
+    shared = shared.join(marks.select("key", "bits").dropDuplicates(["key"]), "key")
+    left, right = (shared.select("shingle", *(F.col(c).alias(f"{c}_{side}") for c in ("key", "n", "place", "component", "bits"))) for side in "ab")
+    both_n = F.col("n_a") + F.col("n_b")
+    fits = (F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9) & (F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) >= least / (1 + least) * both_n - 1e-6)
+    fits &= _near_enough(least)
     both = left.join(right, (left["shingle"] == right["shingle"]) & (F.col("key_a") > F.col("key_b")) & (F.col("component_a") != F.col("component_b")) & fits)
     return both.select(F.col("key_a").alias("a"), F.col("key_b").alias("b")).distinct()
 
 
+def _near_enough(least: float) -> Column:
+    """Whether the parity bits of two texts (n_a, bits_a, n_b, bits_b) differ in no more places than their sets may in members."""
+    differ = sum((F.bit_count(F.get("bits_a", F.lit(k)).bitwiseXOR(F.get("bits_b", F.lit(k)))) for k in range(PARITY_LONGS)), F.lit(0))
+    return differ <= (1 - least) / (1 + least) * (F.col("n_a") + F.col("n_b")) + 1e-6
+
+
 def _promising(pairs: DataFrame, marks: DataFrame, least: float) -> DataFrame:
-    """Pairs that can be as similar as is wanted: their shingle counts allow it, and their sketches agree in AGREE places."""
+    """Pairs that can be as similar as is wanted: their shingle counts and parities allow it, and their sketches agree in AGREE places."""
     for side in "ab":
-        pairs = pairs.join(marks.select(F.col("key").alias(side), F.col("n").alias(f"n_{side}"), F.col("mins").alias(f"mins_{side}")), side)
+        pairs = pairs.join(marks.select(F.col("key").alias(side), *(F.col(c).alias(f"{c}_{side}") for c in ("n", "mins", "bits"))), side)
     alike = F.size(F.filter(F.zip_with("mins_a", "mins_b", lambda x, y: x == y), lambda same: same))
-    return pairs.where((F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")) & (alike >= AGREE)).select("a", "b")
+    return pairs.where((F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b")) & (alike >= AGREE) & _near_enough(least)).select("a", "b")
 
 
 def _alike(pairs: DataFrame, given: DataFrame, least: float, words: int) -> DataFrame:

@@ -222,3 +222,31 @@ def test_no_link_hangs_on_the_ties(spark, monkeypatch):
         monkeypatch.setattr(simhash, "_ties", ties)
         got = {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()}
         assert len(want) > 20 and got == want
+
+
+def test_shared_passages_make_no_candidates(spark, monkeypatch):
+    """Passages in four texts each, which no sample of rows shows to be frequent: no pair of them is compared, and the classes are the exact way's."""
+    draw = random.Random(13)
+    word = lambda: "".join(draw.choices("abcdefghijklmnopqrstuvwxyz", k=7))
+    rows = []
+    for group in range(20):
+        passage = [word() for _ in range(20)]
+        rows += [(10 * group + k, " ".join([*(word() for _ in range(60)), *passage, *(word() for _ in range(60))])) for k in range(4)]
+    rows.append((1000, rows[0][1] + " end"))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {(r["doc_id"], r["component"]) for r in near_duplicates(df, exact=True).collect()}
+    compared, whole = [], simhash._alike
+    monkeypatch.setattr(simhash, "_alike", lambda pairs, *more: compared.extend((r["a"], r["b"]) for r in pairs.collect()) or whole(pairs, *more))
+    assert {(r["doc_id"], r["component"]) for r in near_duplicates(df).collect()} == want == {(0, 0), (1000, 0)}
+    assert set(compared) == {(1000, 0)}
+
+
+def test_parity_bits_bound_the_difference():
+    draw = random.Random(14)
+    for size in (1, 3, 40, 700, 5000):
+        words = [draw.randrange(10**6) for _ in range(size)]
+        for changed in (0, 1, size // 10, size):
+            x, y = (" ".join(f"w{w}" for w in some) for some in (words, [draw.randrange(10**6) for _ in range(changed)] + words[changed:]))
+            p, q = (simhash.shingle_sketch(t, 5)[2] for t in (x, y))
+            apart = sum(((a ^ b) & (1 << 64) - 1).bit_count() for a, b in zip(p, q, strict=True))
+            assert apart <= len(simhash.shingle_set(x, 5) ^ simhash.shingle_set(y, 5))
