@@ -163,3 +163,21 @@ def test_ring_buffer_counters():
         mirror = mirror[k:]
     ring.grow()
     assert ring.peek() == mirror and ring.size == 32
+
+
+def test_small_chunks_read_little_behind_them(tmp_path):
+    """A chunk of 64 bytes reads its last record, not 16 KiB; one whose record is longer still reads it whole."""
+    from spectext.operators.attempt import Rules, run_chunk
+    from spectext.sources.dialect import Dialect
+    from spectext.sources.ranges import RangeReader
+
+    rows = [f"{i},{'x' * (9000 if i == 150 else 20)},z\n" for i in range(3000)]
+    path = tmp_path / "rows.csv"
+    path.write_text("".join(rows), newline="")
+    reader, size, rules, found = RangeReader(str(path)), path.stat().st_size, Rules(Dialect(), 3), []
+    for lo in range(0, size, 64):
+        tried = run_chunk(reader, {"lo": lo, "hi": min(size, lo + 64), "file_len": size, "cursor": None}, rules, lambda a: None)
+        found += [a for a in tried if a.outcome == "ok"]
+    assert sum(a.n_records for a in found) == len(rows)
+    assert sorted(a.bytes_read for a in found)[len(found) // 2] <= 64 + 1024
+    assert max(a.end_pos - a.first_pos for a in found) > 9000
