@@ -42,8 +42,21 @@ def sliding(events: DataFrame, width: str = "1 hour", slide: str = "30 minutes",
     return events.withWatermark("ts", delay).groupBy(F.window("ts", width, slide)).agg(F.count("*").alias("n"))
 
 
-def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "10 minutes") -> DataFrame:
-    return events.withWatermark("ts", delay).groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("n"))
+def sessions(events: DataFrame, gap: str = "30 minutes", delay: str | None = "10 minutes", by: Column | None = None) -> DataFrame:
+    """Without a delay no row is late: for complete output, which keeps all state anyway. A watermark starts in 1970 and drops what is older."""
+    keys = [F.session_window("ts", gap), "user_id", *([by] if by is not None else [])]
+    return (events if delay is None else events.withWatermark("ts", delay)).groupBy(*keys).agg(F.count("*").alias("n"))
+
+
+def all_sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
+    """user_id, began, n by a complete drain; a row without a time, which a window leaves out, is a session of its own."""
+    # Such rows stand together at one instant, under a key of their own, and are told apart at the end, some at a time.
+    at = events.select("user_id", F.col("ts").isNull().alias("untimed"), F.coalesce("ts", F.lit("1970-01-01").cast(events.schema["ts"].dataType)).alias("ts"))
+    out = drain(sessions(at, gap, None, F.col("untimed")), "complete")
+    timed = out.where("not untimed").select("user_id", F.col("session_window.start").alias("began"), "n")
+    runs = out.where("untimed").select("user_id", "n", F.explode(F.expr("sequence(0L, n - 1, 4096L)")).alias("first"))
+    rest = runs.select("user_id", F.explode(F.expr("sequence(first, least(first + 4096, n) - 1)")))
+    return timed.unionByName(rest.select("user_id", F.lit(None).cast(events.schema["ts"].dataType).alias("began"), F.lit(1).cast("long").alias("n")))
 
 
 def distinct_within(events: DataFrame, keys: list[str], delay: str = "1 hour") -> DataFrame:

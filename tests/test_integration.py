@@ -103,3 +103,28 @@ def test_large_scans_are_not_broadcast(spark, sf_dir):
             assert [j for j in ("SortMergeJoin", "ShuffledHashJoin") if j in plan] == joins and "BroadcastHashJoin" in plan, most
     finally:
         spark.conf.set(key, before)
+
+
+def test_sessions_of_odd_times(spark, tmp_path):
+    """Times before 1970, gaps where clocks change, gaps of 30 minutes, and rows without a time or a user, as the SQL has them."""
+    from datetime import datetime
+
+    from spectext.plans.registry import queries
+
+    times = {1: ["2024-01-01 00:00", "2024-01-01 00:30", "2024-01-01 01:00:00.000001"], 2: ["1583-01-01 00:00", "1583-01-01 00:20", "2024-01-01 00:00"]}
+    times |= {3: ["2024-03-10 01:50", "2024-03-10 02:10", "2024-03-10 02:30", "2024-03-10 03:05"], 4: [None] * 5000 + ["1970-01-01 00:00"], None: ["2024-01-01 00:00", None]}
+    rows = [(u, t and datetime.fromisoformat(t)) for u, all_of in times.items() for t in all_of]
+    table = spark.createDataFrame([(i, t, u, "view", 1.0, "{}") for i, (u, t) in enumerate(rows)], "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string")
+    table.write.parquet(f"{tmp_path}/events.parquet")
+    key = "spark.sql.session.timeZone"
+    before = spark.conf.get(key)
+    try:
+        spark.conf.set(key, "America/New_York")
+        out = queries()["stream_session"](spark, str(tmp_path))
+        found = [tuple(r) for r in out.collect()]
+    finally:
+        spark.conf.set(key, before)
+    assert out.dtypes == [("user_id", "bigint"), ("began", "timestamp_ntz"), ("n", "bigint")]
+    wanted = [(1, "2024-01-01 00:00", 2), (1, "2024-01-01 01:00:00.000001", 1), (2, "1583-01-01 00:00", 2), (2, "2024-01-01 00:00", 1), (3, "2024-03-10 01:50", 3), (3, "2024-03-10 03:05", 1)]
+    wanted += [(4, "1970-01-01 00:00", 1), *[(4, None, 1)] * 5000, (None, "2024-01-01 00:00", 1), (None, None, 1)]
+    assert sorted(found, key=str) == sorted([(u, t and datetime.fromisoformat(t), n) for u, t, n in wanted], key=str)
