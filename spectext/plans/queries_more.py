@@ -20,7 +20,7 @@ from spectext.plans.queries_parse import edges_sql, folded, one_row, query, sche
 from spectext.sources.corpus import SYNTHETIC, rendered, synthetic
 from spectext.sources.datasource import load
 from spectext.sources.dialect import Dialect
-from spectext.sources.ranges import MmapReader, PrefetchReader, RangeReader, RingBuffer, local_path
+from spectext.sources.ranges import MmapReader, PrefetchReader, RangeReader, RingBuffer, through_ring
 from spectext.sources.shared import shared_path
 
 # Measures over the attempts that the stitch chose. Their truth is the state at each chunk's first byte: the parity of the
@@ -165,25 +165,37 @@ def _wide(spark, sf_dir):
     return spark.createDataFrame(rows, "first int, last int, total long")
 
 
+def way_readers(path: str) -> dict[str, RangeReader | MmapReader]:
+    """A task's readers of one file; those of "ring" and "prefetch" are only their sources."""
+    return {"read": RangeReader(path, 1 << 16), "ring": RangeReader(path, 1 << 12), "mmap": MmapReader(path), "prefault": MmapReader(path, True)}
+
+
+def each_way(readers: dict[str, RangeReader | MmapReader], path: str, lo: int, hi: int) -> dict[str, bytes]:
+    """A chunk's bytes by way; each reads the file by itself."""
+    found = {way: bytes(readers[way].read(lo, hi)) for way in ("read", "mmap", "prefault")}
+    found["ring"] = b"".join(through_ring(readers["ring"], lo, hi, RingBuffer(1 << 12), 3000, 1000))
+    found["prefetch"] = b"".join(PrefetchReader(path, 1 << 13).blocks(lo, hi))
+    return found
+
+
 @query("io_paths", spans_sql("documents") + ", t AS (SELECT max(stop) AS n_bytes FROM p), q AS (SELECT CAST(sum(strlen(text) - strlen(replace(text, '\"', ''))) * 2 + 2 * count(*) AS BIGINT) AS n_quotes FROM documents) SELECT way, n_bytes, n_quotes FROM t, q, (VALUES ('mmap'), ('prefault'), ('prefetch'), ('read'), ('ring')) w(way)")
 def _ways(spark, sf_dir):
-    """Every chunk's bytes by reads into one buffer, by a mapping, touched ahead or not, by a thread ahead, and through a ring."""
+    """Every chunk's bytes by reads into one buffer, by a mapping, touched ahead or not, by a thread ahead, and through a ring.
+
+    Each way reads the file by itself; of a store that can't be mapped, the mappings' ranges are copied to local disk first.
+    """
     plan = planning.planned(spark, rendered(spark, sf_dir, "documents"), 1 << 16)
 
     def run(batches: Iterator[pa.RecordBatch], known=plan.known) -> Iterator[pa.RecordBatch]:
+        path, readers = None, {}
         for batch in batches:
             for row in batch.to_pylist():
                 c = known.chunk(row["id"]) if known else row
-                ring, taken = RingBuffer(1 << 12), []
-                data = bytes(RangeReader(c["path"]).read(c["lo"], c["hi"]))
-                at = 0
-                while at < len(data) or len(ring):
-                    at += ring.write(data[at : at + 3000])
-                    taken.append(ring.peek(1000))
-                    ring.consume(len(taken[-1]))
-                found = {"read": data, "ring": b"".join(taken), "prefetch": b"".join(PrefetchReader(c["path"], 1 << 13).blocks(c["lo"], c["hi"]))}
-                for way, touched in (("mmap", False), ("prefault", True)):
-                    found[way] = bytes(MmapReader(c["path"], touched).read(c["lo"], c["hi"])) if local_path(c["path"]) else data
+                if path != c["path"]:
+                    for reader in readers.values():
+                        reader.close()
+                    path, readers = c["path"], way_readers(c["path"])
+                found = each_way(readers, path, c["lo"], c["hi"])
                 yield pa.RecordBatch.from_pydict({"way": list(found), "n_bytes": [len(d) for d in found.values()], "n_quotes": [d.count(b'"') for d in found.values()]})
 
     return plan.rows.mapInArrow(run, "way string, n_bytes long, n_quotes long").groupBy("way").agg(F.sum("n_bytes").alias("n_bytes"), F.sum("n_quotes").alias("n_quotes"))
