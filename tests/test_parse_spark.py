@@ -7,12 +7,14 @@ from brute import records
 from spectext.operators import fold as folds
 from spectext.operators import oracle as oracles
 from spectext.operators import stitch
+from spectext.operators.attempt import Rules
 from spectext.operators.fold import Fold, speculative_fold
 from spectext.operators.records import boundaries, load_index, read_ragged, read_spectext, records_iter, save_index
 from spectext.plans import chunks as planning
 from spectext.plans.chunks import ChunkPlan, adaptive_chunk_bytes, parallelism
 from spectext.sources.corpus import FAULTS, faults, rendered, widened
 from spectext.sources.dialect import Dialect, ParseError, RejectRecord
+from spectext.sources.shared import written
 
 
 def same(a, b):
@@ -168,6 +170,25 @@ def test_many_repairs_and_faults(spark, tmp_path):
         assert {r["err_pos"] for r in out.rejects.where("cause = 'field_count'").collect()} >= {0} and out.rejects.select("err_pos").distinct().count() == 1000
 
 
+def test_walks_of_segments_are_the_walk_of_the_file(spark, tmp_path, monkeypatch):
+    """A broken file is walked by many tasks, with the choices of one task's walk from its start."""
+    rows, one = nested_lines(3000), folds.walked
+    for name, text in (("nested", "\n".join(rows) + "\n"), ("open", "\n".join(rows)), ("long", "\n".join(rows[:999] + ['7,"' + "2,z\n" * 9000 + '"'] + rows[999:]) + "\n"), ("wrong", "\n".join(rows[:2001] + ["1,2,3"] + rows[2001:]) + "\n")):
+        path = tmp_path / f"{name}.csv"
+        path.write_text(text)
+        rules, plan = Rules(Dialect(), 2, "none"), planning.planned(spark, str(path), 64)
+        attempts = written(folds.attempts_of(plan, rules, folds.sum_int(0), None), "attempts")
+        want = [r.asDict() for r in one(attempts, rules, folds.sum_int(0), None).orderBy("chunk_no").collect()]
+        monkeypatch.setattr(folds, "SEGMENT", 64)
+        monkeypatch.setattr(folds, "walked", lambda *_: pytest.fail("the file is walked by one task"))
+        done = folds.resolve(attempts, rules, folds.sum_int(0), None)
+        got = [r.asDict() for r in done.choices.orderBy("chunk_no").collect()]
+        monkeypatch.undo()
+        assert got == [{k: r[k] for k in stitch.NAMES} for r in want] and sum(r["source"] == "repaired" for r in got) > 200, name
+        mended = [tuple(r) for r in done.attempts.where("attempt_no = 100").orderBy("chunk_no").select("chunk_no", "state").collect()]
+        assert mended == [(r["chunk_no"], r["state"]) for r in want if r["source"] == "repaired"], name
+
+
 def test_rejections_of_the_user_are_skipped(spark, tmp_path):
     path = tmp_path / "user.csv"
     path.write_text("".join(f"{i},{i % 7}\n" for i in range(2000)))
